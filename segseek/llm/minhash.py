@@ -1,16 +1,18 @@
 """Near-duplicate detection: MinHash with banding, signature verification, exact confirmation, connected components.
 
 A document's set are its distinct shingles of `words` words (with fewer words, the whole sequence as one). Words are the
-runs between ASCII white space after A-Z are lower-cased. Shingles are hashed to 64 bits, and 128 multiply-shift
-functions of a universal family give the minima; 32 bands of 4 minima miss a pair at similarity 0.8 with probability
-5e-8. Documents with equal sets are one class from the start, so exact copies cost one row each.
-
-Inside a bucket no two members are paired blindly. The member that shares most buckets is the bucket's first pivot and
-is compared with the others; buckets whose members then lie in more than one component are opened again with four
-times as many pivots, and only pairs between components that were not compared yet are added, until every such pair
-of the bucket has been compared. Candidates pass the signature check if at least SIGNATURE_SHARE of their minima agree
-(five standard deviations under the threshold), then their whole shingle sets decide. Components come from alternating
-large-star and small-star steps over the confirmed links.
+runs between ASCII white space after A-Z are lower-cased. Shingles are hashed to 64 bits, and multiply-shift functions of
+a universal family give the minima: 40 bands of 6, which miss a pair at similarity 0.8 with probability 5e-6. Documents
+with equal sets are one class from the start, so exact copies cost one row each.
+
+No bucket's members are paired. Each member is tied to its bucket's least one, and the components of these ties are
+clusters, outside of which no two documents share a bucket. A cluster is cut into tiles of bounded size by the
+sizes of their sets (sets whose sizes differ by more than the threshold allows never meet) and by a hash, however large
+it is. Two tiles meet in one task: signatures are compared first, all at once, and pairs that agree in at least
+SIGNATURE_SHARE of the minima (five standard deviations under the threshold) are confirmed on their whole shingle sets.
+A task emits only the links that join what it has not joined yet, so a group of many near copies gives about as many
+rows as it has members, and every link between different texts is looked at. Components of classes come from the
+confirmed links. All components are found by alternating large-star and small-star steps.
 
 Defined results: a null or empty text, or one without words, has no shingles and no links; a row without an id is
 linked with nothing and has itself as its component (null); rows that share an id are one document; other columns are
@@ -29,17 +31,17 @@ from pyspark.sql import functions as F
 
 from segseek.llm.common import small, staged, text_of
 
-SIGNATURE_SHARE = 0.62
-#: Pairs that one Python step holds with their texts.
-PAIR_BATCH = 128
+SIGNATURE_SHARE = 0.64
+#: Documents, and shingles, of a tile, about.
+TILE, TILE_SHINGLES = 512, 65_536
 
 
 @dataclass(frozen=True)
 class MinHashConfig:
     words: int = 5
     percent: int = 80
-    bands: int = 32
-    rows: int = 4
+    bands: int = 40
+    rows: int = 6
     seed: int = 11
 
 
@@ -135,48 +137,6 @@ def sketches(docs: DataFrame, cfg: MinHashConfig) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long"), text_of().alias("text")).mapInPandas(sketch, schema)
 
 
-def like_signatures(pairs: DataFrame, reps: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose signatures agree in at least SIGNATURE_SHARE of the places."""
-    sig = reps.select("rep", "sig")
-    joined = pairs.join(sig.withColumnsRenamed({"rep": "a", "sig": "sig_a"}), "a").join(
-        sig.withColumnsRenamed({"rep": "b", "sig": "sig_b"}), "b"
-    )
-
-    def keep(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            if len(pdf):
-                x, y = (np.frombuffer(b"".join(pdf[c]), np.uint8).reshape(len(pdf), -1) for c in ("sig_a", "sig_b"))
-                yield pdf.loc[(x == y).mean(axis=1) >= SIGNATURE_SHARE, ["a", "b"]]
-
-    return joined.select("a", "b", "sig_a", "sig_b").mapInPandas(keep, "a long, b long")
-
-
-def confirmed(pairs: DataFrame, docs: DataFrame, cfg: MinHashConfig) -> DataFrame:
-    """The pairs (a, b) with 100 * intersection >= percent * union of the whole shingle sets."""
-    ends = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    ends = small(staged(ends, "pair-ends"))
-    texts = docs.select(F.col("doc_id").cast("long"), text_of().alias("text")).join(ends, "doc_id", "left_semi")
-    texts = staged(texts.dropDuplicates(["doc_id"]), "pair-texts")
-    joined = pairs.join(texts.withColumnsRenamed({"doc_id": "a", "text": "text_a"}), "a").join(
-        texts.withColumnsRenamed({"doc_id": "b", "text": "text_b"}), "b"
-    )
-
-    def check(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        shingler, last, x = Shingler(cfg.words), None, None
-        for pdf in batches:
-            a, b = [], []
-            for i, j, s, t in zip(pdf["a"], pdf["b"], pdf["text_a"], pdf["text_b"], strict=True):
-                y = shingler.shingles(t)
-                if last != i:
-                    last, x = i, shingler.shingles(s)
-                common = len(np.intersect1d(x, y, assume_unique=True))
-                if 100 * common >= cfg.percent * (len(x) + len(y) - common):
-                    a.append(i), b.append(j)
-            yield pd.DataFrame({"a": pd.array(a, "int64"), "b": pd.array(b, "int64")})
-
-    return joined.select("a", "b", "text_a", "text_b").mapInPandas(check, "a long, b long")
-
-
 def components(edges: DataFrame) -> DataFrame:
     """(node, component) of every node of the undirected edges (a, b); the component is named by its least node."""
     edges = staged(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).filter("u <> v").distinct(), "star")
@@ -197,54 +157,139 @@ def components(edges: DataFrame) -> DataFrame:
     return nodes.union(edges.select("v", "v").distinct()).distinct()
 
 
-def links(docs: DataFrame, reps: DataFrame, cfg: MinHashConfig) -> DataFrame:
-    """Confirmed links (a, b) between classes that join all classes which confirmed links of any kind would join."""
-    rows = reps.select("rep", F.explode("bands").alias("key"))
+def clusters(reps: DataFrame) -> DataFrame:
+    """(node, component) of the classes that share a bucket with another, by ties to the least member of each bucket."""
     w = Window.partitionBy("key")
-    members = staged(rows.withColumn("size", F.count(F.lit(1)).over(w)).filter("size > 1"), "members")
-    central = members.groupBy("rep").agg(F.sum("size").alias("central"))
-    members = members.join(central, "rep")
-    by_rank = w.orderBy(F.desc("central"), "rep")
-    members = staged(members.select("key", "rep", F.row_number().over(by_rank).alias("rank")), "ranked")
-    spark = docs.sparkSession
-    found = spark.createDataFrame([], "a long, b long")
-    tested, pivots, labels = found, 1, None
-    while True:
-        if labels is None:
-            opened = members.withColumn("component", F.col("rep"))
-        else:
-            opened = members.join(labels, members.rep == labels.node, "left").select(
-                "key", "rep", "rank", F.coalesce("component", "rep").alias("component")
-            )
-            opened = opened.withColumn("least", F.min("component").over(w)).withColumn("most", F.max("component").over(w))
-            opened = staged(opened.filter("least <> most").drop("least", "most"), "opened")
-        largest = opened.agg(F.max("rank")).first()[0] or 0
-        if not largest:
-            return found
-        heads = opened.filter(F.col("rank") <= pivots).select("key", F.col("rep").alias("head"), F.col("component").alias("of"))
-        pairs = opened.join(heads, "key").filter("component <> of").select(
-            F.least("rep", "head").alias("a"), F.greatest("rep", "head").alias("b")
-        )
-        pairs = pairs.distinct()
-        if labels is not None:
-            pairs = pairs.join(tested, ["a", "b"], "left_anti")
-        pairs = staged(pairs, "pairs")
-        like = staged(like_signatures(pairs, reps), "like")
-        new = staged(confirmed(like, docs, cfg), "links")
-        found = staged(found.union(new), "found")
-        if pivots >= largest:
-            return found
-        tested = staged(tested.union(pairs), "tested")
-        labels = staged(components(found), "labels")
-        pivots *= 4
+    rows = reps.select("rep", F.explode("bands").alias("key"))
+    tied = rows.select("rep", F.min("rep").over(w).alias("least")).filter("rep <> least").distinct()
+    return components(tied.select(F.col("rep").alias("a"), F.col("least").alias("b")))
+
+
+def tiles(docs: DataFrame, reps: DataFrame, cfg: MinHashConfig, tile: int) -> DataFrame:
+    """(cluster, band, part, ids, sizes, sigs, sets): the classes of a cluster, packed; band tells the sizes' order."""
+    step = float(np.log(100 / cfg.percent) + 1e-9)
+    held = reps.join(clusters(reps), reps.rep == F.col("node")).select(
+        F.col("rep").alias("doc_id"), "sig", F.col("component").alias("cluster"), "n_shingles",
+        F.floor(F.log(F.col("n_shingles").cast("double")) / step).alias("band"),
+    )
+    held = staged(held, "clustered")
+    sizes = held.groupBy("cluster", "band").agg(
+        F.ceil(F.greatest(F.count(F.lit(1)) / tile, F.sum("n_shingles") / TILE_SHINGLES)).alias("parts")
+    )
+    held = held.join(sizes, ["cluster", "band"]).withColumn("part", F.pmod(F.xxhash64("doc_id"), F.col("parts")))
+    held = staged(held.drop("parts", "n_shingles"), "tiled")
+    texts = docs.select(F.col("doc_id").cast("long"), text_of().alias("text")).join(small(held.select("doc_id")), "doc_id", "left_semi")
+    rows = held.join(texts.groupBy("doc_id").agg(F.first("text").alias("text")), "doc_id")
+    names = ["cluster", "band", "part"]
+    rows = rows.repartition(*names).sortWithinPartitions(*names)
+
+    def pack(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        shingler, key, ids, sigs, sets = Shingler(cfg.words), None, [], [], []
+
+        def packed() -> pd.DataFrame:
+            return pd.DataFrame([{
+                **dict(zip(names, key, strict=True)), "ids": np.array(ids, np.int64).tobytes(), "sigs": b"".join(sigs),
+                "sizes": np.array([len(x) for x in sets], np.int64).tobytes(), "sets": b"".join(x.tobytes() for x in sets),
+            }])
+
+        for pdf in batches:
+            for c, b, p, i, sig, text in zip(*(pdf[x] for x in (*names, "doc_id", "sig", "text")), strict=True):
+                if key is not None and key != (c, b, p):
+                    yield packed()
+                    ids, sigs, sets = [], [], []
+                key = c, b, p
+                ids.append(i), sigs.append(sig), sets.append(shingler.shingles(text))
+        if key is not None:
+            yield packed()
+
+    schema = "cluster long, band long, part long, ids binary, sizes binary, sigs binary, sets binary"
+    return rows.select(*names, "doc_id", "sig", "text").mapInPandas(pack, schema)
+
+
+class Tile:
+    """A packed tile, opened."""
+
+    def __init__(self, ids: bytes, sizes: bytes, sigs: bytes, sets: bytes) -> None:
+        self.ids, self.sizes = np.frombuffer(ids, np.int64), np.frombuffer(sizes, np.int64)
+        self.sigs = np.frombuffer(sigs, np.uint8).reshape(len(self.ids), -1)
+        self.sets = np.split(np.frombuffer(sets, np.uint64), np.cumsum(self.sizes)[:-1])
+
+
+def common(x: Tile, y: Tile, like: np.ndarray) -> np.ndarray:
+    """Sizes of the intersections of the pairs at like (pairs of places in x and y)."""
+    if len(like) <= 24:
+        return np.array([len(np.intersect1d(x.sets[i], y.sets[j], assume_unique=True)) for i, j in like], np.int64)
+    a, b = np.unique(like[:, 0]), np.unique(like[:, 1])
+    left, right = [x.sets[i] for i in a], [y.sets[j] for j in b]
+    _, inverse = np.unique(np.concatenate(left + right), return_inverse=True)
+    cut = sum(map(len, left))
+    total = np.zeros((len(a), len(b)))
+    rows = [np.repeat(np.arange(len(s)), [len(v) for v in s]) for s in (left, right)]
+    for at in range(0, int(inverse.max(initial=-1)) + 1, 8192):  # products of slices of the incidence matrices
+        parts = []
+        for codes, row, n in ((inverse[:cut], rows[0], len(a)), (inverse[cut:], rows[1], len(b))):
+            inside = (codes >= at) & (codes < at + 8192)
+            m = np.zeros((n, 8192), np.float32)
+            m[row[inside], codes[inside] - at] = 1
+            parts.append(m)
+        total += parts[0] @ parts[1].T
+    return total[np.searchsorted(a, like[:, 0]), np.searchsorted(b, like[:, 1])].astype(np.int64)
+
+
+def spanning(x: Tile, y: Tile, same: bool, percent: int) -> list[tuple[int, int]]:
+    """Confirmed links between x and y (within x if they are the same), as few as join what the confirmed links join."""
+    like = []
+    for i in range(len(x.ids)):
+        at = i + 1 if same else 0
+        j = at + np.flatnonzero((y.sigs[at:] == x.sigs[i]).mean(axis=1) >= SIGNATURE_SHARE)
+        like.append(np.column_stack([np.full(len(j), i), j]))
+    like = np.concatenate(like) if like else np.empty((0, 2), np.int64)
+    if not len(like):
+        return []
+    n = common(x, y, like)
+    good = like[100 * n >= percent * (x.sizes[like[:, 0]] + y.sizes[like[:, 1]] - n)]
+    parent: dict[int, int] = {}
+
+    def top(k: int) -> int:
+        while (up := parent.setdefault(k, k)) != k:
+            parent[k] = k = parent[up]
+        return k
+
+    out = []
+    for i, j in zip(x.ids[good[:, 0]].tolist(), y.ids[good[:, 1]].tolist(), strict=True):
+        a, b = top(i), top(j)
+        if a != b:
+            parent[a] = b
+            out.append((i, j))
+    return out
+
+
+def links(docs: DataFrame, reps: DataFrame, cfg: MinHashConfig, tile: int = TILE) -> DataFrame:
+    """Confirmed links (a, b) between classes that join all classes which confirmed links of any kind would join."""
+    packed = staged(tiles(docs, reps, cfg, tile), "tiles")
+    other = packed.select("cluster", *[F.col(c).alias(f"o_{c}") for c in packed.columns[1:]])
+    near = (F.col("band") == F.col("o_band")) & (F.col("part") <= F.col("o_part")) | (F.col("band") + 1 == F.col("o_band"))
+    met = packed.join(other, "cluster").filter(near).repartition("cluster", "band", "part", "o_band", "o_part")
+
+    def meet(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in batches:
+            out = []
+            for t in pdf.itertuples(index=False):
+                same = (t.band, t.part) == (t.o_band, t.o_part)
+                x = Tile(t.ids, t.sizes, t.sigs, t.sets)
+                y = x if same else Tile(t.o_ids, t.o_sizes, t.o_sigs, t.o_sets)
+                out += spanning(x, y, same, cfg.percent)
+            yield pd.DataFrame(out, columns=["a", "b"], dtype="int64")
+
+    return staged(met.mapInPandas(meet, "a long, b long"), "links")
 
 
 def near_duplicates(docs: DataFrame, cfg: MinHashConfig = MinHashConfig()) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) of every row of docs (doc_id, text)."""
     rows = staged(sketches(docs, cfg), "sketches")
     reps = rows.filter("n_shingles > 0 and doc_id is not null").groupBy("s1", "s2").agg(
-        F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("sig").alias("sig")
-    )
+        F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n_shingles"), F.first("bands").alias("bands"), F.first("sig").alias("sig"),
+    )
     reps = staged(reps, "classes")
     labels = components(links(docs, reps, cfg))
     classes = reps.join(labels, reps.rep == labels.node, "left").select(

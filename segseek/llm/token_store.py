@@ -18,6 +18,8 @@ from __future__ import annotations
 
 import itertools
 import json
+import os
+import re
 import struct
 import uuid
 import zlib
@@ -36,9 +38,11 @@ from segseek.llm.common import shared_dir, staged, text_of
 MAGIC = b"TOKSHARD"
 #: Stands for a null id; int64 ids never reach it in practice, and a real one would share its place.
 NULL_KEY = -(2**63)
-SHARD_ROWS = 4096
+SHARD_ROWS = 2048
 #: Pre-tokens that an encoder remembers, at most; all are forgotten when there are more.
-MEMORY = 400_000
+MEMORY = 200_000
+#: Texts that are split before their new pre-tokens are encoded together.
+TOGETHER = 128
 
 
 def mixed_bits(x: np.ndarray, seed: int) -> np.ndarray:
@@ -138,41 +142,94 @@ class Shard:
         return [self.ids[int(self.offsets[i]) : int(self.offsets[i + 1])] for i in range(entry, entry + number)]
 
 
+class Places(dict):
+    """Numbers of pre-tokens; those met for the first time are noted in `new`."""
+
+    def __init__(self) -> None:
+        super().__init__()
+        self.new: list[str] = []
+
+    def __missing__(self, word: str) -> int:
+        self[word] = n = len(self)
+        self.new.append(word)
+        return n
+
+
 class Encoder:
-    """Ids of whole texts as the tokenizers library gives them, with the pre-tokens' ids remembered.
+    """Ids of whole texts as the tokenizers library gives them.
 
-    The vocabulary's pre-tokens are encoded on their own, so a text's ids are those of its pre-tokens one after the
-    other. Texts with characters beyond PLAIN, for which the two regex engines may differ, go to the library whole.
+    The vocabulary's pre-tokens are encoded on their own, so a text's ids are those of its pre-tokens, one after the
+    other. Each pre-token is given to the library once for many texts: those that start with a blank are set side by
+    side, a thousand at a time, and the bytes that each id stands for tell which ids are whose. Texts with characters beyond PLAIN, for which
+    the two regex engines may differ, go to the library whole.
     """
 
-    PLAIN = r"[\x09\x0a\x0d\x20-\x7e\xa0-ɏ]*+"
+    #: Without the fractions and superscripts of Latin-1, which are numbers but no digits.
+    PLAIN = re.compile(r"[\x09\x0a\x0d\x20-\x7e\xa0-\xb1\xb4-\xb8\xba\xbb\xbf-\u024f]*+")
+    #: The vocabulary's pre-token pattern, for PLAIN texts.
+    SPLIT = re.compile(r" ?[^\W\d_]+|'(?:s|t|re|ve|m|ll|d)| ?[0-9]+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+")
 
     def __init__(self, path: str) -> None:
-        from segseek import _tokenizer_assets
-        import regex
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # one task, one core
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
         self.model.encode_special_tokens = True
-        self.plain, self.split = regex.compile(self.PLAIN), regex.compile(_tokenizer_assets.PATTERN)
-        self.memory: dict[str, list[int]] = {}
         self.size = self.model.get_vocab_size()
-
-    def encode(self, text: str) -> list[int]:
-        if not self.plain.fullmatch(text):
-            return self.model.encode(text, add_special_tokens=False).ids
-        words = self.split.findall(text)
-        memory = self.memory
-        try:
-            return list(itertools.chain.from_iterable(map(memory.__getitem__, words)))
-        except KeyError:
-            pass
-        if len(memory) > MEMORY:
-            memory.clear()
-        new = [w for w in dict.fromkeys(words) if w not in memory]
-        for w, e in zip(new, self.model.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            memory[w] = e.ids
-        return list(itertools.chain.from_iterable(map(memory.__getitem__, words)))
+        self.kind = np.uint16 if self.size <= 2**16 else np.uint32
+        self.bytes = np.array([len(self.model.id_to_token(i) or "") for i in range(self.size)])  # a character a byte
+        self.forget()
+
+    def forget(self) -> None:
+        self.places = Places()
+        self.ids, self.starts, self.counts = np.empty(0, self.kind), np.empty(0, np.int64), np.empty(0, np.int64)
+
+    def learn(self) -> None:
+        """Take the ids of the pre-tokens that were met for the first time."""
+        words = self.places.new
+        joins = [w[0] == " " and not w.isspace() for w in words]
+        joined, single = list(itertools.compress(words, joins)), [w for w, j in zip(words, joins, strict=True) if not j]
+        groups = [joined[i : i + 1000] for i in range(0, len(joined), 1000)]
+        made = self.model.encode_batch_fast(["".join(g) for g in groups] + single, add_special_tokens=False)
+        ids, counts = [self.ids], []
+        for group, e in zip(groups, made[: len(groups)], strict=True):
+            ids.append(np.array(e.ids, self.kind))
+            ends, last = np.cumsum(self.bytes[ids[-1]]), np.cumsum([len(w.encode()) for w in group])
+            upto = np.searchsorted(ends, last)
+            if upto[-1] != len(ends) - 1 or (ends[upto] != last).any():
+                raise ValueError("an id crosses the bounds of pre-tokens")
+            counts.append(np.diff(upto, prepend=-1))
+        for e in made[len(groups) :]:
+            ids.append(np.array(e.ids, self.kind))
+        counts.append(np.array([len(e.ids) for e in made[len(groups) :]], np.int64))
+        counts = np.concatenate(counts)
+        starts = len(self.ids) + np.cumsum(counts) - counts
+        order = np.argsort(~np.array(joins, bool), kind="stable")  # places in `words` of joined, then of single
+        both = np.empty((2, len(words)), np.int64)
+        both[:, order] = starts, counts
+        self.places.new = []
+        self.ids = np.concatenate(ids)
+        self.starts, self.counts = np.concatenate([self.starts, both[0]]), np.concatenate([self.counts, both[1]])
+
+    def encode(self, texts: list[str]) -> list[np.ndarray]:
+        out: list[np.ndarray] = []
+        for at in range(0, len(texts), TOGETHER):
+            part = texts[at : at + TOGETHER]
+            if len(self.places) > MEMORY:
+                self.forget()
+            split = [self.SPLIT.findall(t) if self.PLAIN.fullmatch(t) else None for t in part]
+            met = [None if w is None else np.fromiter(map(self.places.__getitem__, w), np.int64, len(w)) for w in split]
+            if self.places.new:
+                self.learn()
+            for text, places in zip(part, met, strict=True):
+                if places is None:
+                    out.append(np.array(self.model.encode(text, add_special_tokens=False).ids, self.kind))
+                    continue
+                n = self.counts[places]
+                total = np.cumsum(n)
+                first = np.repeat(self.starts[places] - total + n, n)
+                out.append(self.ids[first + np.arange(len(first))])
+        return out
 
 
 def write(docs: DataFrame, tokenizer: str, end_id: int = 2, folder: str | None = None, shard_rows: int = SHARD_ROWS) -> DataFrame:
@@ -180,24 +237,23 @@ def write(docs: DataFrame, tokenizer: str, end_id: int = 2, folder: str | None =
     folder = folder or f"{shared_dir(docs.sparkSession)}/tokens-{uuid.uuid4().hex}"
     rows = docs.select(F.col("doc_id").cast("long"), text_of().alias("text"))
     n = max(1, -(-rows.count() // shard_rows))
-    dealt = rows.repartitionByRange(n, F.col("doc_id").asc_nulls_first(), "text")
+    dealt = rows.repartitionByRange(n, F.col("doc_id").asc_nulls_first())
     ordered = dealt.sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
 
     def shard(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         encoder = Encoder(tokenizer)
         kind = np.uint16 if max(encoder.size, end_id + 1) <= 2**16 else np.uint32
-        keys, lengths, parts = [], [], []
+        end, keys, lengths, parts = np.array([end_id], kind), [], [], []
         for pdf in batches:
             keys.append(pdf["doc_id"].astype("Int64").fillna(NULL_KEY).to_numpy(np.int64))
-            for text in pdf["text"]:
-                ids = encoder.encode(text)
-                ids.append(end_id)
-                parts.append(np.array(ids, kind))
-                lengths.append(len(ids))
+            for at in range(0, len(pdf), TOGETHER):
+                for ids in encoder.encode(pdf["text"].iloc[at : at + TOGETHER].tolist()):
+                    parts += ids, end
+                    lengths.append(len(ids) + 1)
         if not parts:
             return
         offsets = np.concatenate([[0], np.cumsum(lengths)]).astype(np.uint64)
-        made = Shard(np.concatenate(keys), offsets, np.concatenate(parts))
+        made = Shard(np.concatenate(keys), offsets, np.concatenate(parts).astype(kind, copy=False))
         number = TaskContext.get().partitionId()
         fs, path = pafs.FileSystem.from_uri(f"{folder}/{number:08d}.tok")
         fs.create_dir(path.rsplit("/", 1)[0], recursive=True)

@@ -5,15 +5,509 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from segseek.functions import lexer
+from segseek.operators import capture, clskb, hits, metrics, navkb, segment, sitegraph, walk
+from segseek.plans import oracle, relational, session
+from segseek.plans.session import SessionConfig
+from segseek.sources import readers, star
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+ORACLES: dict[str, str] = {}
+
+
+def query(sql: str | None = None):
+    def add(f):
+        QUERIES[f.__name__] = f
+        if sql:
+            ORACLES[f.__name__] = sql
+        return f
+
+    return add
+
+
+def register(name: str, f: Callable[[SparkSession, str], DataFrame], sql: str | None) -> None:
+    f.__name__ = name
+    query(sql)(f)
+
+
+# --- navigation knowledge on conversations ---------------------------------------------------------------------------
+
+CONV = f"WITH {readers.CONVERSATION_SQL}"
+TERMS = f"""{CONV}, script AS (SELECT unnest(t) AS term, w / len(t) AS w FROM (SELECT {lexer.nav_terms_sql('description')} AS t, w FROM weighted)),
+nav AS (SELECT term, sum(w) AS weight, count(*) AS n_obs FROM script GROUP BY term)"""
+
+
+def conv_kb(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return navkb.accumulate(navkb.term_weights(navkb.component_weights(readers.conversation_components(spark, sf_dir))))
+
+
+@query(f"{CONV} SELECT site, CAST(i AS BIGINT) AS i, CAST(j AS BIGINT) AS j, round(w, 6) AS w FROM weighted")
+def q_eq1_conv(spark: SparkSession, sf_dir: str) -> DataFrame:
+    made = navkb.component_weights(readers.conversation_components(spark, sf_dir))
+    return made.select("site", F.col("i").cast("long").alias("i"), F.col("j").cast("long").alias("j"), F.round("w", 6).alias("w"))
+
+
+@query(f"{TERMS} SELECT term, count(*) AS n, round(min(w), 6) AS least, round(max(w), 6) AS most FROM script GROUP BY term")
+def q_term_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
+    made = navkb.term_weights(navkb.component_weights(readers.conversation_components(spark, sf_dir)))
+    return made.groupBy("term").agg(F.count(F.lit(1)).alias("n"), F.round(F.min("w"), 6).alias("least"), F.round(F.max("w"), 6).alias("most"))
+
+
+@query(f"{TERMS} SELECT term, round(weight, 6) AS weight, n_obs FROM nav")
+def q_nav_kb(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return conv_kb(spark, sf_dir).withColumn("weight", F.round("weight", 6))
+
+
+RANKED = "SELECT *, rank() OVER (ORDER BY round(weight, 9) DESC) AS r, row_number() OVER (ORDER BY round(weight, 9) DESC, term) AS rn, percent_rank() OVER (ORDER BY round(weight, 9) DESC) AS pr, count(*) OVER () AS c FROM nav"
+
+
+@query(f"{TERMS} SELECT term, round(weight, 6) AS weight FROM ({RANKED}) WHERE r <= ceil(0.2 * c)")
+def q_nav_kb_top20(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return navkb.top_share(conv_kb(spark, sf_dir), 0.2).select("term", F.round("weight", 6).alias("weight"))
+
+
+@query(f"{TERMS} SELECT 'rank' AS ties, count(*) AS n FROM ({RANKED}) WHERE r <= ceil(0.1 * c) UNION ALL SELECT 'row_number', count(*) FROM ({RANKED}) WHERE rn <= ceil(0.1 * c) UNION ALL SELECT 'percent_rank', count(*) FROM ({RANKED}) WHERE pr < 0.1")
+def q_nav_topj_ties(spark: SparkSession, sf_dir: str) -> DataFrame:
+    kb, out = conv_kb(spark, sf_dir), None
+    for ties in ("rank", "row_number", "percent_rank"):
+        part = navkb.top_share(kb, 0.1, ties).agg(F.count(F.lit(1)).alias("n")).select(F.lit(ties).alias("ties"), "n")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query(f"{TERMS} SELECT term, round(weight, 6) AS weight FROM nav WHERE starts_with(term, 'th')")
+def q_kb_prefix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return navkb.prefix(conv_kb(spark, sf_dir), "th").select("term", F.round("weight", 6).alias("weight"))
+
+
+# --- features and the classifier on documents --------------------------------------------------------------------------
+
+FEATS = lexer.features_sql("coalesce(text, '')")
+DOCS = f"""
+lab AS (SELECT d.doc_id, text, lang, quality FROM documents d JOIN labels l ON l.doc_id = d.doc_id),
+tf AS MATERIALIZED (SELECT quality AS class, f.feature AS feature, count(*) AS n FROM (SELECT quality, unnest({FEATS}) AS f FROM lab WHERE doc_id % 2 = 0) GROUP BY ALL),
+mass AS MATERIALIZED (SELECT class, sum(n) AS m, (SELECT count(DISTINCT feature) FROM tf) AS v FROM tf GROUP BY class),
+prior AS (SELECT class, m, v, m / sum(m) OVER () AS p FROM mass),
+bag AS MATERIALIZED (SELECT doc_id, f.feature AS feature, count(*) AS times FROM (SELECT doc_id, unnest({FEATS}) AS f FROM lab WHERE doc_id % 2 = 1) GROUP BY ALL),
+sc AS MATERIALIZED (SELECT b.doc_id, p.class, any_value(ln(p.p)) + sum(times * ln((1 + coalesce(n, 0)) / (v + m))) AS score FROM bag b CROSS JOIN prior p LEFT JOIN tf ON tf.feature = b.feature AND tf.class = p.class GROUP BY ALL)"""
+
+
+def labelled(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = readers.table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
+    marks = readers.table(spark, sf_dir, "labels").select("doc_id", F.col("quality").alias("label"))
+    return docs.join(marks, "doc_id")
+
+
+def doc_model(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    rows = labelled(spark, sf_dir)
+    train, test = rows.filter("doc_id % 2 = 0"), rows.filter("doc_id % 2 = 1")
+    return train, test, clskb.counts(train, "text")
+
+
+@query(f"SELECT f.ftype AS ftype, count(*) AS n FROM (SELECT unnest({FEATS}) AS f FROM documents) GROUP BY ALL")
+def q_feature_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = readers.table(spark, sf_dir, "documents")
+    return docs.select(F.explode(lexer.features(F.coalesce("text", F.lit("")))).alias("f")).groupBy(F.col("f.ftype").alias("ftype")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query(f"WITH {DOCS} SELECT feature, CAST(coalesce(sum(n) FILTER (class = 1), 0) AS BIGINT) AS n_pos, CAST(coalesce(sum(n) FILTER (class = 0), 0) AS BIGINT) AS n_neg FROM tf GROUP BY feature")
+def q_cls_kb_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return clskb.triples(doc_model(spark, sf_dir)[2])
+
+
+@query(f"WITH {DOCS} SELECT p.class AS class, count(*) AS features, round(sum((1 + coalesce(n, 0)) / (v + m)), 6) AS total FROM (SELECT DISTINCT feature FROM tf) f CROSS JOIN prior p LEFT JOIN tf ON tf.feature = f.feature AND tf.class = p.class GROUP BY p.class")
+def q_likelihoods(spark: SparkSession, sf_dir: str) -> DataFrame:
+    made = clskb.likelihoods(doc_model(spark, sf_dir)[2])
+    return made.groupBy("class").agg(F.count(F.lit(1)).alias("features"), F.round(F.sum("p"), 6).alias("total"))
+
+
+PRIORS = {
+    "mass": f"WITH {DOCS} SELECT class, round(p, 6) AS prior FROM prior",
+    "segments": f"WITH {DOCS} SELECT quality AS class, round(count(*) / sum(count(*)) OVER (), 6) AS prior FROM lab WHERE doc_id % 2 = 0 GROUP BY quality",
+    "uniform": f"WITH {DOCS} SELECT class, round(1.0 / count(*) OVER (), 6) AS prior FROM prior",
+}
+for _kind, _sql in PRIORS.items():
+
+    def _priors(spark, sf_dir, kind=_kind):
+        train, _, kb = doc_model(spark, sf_dir)
+        return clskb.priors(kb, kind, train).withColumn("prior", F.round("prior", 6))
+
+    register(f"q_priors_{_kind}", _priors, _sql)
+
+
+@query(f"WITH {DOCS} SELECT doc_id, class FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY round(score, 9) DESC, class) AS r FROM sc) WHERE r = 1")
+def q_label_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _, test, kb = doc_model(spark, sf_dir)
+    return clskb.labels(clskb.scores(test, kb, ["doc_id"], text="text"), ["doc_id"])
+
+
+@query(f"WITH {DOCS} SELECT doc_id, class, round(exp(score - t) / sum(exp(score - t)) OVER (PARTITION BY doc_id), 6) AS confidence FROM (SELECT *, max(score) OVER (PARTITION BY doc_id) AS t FROM sc)")
+def q_confidence_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _, test, kb = doc_model(spark, sf_dir)
+    made = clskb.confidences(clskb.scores(test, kb, ["doc_id"], text="text"), ["doc_id"])
+    return made.select("doc_id", "class", F.round("confidence", 6).alias("confidence"))
+
+
+LANG = DOCS.replace("quality AS class", "lang AS class").replace("SELECT quality, unnest", "SELECT lang, unnest")
+
+
+@query(f"WITH {LANG} SELECT doc_id, class FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY round(score, 9) DESC, class) AS r FROM sc) WHERE r = 1")
+def q_label_lang_k4(spark: SparkSession, sf_dir: str) -> DataFrame:
+    train, test, _ = doc_model(spark, sf_dir)
+    kb = clskb.counts(train, "text", "lang")
+    return clskb.labels(clskb.scores(test, kb, ["doc_id"], text="text"), ["doc_id"])
+
+
+WORDS_SQL = "list_transform(regexp_extract_all(coalesce(text, ''), '[A-Za-z]+'), lambda x: {'feature': lower(x)})"
+
+
+@query(f"WITH {DOCS.replace(FEATS, WORDS_SQL)} SELECT doc_id, class FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY round(score, 9) DESC, class) AS r FROM sc) WHERE r = 1")
+def q_words_only(spark: SparkSession, sf_dir: str) -> DataFrame:
+    train, test, _ = doc_model(spark, sf_dir)
+    kb = clskb.counts(train, "text", types=("word",))
+    return clskb.labels(clskb.scores(test, kb, ["doc_id"], text="text", types=("word",)), ["doc_id"])
+
+
+@query(f"""WITH {DOCS}, pres AS MATERIALIZED (SELECT DISTINCT doc_id, quality, unnest(list_transform({FEATS}, lambda x: x.feature)) AS feature FROM lab),
+n AS (SELECT quality AS class, count(*) AS docs, count(*) / sum(count(*)) OVER () AS p FROM lab WHERE doc_id % 2 = 0 GROUP BY quality),
+df AS (SELECT feature, quality AS class, count(*) AS df FROM pres WHERE doc_id % 2 = 0 GROUP BY ALL),
+pr AS MATERIALIZED (SELECT f.feature, n.class, (1 + coalesce(df, 0)) / (2 + docs) AS q FROM (SELECT DISTINCT feature FROM df) f CROSS JOIN n LEFT JOIN df ON df.feature = f.feature AND df.class = n.class),
+st AS (SELECT pr.class, sum(ln(1 - q)) + any_value(ln(p)) AS start FROM pr JOIN n ON n.class = pr.class GROUP BY pr.class),
+bs AS (SELECT doc_id, pr.class, sum(ln(q / (1 - q))) AS s FROM pres JOIN pr ON pr.feature = pres.feature WHERE doc_id % 2 = 1 GROUP BY ALL)
+SELECT doc_id, class, round(start + coalesce(s, 0), 4) AS score FROM (SELECT DISTINCT doc_id FROM lab WHERE doc_id % 2 = 1) CROSS JOIN st LEFT JOIN bs USING (doc_id, class)""")
+def q_bernoulli_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    train, test, _ = doc_model(spark, sf_dir)
+    return clskb.bernoulli(test, train, ["doc_id"], "text").withColumn("score", F.round("score", 4))
+
+
+# --- sessions on the relational site family --------------------------------------------------------------------------------
+
+TRAINING = 9
+
+
+def star_parts(spark: SparkSession, sf_dir: str, cfg: SessionConfig = SessionConfig(), strategy: str = "sequential", n: int = TRAINING):
+    world = session.star_world(spark, sf_dir, cfg)
+    chosen = (session.sequential if strategy == "sequential" else session.random)(world.hits, n)
+    return world, chosen.checkpoint()
+
+
+@query(oracle.session("SELECT site, CAST(i AS BIGINT) AS i, CAST(j AS BIGINT) AS j, page_id, element_id, round(w, 6) AS w FROM weighted"))
+def q_eq1_star(spark: SparkSession, sf_dir: str) -> DataFrame:
+    world, chosen = star_parts(spark, sf_dir)
+    part = world.of(chosen)
+    made = navkb.component_weights(capture.user_script(part.elements, part.truth))
+    return made.select("site", F.col("i").cast("long").alias("i"), F.col("j").cast("long").alias("j"), "page_id", "element_id", F.round("w", 6).alias("w"))
+
+
+@query(oracle.session("SELECT term, round(weight, 6) AS weight, n_obs FROM nav"))
+def q_nav_kb_star(spark: SparkSession, sf_dir: str) -> DataFrame:
+    world, chosen = star_parts(spark, sf_dir)
+    return session.learn(world, chosen, SessionConfig()).nav.withColumn("weight", F.round("weight", 6))
+
+
+def _cls(scope: str):
+    def made(spark, sf_dir):
+        world, chosen = star_parts(spark, sf_dir)
+        return clskb.triples(session.learn(world, chosen, SessionConfig(negative_scope=scope)).cls)
+
+    return made
+
+
+_TRIPLES = "SELECT feature, CAST(coalesce(sum(n) FILTER (class = 1), 0) AS BIGINT) AS n_pos, CAST(coalesce(sum(n) FILTER (class = 0), 0) AS BIGINT) AS n_neg FROM cls GROUP BY feature"
+register("q_cls_kb", _cls("all_other"), oracle.session(_TRIPLES))
+register("q_cls_kb_disjoint", _cls("disjoint"), oracle.session(_TRIPLES, scope="disjoint"))
+
+for _agg in ("max", "avg", "sum"):
+
+    def _weights(spark, sf_dir, agg=_agg):
+        world, chosen = star_parts(spark, sf_dir)
+        nav = navkb.top_share(session.learn(world, chosen, SessionConfig()).nav, 0.5)
+        made = navkb.element_weights(world.elements, nav, agg)
+        return made.select("site", "page_id", "element_id", "kind", F.round("w", 6).alias("w"))
+
+    register(f"q_elem_weight_{_agg}", _weights, oracle.session("SELECT site, page_id, element_id, kind, round(w, 6) AS w FROM ew", agg=_agg))
+
+
+@query(oracle.session("SELECT site, page_id, el, round(odds, 6) AS odds FROM ans"))
+def q_page_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    world, chosen = star_parts(spark, sf_dir)
+    known = session.learn(world, chosen, SessionConfig())
+    made = clskb.page_answers(session.scored(world.elements, known, SessionConfig()), 0.5)
+    return made.select("site", "page_id", "el", F.round("odds", 6).alias("odds"))
+
+
+@query(oracle.session("SELECT site, page_id, CAST(len(agenda) AS INT) AS n, array_to_string(list_transform(agenda, lambda o: CASE o.t WHEN 0 THEN 'T' ELSE 'L' || CAST(o.dst AS VARCHAR) END), ' ') AS ops FROM agenda"))
+def q_agenda(spark: SparkSession, sf_dir: str) -> DataFrame:
+    world, chosen = star_parts(spark, sf_dir)
+    made, _, _ = session.facts(world, session.learn(world, chosen, SessionConfig()), SessionConfig())
+    ops = F.transform("agenda", lambda o: F.when(o.t == 0, "T").otherwise(F.concat(F.lit("L"), o.dst.cast("string"))))
+    return made.select("site", "page_id", F.size("agenda").alias("n"), F.array_join(ops, " ").alias("ops"))
+
+
+RESULT = ["site", "outcome", "page_id", "element_id", "visited"]
+
+
+def located(cfg: SessionConfig, strategy: str = "sequential", n: int = TRAINING):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        world, chosen = star_parts(spark, sf_dir, cfg, strategy, n)
+        return session.run_split(world, chosen, cfg).select(*RESULT)
+
+    return run
+
+
+_FOUND = "SELECT site, outcome, page_id, element_id, visited FROM results"
+for _mode in walk.MODES:
+    register(f"q_locate_{_mode}", located(SessionConfig(mode=_mode)), oracle.session(_FOUND, _mode))
+for _cap in (1, 3):
+    register(f"q_locate_cap{_cap}", located(SessionConfig(page_cap=_cap)), oracle.session(_FOUND, cap=_cap))
+for _engine in ("recursive", "grouped"):
+    register(f"q_locate_{_engine}", located(SessionConfig(engine=_engine)), oracle.session(_FOUND))
+register("q_train_random", located(SessionConfig(), "random"), oracle.session(_FOUND, strategy="random"))
+for _n in (3, 6, 10):
+    register(f"q_train_sequential_{_n}", located(SessionConfig(), n=_n), oracle.session(_FOUND, n=_n))
+register(
+    "q_locate_exhaustive", located(SessionConfig(mode="exhaustive")),
+    oracle.session(f"""SELECT h.site, CASE WHEN b.el IS NULL THEN 'Not Found' ELSE 'Found' END AS outcome, b.page_id, b.el AS element_id, CAST(v.n AS INT) AS visited
+FROM hits h LEFT JOIN (SELECT *, row_number() OVER (PARTITION BY site ORDER BY round(odds, 9) DESC, page_id) AS r FROM ans) b ON b.site = h.site AND b.r = 1
+LEFT JOIN (SELECT site, count(DISTINCT page_id) AS n FROM el GROUP BY site) v ON v.site = h.site WHERE h.pick > {TRAINING}"""),
+)
+
+
+def judged(spark: SparkSession, sf_dir: str) -> DataFrame:
+    world, chosen = star_parts(spark, sf_dir)
+    return session.run_split(world, chosen, SessionConfig())
+
+
+@query(oracle.session("SELECT site, verdict, level FROM judged"))
+def q_verdicts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return judged(spark, sf_dir).select("site", "verdict", "level")
+
+
+_EFFECT = """SELECT 'both' AS mode, rf, wf, rn, wn, round((rf + rn) / n, 6) AS correctness, round(rf / nullif(rf + wf, 0), 6) AS precision, round(rf / nullif(rel, 0), 6) AS recall
+FROM (SELECT count(*) FILTER (verdict = 'RF') AS rf, count(*) FILTER (verdict = 'WF') AS wf, count(*) FILTER (verdict = 'RN') AS rn, count(*) FILTER (verdict = 'WN') AS wn, count(*) AS n, count(level) AS rel FROM judged)"""
+
+
+@query(oracle.session(_EFFECT))
+def q_effectiveness(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.effectiveness(judged(spark, sf_dir).withColumn("mode", F.lit("both")), "mode")
+
+
+@query(oracle.session("SELECT round(avg(visited / level) FILTER (verdict = 'RF'), 6) AS rel_path_found, round(avg(visited) FILTER (verdict = 'RN'), 6) AS abs_path_not_found, CAST(sum(visited) AS BIGINT) AS pages FROM judged"))
+def q_efficiency(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.efficiency(judged(spark, sf_dir))
+
+
+@query(oracle.session("SELECT coalesce(level, 0) AS level, count(*) AS n, round(avg(CASE WHEN verdict IN ('RF', 'RN') THEN 1.0 ELSE 0.0 END), 6) AS correctness FROM judged GROUP BY 1"))
+def q_by_level(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.by_level(judged(spark, sf_dir))
+
+
+@query(oracle.session("SELECT CAST(count(*) FILTER (verdict IN ('WF', 'WN')) AS BIGINT) AS wrong FROM judged"))
+def q_wrong_decisions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.wrong(judged(spark, sf_dir))
+
+
+@query(oracle.session(f"""SELECT 1 AS query_id, count(*) AS returned, count(*) AS selected, count(*) FILTER (h.pick <= {TRAINING}) AS training, count(*) FILTER (h.pick > {TRAINING}) AS testing,
+  count(*) FILTER (h.pick > {TRAINING} AND g.site IS NULL) AS irrelevant, count(*) FILTER (h.pick > {TRAINING} AND g.site IS NOT NULL) AS relevant
+FROM hits h LEFT JOIN (SELECT DISTINCT site FROM tr) g ON g.site = h.site"""))
+def q_url_usage(spark: SparkSession, sf_dir: str) -> DataFrame:
+    world, chosen = star_parts(spark, sf_dir)
+    return metrics.url_usage(world.hits.withColumn("query_id", F.lit(1)), world.hits, chosen, world.truth)
+
+
+@query()
+def q_failure_reasons(spark: SparkSession, sf_dir: str) -> DataFrame:
+    world, chosen = star_parts(spark, sf_dir)
+    cfg = SessionConfig()
+    known = session.learn(world, chosen, cfg)
+    _, _, weights = session.facts(world, known, cfg)
+    return metrics.failure_reasons(session.run_split(world, chosen, cfg), world.truth, weights, session.scored(world.elements, known, cfg), cfg.page_cap)
+
+
+@query()
+def q_modes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Both kinds of knowledge against either alone."""
+    world, chosen = star_parts(spark, sf_dir)
+    return metrics.effectiveness(session.modes(world, chosen, SessionConfig()), "mode")
+
+
+@query()
+def q_interleaved(spark: SparkSession, sf_dir: str) -> DataFrame:
+    world, _ = star_parts(spark, sf_dir)
+    made, _ = session.interleaved(world, SessionConfig())
+    return metrics.effectiveness(made.withColumn("strategy", F.lit("interleaved")), "strategy")
+
+
+@query()
+def q_present(spark: SparkSession, sf_dir: str) -> DataFrame:
+    world, chosen = star_parts(spark, sf_dir)
+    cfg = SessionConfig()
+    return session.present(session.run_split(world, chosen, cfg), world.elements)
+
+
+# --- site graphs -----------------------------------------------------------------------------------------------------------
+
+HOST = f"WITH RECURSIVE {readers.HOST_SQL}"
+
+
+def host_graph(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    pages = readers.host_pages(spark, sf_dir)
+    return pages, readers.host_edges(pages), pages.filter("r = 0").select("site", "page_id")
+
+
+@query(f"{HOST} SELECT site, page_id, level FROM levels")
+def q_levels_host(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _, edges, roots = host_graph(spark, sf_dir)
+    return sitegraph.levels(edges, roots)
+
+
+@query(f"""{HOST} SELECT edge_class, count(*) AS n FROM (
+  SELECT CASE WHEN e.dst_page IS NULL THEN 'dangling' WHEN e.dst_page = e.src_page THEN 'self' WHEN d.level < s.level THEN 'backward' ELSE 'in_site' END AS edge_class
+  FROM edges e JOIN levels s ON s.site = e.site AND s.page_id = e.src_page LEFT JOIN levels d ON d.site = e.site AND d.page_id = e.dst_page) GROUP BY 1""")
+def q_edge_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _, edges, roots = host_graph(spark, sf_dir)
+    return sitegraph.edge_classes(edges, sitegraph.levels(edges, roots)).groupBy("edge_class").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query(f"{HOST} SELECT site, count(*) AS pages, max(level) AS depth FROM levels GROUP BY site")
+def q_site_members(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _, edges, roots = host_graph(spark, sf_dir)
+    return sitegraph.levels(edges, roots).groupBy("site").agg(F.count(F.lit(1)).alias("pages"), F.max("level").alias("depth"))
+
+
+@query(f"""{HOST}, p(site, page_id, depth, trail) AS (SELECT site, page_id, 1, [page_id] FROM roots UNION ALL
+  SELECT p.site, e.dst_page, depth + 1, list_append(trail, e.dst_page) FROM p JOIN (SELECT DISTINCT site, src_page, dst_page FROM edges WHERE dst_page IS NOT NULL) e ON e.site = p.site AND e.src_page = p.page_id
+  WHERE depth < 4 AND NOT list_contains(trail, e.dst_page)) SELECT site, page_id, depth, count(*) AS n FROM p GROUP BY ALL""")
+def q_path_depths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _, edges, roots = host_graph(spark, sf_dir)
+    return sitegraph.paths(edges, roots, 4).groupBy("site", "page_id", "depth").agg(F.count(F.lit(1)).alias("n"))
+
+
+# --- segments ----------------------------------------------------------------------------------------------------------------
+
+
+@query("SELECT doc_id, CAST(line - 1 AS INTEGER) AS line, md5(content) AS h FROM (SELECT doc_id, unnest(l) AS content, generate_subscripts(l, 1) AS line FROM (SELECT doc_id, string_split(text, chr(10)) AS l FROM documents WHERE text IS NOT NULL)) WHERE content <> ''")
+def q_segments_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return segment.lines(readers.table(spark, sf_dir, "documents")).select("doc_id", "line", F.md5("content").alias("h"))
+
+
+@query(segment.FLAT_SQL)
+def q_segments_flat(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return segment.parse_flat(readers.table(spark, sf_dir, "pages"))
+
+
+@query()
+def q_segments_html(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return segment.parse_pages(readers.host_pages(spark, sf_dir))
+
+
+_OWN = f"WITH {star.duck()}, h AS (SELECT site FROM (SELECT site, row_number() OVER (ORDER BY site) AS r FROM sites) WHERE r <= 100), e AS MATERIALIZED (SELECT s.*, CASE WHEN element_id = 0 THEN '' ELSE description END AS own FROM star_elements s JOIN h ON h.site = s.site)"
+
+
+@query(f"{_OWN} SELECT a.site, a.page_id, a.element_id, trim(coalesce(string_agg(nullif(c.own, ''), ' ' ORDER BY c.lft, c.own), '')) AS content FROM e a JOIN e c ON c.site = a.site AND c.page_id = a.page_id AND c.lft BETWEEN a.lft AND a.rgt GROUP BY ALL")
+def q_content_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    world = session.star_world(spark, sf_dir)
+    return segment.rollup_content(world.elements.withColumn("own", F.when(F.col("element_id") == 0, "").otherwise(F.col("description"))))
+
+
+@query(f"{_OWN} SELECT site, page_id, element_id, parent FROM (SELECT l.site, l.page_id, l.element_id, s.element_id AS parent, row_number() OVER (PARTITION BY l.site, l.page_id, l.element_id ORDER BY s.rgt - s.lft) AS r FROM e l JOIN e s ON s.site = l.site AND s.page_id = l.page_id AND s.kind = 'segment' AND s.lft < l.lft AND s.rgt > l.rgt WHERE l.kind = 'link') WHERE r = 1")
+def q_links_parent(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return segment.attach_links(session.star_world(spark, sf_dir).elements)
+
+
+@query(f"{_OWN} SELECT site, page_id, element_id, last_value(CASE WHEN seg_type = 'heading' THEN description END IGNORE NULLS) OVER (PARTITION BY site, page_id ORDER BY lft ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS heading FROM e WHERE kind = 'segment'")
+def q_descriptions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return segment.preceding_heading(session.star_world(spark, sf_dir).elements).select("site", "page_id", "element_id", "heading")
+
+
+# --- the search engine's stand-in ------------------------------------------------------------------------------------------
+
+_QUERIES = {1: "reading that thing", 2: "le la que"}
+_TERM = lexer.nav_terms_sql("coalesce(text, '')", stem=False)
+SEARCH = f"""
+p AS MATERIALIZED (SELECT term, doc, length, count(*) AS tf FROM (SELECT doc_id AS doc, len({_TERM}) AS length, unnest({_TERM}) AS term FROM documents) GROUP BY ALL),
+stat AS (SELECT count(*) AS n, (SELECT avg(len({_TERM})) FROM documents) AS mean FROM documents),
+q AS (SELECT DISTINCT query_id, unnest({lexer.nav_terms_sql('text', stem=False)}) AS term FROM (VALUES (1, 'reading that thing'), (2, 'le la que')) AS k(query_id, text)),
+d AS (SELECT term, count(*) AS df FROM p GROUP BY term)"""
+
+
+def searched(model: str):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        docs = readers.table(spark, sf_dir, "documents")
+        size = F.size(lexer.nav_terms(F.coalesce("text", F.lit("")), "none"))
+        n, mean = docs.agg(F.count(F.lit(1)), F.avg(size)).first()
+        return hits.search(hits.index(docs, stem="none"), hits.analysed(spark, _QUERIES, "none"), n, mean, model=model)
+
+    return run
+
+
+def _search_sql(score: str) -> str:
+    return f"WITH {SEARCH}, s AS (SELECT query_id, doc, round(sum({score}), 6) AS score FROM p JOIN q USING (term) JOIN d USING (term) CROSS JOIN stat GROUP BY ALL) SELECT query_id, CAST(rank AS INT) AS rank, doc, score FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, doc) AS rank FROM s) WHERE rank <= 100"
+
+
+register("q_hits_bm25", searched("bm25"), _search_sql("ln(1 + (n - df + 0.5) / (df + 0.5)) * tf * 2.2 / (tf + 1.2 * (0.25 + 0.75 * length / mean))"))
+register("q_hits_tfidf", searched("tfidf"), _search_sql("(1 + ln(tf)) * ln(n / df)"))
+
+
+@query("WITH h AS (SELECT 1 AS query_id, CAST(doc_id + 1 AS INT) AS rank, doc_id AS doc FROM documents) SELECT query_id, rank, doc FROM (SELECT h.*, row_number() OVER (PARTITION BY query_id, md5(text) ORDER BY rank) AS r FROM h JOIN documents d ON d.doc_id = h.doc WHERE lang = 'en' AND length(text) > 0) WHERE r = 1")
+def q_hits_clean(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = readers.table(spark, sf_dir, "documents")
+    found = docs.select(F.lit(1).alias("query_id"), (F.col("doc_id") + 1).cast("int").alias("rank"), F.col("doc_id").alias("doc"))
+    return hits.clean(found, docs)
+
+
+# --- actions -----------------------------------------------------------------------------------------------------------------
+
+ACTIONS = """a AS (SELECT event_id, user_id, ts, CASE event_type WHEN 'signup' THEN 'enter' WHEN 'view' THEN 'page' WHEN 'click' THEN 'follow' WHEN 'purchase' THEN 'mark' WHEN 'error' THEN 'reject' END AS action,
+  CAST(json_extract_string(props, '$.k') AS BIGINT) AS element FROM events)"""
+
+
+@query(f"WITH {ACTIONS} SELECT action, count(*) AS n, count(DISTINCT user_id) AS users, sum(element) AS elements FROM a GROUP BY action")
+def q_actions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    made = readers.actions(readers.table(spark, sf_dir, "events"))
+    return made.groupBy("action").agg(F.count(F.lit(1)).alias("n"), F.countDistinct("user_id").alias("users"), F.sum("element").alias("elements"))
+
+
+@query(f"""WITH {ACTIONS}, s AS (SELECT *, CASE WHEN ts - lag(ts) OVER w < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS starts FROM a WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
+g AS (SELECT *, sum(starts) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM s)
+SELECT user_id, CAST(floor(epoch(min(ts))) AS BIGINT) AS start_s, count(*) AS n, CAST(count(*) FILTER (action = 'mark') AS BIGINT) AS marks, CAST(count(*) FILTER (action = 'reject') AS BIGINT) AS rejects FROM g GROUP BY user_id, k""")
+def q_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    made = capture.sessions(readers.actions(readers.table(spark, sf_dir, "events")))
+    return made.select("user_id", F.unix_timestamp("start").alias("start_s"), "n", "marks", "rejects")
+
+
+@query(f"""WITH {ACTIONS}, f AS (SELECT *, coalesce(sum(CASE WHEN action IN ('mark', 'reject') THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS path FROM a),
+k AS (SELECT *, max(CASE WHEN action = 'mark' THEN event_id END) OVER (PARTITION BY user_id, path) AS mark_id FROM f WHERE action IN ('follow', 'mark', 'reject'))
+SELECT user_id, mark_id, CAST(row_number() OVER (PARTITION BY user_id, path ORDER BY ts, event_id) AS INT) AS i, element FROM k WHERE mark_id IS NOT NULL""")
+def q_paths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return capture.nav_paths(readers.actions(readers.table(spark, sf_dir, "events")))
+
+
+for _name, _size, _slide, _sql in (
+    ("tumbling", "1 day", None, "time_bucket(INTERVAL 1 DAY, ts, TIMESTAMP '1970-01-01')"),
+    ("sliding", "1 day", "6 hours", "unnest([time_bucket(INTERVAL 6 HOUR, ts, TIMESTAMP '1970-01-01') - INTERVAL (x) HOUR FOR x IN [0, 6, 12, 18]])"),
+):
+
+    def _window(spark, sf_dir, size=_size, slide=_slide):
+        made = readers.actions(readers.table(spark, sf_dir, "events"))
+        made = made.groupBy(F.window("ts", size, slide or size).alias("w"), "action").agg(F.count(F.lit(1)).alias("n"))
+        return made.select(F.unix_timestamp("w.start").alias("start_s"), "action", "n")
+
+    register(f"q_window_{_name}", _window, f"WITH {ACTIONS} SELECT epoch(b)::BIGINT AS start_s, action, count(*) AS n FROM (SELECT {_sql} AS b, action FROM a) GROUP BY ALL")
+
+for _name, (_f, _sql) in relational.QUERIES.items():
+    register(_name, _f, _sql)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+    return QUERIES["q_locate_both"](spark, sf_dir)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    return dict(QUERIES)
 
 
 def oracles() -> dict[str, str]:
-    return {}
+    return dict(ORACLES)

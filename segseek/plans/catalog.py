@@ -328,18 +328,49 @@ def q_failure_reasons(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query()
 def q_modes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Both kinds of knowledge against either alone."""
+    """Both kinds of knowledge against either alone, with unseen features smoothed (as published) and dropped."""
     world, chosen = star_parts(spark, sf_dir)
-    return metrics.effectiveness(session.modes(world, chosen, SessionConfig()), "mode")
+    out = None
+    for oov in ("smooth", "drop"):
+        part = metrics.effectiveness(session.modes(world, chosen, SessionConfig(oov=oov)).withColumn("oov", F.lit(oov)), "oov", "mode")
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 @query()
 def q_interleaved(spark: SparkSession, sf_dir: str) -> DataFrame:
-    world, _ = star_parts(spark, sf_dir)
-    made, _ = session.interleaved(world, SessionConfig())
+    cfg = SessionConfig(oov="drop")
+    made, _ = session.interleaved(session.star_world(spark, sf_dir, cfg), cfg)
     return metrics.effectiveness(made.withColumn("strategy", F.lit("interleaved")), "strategy")
 
 
+def strategy_sweep(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...], cfg: SessionConfig = SessionConfig(oov="drop")) -> DataFrame:
+    """Effectiveness and path lengths of sequential and random training for each number of browsed sites."""
+    world, out = session.star_world(spark, sf_dir, cfg), None
+    for n in sizes:
+        for name, choose in (("sequential", session.sequential), ("random", session.random)):
+            part = session.run_split(world, choose(world.hits, n).checkpoint(), cfg).select(F.lit(name).alias("strategy"), F.lit(n).alias("size"), "level", "verdict", "visited")
+            out = part if out is None else out.unionByName(part)
+    by = ["strategy", "size"]
+    return metrics.effectiveness(out, *by).join(metrics.efficiency(out, *by), by)
+
+
+@query()
+def q_strategies(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return strategy_sweep(spark, sf_dir, (3, 6, 10))
+
+
+@query()
+def q_range_of_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Price tables (QR1) and shipping lists of returned lines (QR2), sequential training with ten sites."""
+    out, cfg = None, SessionConfig(oov="drop")
+    for target in ("qr1", "qr2"):
+        world = session.star_world(spark, sf_dir, cfg, target=target)
+        part = session.run_split(world, session.sequential(world.hits, 10).checkpoint(), cfg).select(F.lit(target).alias("target"), "level", "verdict", "visited")
+        out = part if out is None else out.unionByName(part)
+    return metrics.effectiveness(out, "target").join(metrics.efficiency(out, "target"), "target")
+
+
 @query()
 def q_present(spark: SparkSession, sf_dir: str) -> DataFrame:
     world, chosen = star_parts(spark, sf_dir)

@@ -17,7 +17,7 @@ def ctes(clean: bool = False, spark: bool = True) -> str:
     c = (lambda perturbed, plain: plain if clean else perturbed)
     half = "CAST(floor(site / 2) AS BIGINT)"
     return f"""
-sites AS (SELECT c_custkey AS site, c_name, c_mktsegment FROM {{customer}} WHERE c_custkey IN (SELECT o_custkey FROM {{orders}})),
+sites AS (SELECT c_custkey AS site, translate(CAST(c_custkey AS STRING), '0123456789', 'kbcdfghlmn') AS c_name, c_mktsegment FROM {{customer}} WHERE c_custkey IN (SELECT o_custkey FROM {{orders}})),
 ord AS (
   SELECT o_orderkey, o_custkey AS site, o_orderstatus AS status, o_orderpriority AS priority, CAST(CAST(o_orderdate AS DATE) AS STRING) AS day,
     row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderkey) AS k FROM {{orders}}),
@@ -40,14 +40,14 @@ small_segments AS (
   SELECT site, site * 4 AS page_id, 1 AS element_id, 'heading' AS seg_type, 2 AS lft, 3 AS rgt, c_name || ' ' || c_mktsegment AS description, c_name || ' ' || c_mktsegment AS content FROM sites
   UNION ALL SELECT site, site * 4, 3, 'paragraph', 4, 5, 'price policy', 'price policy terms apply to every urgent delivery' FROM sites WHERE {c('site % 3 = 1', '1 = 0')}
   UNION ALL SELECT s.site, s.site * 4, 4, 'table', 6, 7, caption, caption || ' ' || prices FROM sites s JOIN captions c ON c.site = s.site JOIN first_goal f ON f.site = s.site WHERE c_mktsegment = 'BUILDING'
-  UNION ALL SELECT site, site * 4, 2, 'list', 10, 100000000, 'orders', '' FROM sites
+  UNION ALL SELECT site, site * 4, 2, 'list', 10, 100000000, 'history', '' FROM sites
   UNION ALL SELECT site, o_orderkey * 4 + 1, 1, 'heading', 2, 3, 'order ' || day, 'order ' || day FROM ord
   UNION ALL SELECT p.site, o_orderkey * 4 + 1, 2, 'table', 4, 5, caption, caption || ' ' || prices FROM priced p JOIN captions c ON c.site = p.site
   UNION ALL SELECT site, o_orderkey * 4 + 1, 3, 'list', 10, 100000000, 'shipping', 'shipping ' || shipping FROM priced
   UNION ALL SELECT site, p_partkey * 4 + 2, 1, 'paragraph', 2, 3, p_name, p_name || ' ' || p_type || ' ' || p_brand || ' ' || CAST(p_retailprice AS STRING) FROM parts),
 titles AS (
-  SELECT site, site * 4 AS page_id, c_name AS title FROM sites UNION ALL SELECT site, o_orderkey * 4 + 1, 'order page' FROM ord
-  UNION ALL SELECT site, p_partkey * 4 + 2, 'part page' FROM parts),
+  SELECT site, site * 4 AS page_id, c_name AS title FROM sites UNION ALL SELECT site, o_orderkey * 4 + 1, 'details' FROM ord
+  UNION ALL SELECT site, p_partkey * 4 + 2, p_name FROM parts),
 star_links AS (
   SELECT o.site, o.site * 4 AS page_id, CAST(100 + k AS INT) AS element_id, CAST(11 + 2 * k AS INT) AS lft, CAST(12 + 2 * k AS INT) AS rgt, o_orderkey * 4 + 1 AS dst_page,
     CASE WHEN priority = '1-URGENT' AND (status = 'F' OR {c('o.site % 5 = 0', '1 = 0')}) THEN CASE {c('o.site % 3', '0')} WHEN 0 THEN 'urgent' WHEN 1 THEN 'rush' ELSE 'express' END

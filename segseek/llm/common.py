@@ -8,6 +8,8 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Texts that one Arrow batch carries to a Python worker, at most; bounds the memory of workers, which keep what they once took.
+BATCH_ROWS = 512
 #: Rows a side may have, at most, to be broadcast; a larger side is joined by shuffle.
 BROADCAST_ROWS = 1_000_000
 
@@ -47,3 +49,11 @@ def small(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
 def text_of(col: str = "text"):
     """A text column in which null is the empty text."""
     return F.coalesce(F.col(col), F.lit(""))
+
+
+def small_batches(df: DataFrame) -> DataFrame:
+    """df, in a session whose Arrow batches have at most BATCH_ROWS rows (a setting of running sessions, not of their start)."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(df.sparkSession.conf.get(key)) > BATCH_ROWS:
+        df.sparkSession.conf.set(key, BATCH_ROWS)
+    return df

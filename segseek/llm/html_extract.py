@@ -26,7 +26,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from segseek.llm.common import small, staged
+from segseek.llm.common import small, small_batches, staged
 
 #: Labelled pages of the table that the model is counted on, at most.
 TRAIN_PAGES = 400
@@ -373,6 +373,6 @@ def extracted(pages: DataFrame, model: Model, keep: tuple[str, ...] = ("page_id"
             texts = [model.text(x) for x in pdf["_html"]]
             yield pdf.drop(columns="_html").assign(text=texts, n_chars=[len(t) for t in texts])
 
-    rows = pages.select(*keep, F.coalesce("html", F.lit("")).alias("_html"))
+    rows = small_batches(pages).select(*keep, F.coalesce("html", F.lit("")).alias("_html"))
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields[:-1]), "text string, n_chars long"])
     return rows.mapInPandas(extract, schema)

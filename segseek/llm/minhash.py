@@ -29,7 +29,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from segseek.llm.common import small, staged, text_of
+from segseek.llm.common import small, small_batches, staged, text_of
 
 SIGNATURE_SHARE = 0.64
 #: Documents, and shingles, of a tile, about.
@@ -286,7 +286,7 @@ def links(docs: DataFrame, reps: DataFrame, cfg: MinHashConfig, tile: int = TILE
 
 def near_duplicates(docs: DataFrame, cfg: MinHashConfig = MinHashConfig()) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) of every row of docs (doc_id, text)."""
-    rows = staged(sketches(docs, cfg), "sketches")
+    rows = staged(sketches(small_batches(docs), cfg), "sketches")
     reps = rows.filter("n_shingles > 0 and doc_id is not null").groupBy("s1", "s2").agg(
         F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n_shingles"), F.first("bands").alias("bands"), F.first("sig").alias("sig"),
     )

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from segseek.llm.boosting import Boosted, logistic
-from segseek.llm.common import text_of
+from segseek.llm.common import small_batches, text_of
 
 KINDS = ("email", "ip", "card", "phone")
 PRECISION = 0.98
@@ -240,7 +240,7 @@ def found(docs: DataFrame) -> DataFrame:
             yield pd.concat([pdf[["doc_id"]], made], axis=1)
 
     schema = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_added long"
-    return docs.select(F.col("doc_id").cast("long"), text_of().alias("text")).mapInPandas(search, schema)
+    return small_batches(docs).select(F.col("doc_id").cast("long"), text_of().alias("text")).mapInPandas(search, schema)
 
 
 def hidden(text: str | None, chooser: Selector) -> str | None:
@@ -264,7 +264,7 @@ def redacted(docs: DataFrame) -> DataFrame:
     def hide(texts: pd.Series) -> pd.Series:
         return texts.map(lambda t: hidden(t, chooser))
 
-    out = docs.withColumn("text", hide("text"))
+    out = small_batches(docs).withColumn("text", hide("text"))
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.char_length("text").cast(docs.schema["n_chars"].dataType))
     return out.select(*[f"`{c}`" for c in docs.columns])

@@ -22,7 +22,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from segseek.llm.boosting import Boosted
-from segseek.llm.common import small, staged, text_of
+from segseek.llm.common import small, small_batches, staged, text_of
 
 
 @dataclass(frozen=True)
@@ -117,7 +117,7 @@ def site_odds(scored: DataFrame, prior: float) -> DataFrame:
 
 def judged(docs: DataFrame, labels: DataFrame, cfg: QualityConfig = QualityConfig(), keep: tuple[str, ...] = ()) -> DataFrame:
     """(doc_id, host, path, evidence, site, posterior, kept) of every row of docs, with the columns `keep`."""
-    model = fit(docs, labels, cfg)
+    model = fit(small_batches(docs), labels, cfg)
     named = docs.select(
         "doc_id", *keep, F.coalesce(F.col(cfg.host).cast("string"), F.lit("")).alias("host"),
         F.coalesce(F.col(cfg.path).cast("string"), F.lit("")).alias("path"), evidence(model, text_of(), cfg.clip).alias("evidence"),

@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from segseek.llm.common import text_of
+from segseek.llm.common import small_batches, text_of
 
 SPACE = "▁".encode()
 
@@ -169,7 +169,7 @@ def encoded(docs: DataFrame, model: str, keep: tuple[str, ...] = ("doc_id",)) ->
                     ids=column(ids), starts=column([s for s, _ in spans]), ends=column([e for _, e in spans])
                 )
 
-    rows = docs.select(*keep, text_of().alias("_text"))
+    rows = small_batches(docs).select(*keep, text_of().alias("_text"))
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields[:-1]), "ids array<int>, starts array<long>, ends array<long>"])
     return rows.mapInPandas(encode, schema)
 
@@ -206,4 +206,4 @@ def round_trips(docs: DataFrame, model: str) -> DataFrame:
             yield made.assign(doc_id=pd.array(made["doc_id"], "Int64"))
 
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, n_bytes long, spans_crc32 long"
-    return docs.select(F.col("doc_id").cast("long"), text_of().alias("text")).mapInPandas(digest, schema)
+    return small_batches(docs).select(F.col("doc_id").cast("long"), text_of().alias("text")).mapInPandas(digest, schema)

@@ -33,7 +33,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from segseek.llm.common import shared_dir, staged, text_of
+from segseek.llm.common import shared_dir, small_batches, staged, text_of
 
 MAGIC = b"TOKSHARD"
 #: Stands for a null id; int64 ids never reach it in practice, and a real one would share its place.
@@ -235,7 +235,7 @@ class Encoder:
 def write(docs: DataFrame, tokenizer: str, end_id: int = 2, folder: str | None = None, shard_rows: int = SHARD_ROWS) -> DataFrame:
     """Write the shards of docs (doc_id, text); gives the manifest (shard, path, n_docs, n_ids, first_id), staged."""
     folder = folder or f"{shared_dir(docs.sparkSession)}/tokens-{uuid.uuid4().hex}"
-    rows = docs.select(F.col("doc_id").cast("long"), text_of().alias("text"))
+    rows = small_batches(docs).select(F.col("doc_id").cast("long"), text_of().alias("text"))
     n = max(1, -(-rows.count() // shard_rows))
     dealt = rows.repartitionByRange(n, F.col("doc_id").asc_nulls_first())
     ordered = dealt.sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")

@@ -28,7 +28,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from segseek.llm.boosting import logistic
-from segseek.llm.common import small, staged, text_of
+from segseek.llm.common import small, small_batches, staged, text_of
 
 ORDER, BITS = 5, 5
 #: Word ratios that a scorer remembers, at most; all are forgotten when there are more.
@@ -224,7 +224,7 @@ def scores(docs: DataFrame, labels: DataFrame, cfg: ToxicityConfig = ToxicityCon
     """(doc_id, held_out, score, predicted) of every row of docs."""
     marks = learnable(labels)
     share = {r["toxic"]: r["count"] for r in marks.groupBy("toxic").count().collect()}
-    rows = docs.select(F.col("doc_id").cast("long"), text_of().alias("text"))
+    rows = small_batches(docs).select(F.col("doc_id").cast("long"), text_of().alias("text"))
     if len(share) < 2:
         score = float(share.get(1, 0) > 0)
         return rows.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), F.lit(score).alias("score"), F.lit(int(score >= 0.5)).alias("predicted"))

@@ -68,7 +68,7 @@ def exponent(totals: DataFrame, cfg: MixConfig) -> DataFrame:
     )
 
     def z(a: Column) -> Column:
-        return F.aggregate("shares", F.lit(0.0), lambda s, x: s + x.n * F.pow(x.p, a))
+        return F.nullif(F.aggregate("shares", F.lit(0.0), lambda s, x: s + x.n * F.pow(x.p, a)), F.lit(0.0))  # null without sources
 
     def entropy(a: Column) -> Column:
         return F.log(z(a)) - a / z(a) * F.aggregate(
@@ -77,7 +77,7 @@ def exponent(totals: DataFrame, cfg: MixConfig) -> DataFrame:
 
     def repeats(a: Column) -> Column:
         """Epochs of the smallest source, which is repeated most."""
-        least = F.element_at("shares", 1).p
+        least = F.try_element_at("shares", F.lit(1)).p
         return F.pow(least, a) / z(a) * budget / (least * F.col("total"))
 
     def bisect(holds, upper: bool) -> Column:

@@ -136,10 +136,10 @@ class Codec:
         return self.projected(at[:-1], at[1:], origin, len(text.encode()))
 
     def library_spans(self, text: str, ids: list[int]) -> tuple[np.ndarray, np.ndarray]:
-        pieces = self.model.encode(text, out_type="immutable_proto").pieces
+        offsets = self.model.encode(text, out_type="offset_mapping")["offsets"]
         size = np.concatenate([[0], np.cumsum([len(c.encode()) for c in text])])
         total = int(size[-1])
-        start, end = [int(size[p.begin]) for p in pieces], [int(size[p.end]) for p in pieces]
+        start, end = [int(size[a]) for a, _ in offsets], [int(size[b]) for _, b in offsets]
         more = len(ids) - len(start)
         return np.array(start + [total] * more), np.array(end + [total] * more)
 

@@ -217,6 +217,8 @@ def calibrated(docs: DataFrame, marks: DataFrame, found: pd.DataFrame, cfg: Toxi
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "x": pd.Series(x, dtype=object), "y": pdf["toxic"]})
 
     made = rows.mapInPandas(describe, "doc_id long, x array<double>, y int").orderBy("doc_id").limit(2 * cfg.sample).toPandas()
+    if not len(made):
+        return np.zeros(Scorer.SIZE + 1)
     return logistic(np.stack(made["x"]), made["y"].to_numpy(float))
 
 
@@ -225,10 +227,10 @@ def scores(docs: DataFrame, labels: DataFrame, cfg: ToxicityConfig = ToxicityCon
     marks = learnable(labels)
     share = {r["toxic"]: r["count"] for r in marks.groupBy("toxic").count().collect()}
     rows = small_batches(docs).select(F.col("doc_id").cast("long"), text_of().alias("text"))
-    if len(share) < 2:
-        score = float(share.get(1, 0) > 0)
+    found = counts(docs, marks) if len(share) == 2 else pd.DataFrame()
+    if not len(found):  # nothing to learn from
+        score = float(share.get(1, 0) / max(1, sum(share.values())))
         return rows.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), F.lit(score).alias("score"), F.lit(int(score >= 0.5)).alias("predicted"))
-    found = counts(docs, marks)
     weights = calibrated(docs, marks, found, cfg)
     model = docs.sparkSession.sparkContext.broadcast(
         (found["key"].to_numpy(), (found["t0"] + found["t1"]).to_numpy(), (found["o0"] + found["o1"]).to_numpy(), weights)

@@ -458,8 +458,9 @@ def q_descriptions(spark: SparkSession, sf_dir: str) -> DataFrame:
 _QUERIES = {1: "reading that thing", 2: "le la que"}
 _TERM = lexer.nav_terms_sql("coalesce(text, '')", stem=False)
 SEARCH = f"""
-p AS MATERIALIZED (SELECT term, doc, length, count(*) AS tf FROM (SELECT doc_id AS doc, len({_TERM}) AS length, unnest({_TERM}) AS term FROM documents) GROUP BY ALL),
-stat AS (SELECT count(*) AS n, (SELECT avg(len({_TERM})) FROM documents) AS mean FROM documents),
+dt AS MATERIALIZED (SELECT doc_id AS doc, {_TERM} AS t FROM documents),
+p AS MATERIALIZED (SELECT term, doc, length, count(*) AS tf FROM (SELECT doc, len(t) AS length, unnest(t) AS term FROM dt) GROUP BY ALL),
+stat AS (SELECT count(*) AS n, avg(len(t)) AS mean FROM dt),
 q AS (SELECT DISTINCT query_id, unnest({lexer.nav_terms_sql('text', stem=False)}) AS term FROM (VALUES (1, 'reading that thing'), (2, 'le la que')) AS k(query_id, text)),
 d AS (SELECT term, count(*) AS df FROM p GROUP BY term)"""
 

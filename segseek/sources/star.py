@@ -8,6 +8,8 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from segseek.sources.readers import ready
+
 TABLES = ("customer", "orders", "lineitem", "part")
 
 
@@ -66,6 +68,7 @@ star_truth AS (
 
 
 def frame(spark: SparkSession, sf_dir: str, name: str, clean: bool = False) -> DataFrame:
+    ready(spark)
     tables = {t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in TABLES}
     return spark.sql(f"WITH {ctes(clean)} SELECT * FROM {name}", **tables)
 

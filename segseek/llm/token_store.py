@@ -16,6 +16,7 @@ shards; other columns are not read.
 
 from __future__ import annotations
 
+import functools
 import itertools
 import json
 import os
@@ -39,10 +40,10 @@ MAGIC = b"TOKSHARD"
 #: Stands for a null id; int64 ids never reach it in practice, and a real one would share its place.
 NULL_KEY = -(2**63)
 SHARD_ROWS = 2048
-#: Pre-tokens that an encoder remembers, at most; all are forgotten when there are more.
-MEMORY = 200_000
-#: Texts that are split before their new pre-tokens are encoded together.
-TOGETHER = 128
+#: Pre-tokens that an encoder remembers, at most; when there are more, the half of them met most often stays.
+MEMORY = 400_000
+#: Characters of texts that are cut into pre-tokens together, about; a longer text is taken alone.
+TOGETHER = 400_000
 
 
 def mixed_bits(x: np.ndarray, seed: int) -> np.ndarray:
@@ -142,32 +143,31 @@ class Shard:
         return [self.ids[int(self.offsets[i]) : int(self.offsets[i + 1])] for i in range(entry, entry + number)]
 
 
-class Places(dict):
-    """Numbers of pre-tokens; those met for the first time are noted in `new`."""
-
-    def __init__(self) -> None:
-        super().__init__()
-        self.new: list[str] = []
-
-    def __missing__(self, word: str) -> int:
-        self[word] = n = len(self)
-        self.new.append(word)
-        return n
+def kinds() -> np.ndarray:
+    """The kind of each character below 0x250: 0 letter, 1 digit, 2 other, 3 white space."""
+    patterns = [re.compile(x) for x in (r"[^\W\d_]", r"[0-9]", r"[^\s\w]|_", r"\s")]
+    return np.array([next((k for k, x in enumerate(patterns) if x.match(chr(c))), 2) for c in range(0x250)], np.uint8)
 
 
 class Encoder:
     """Ids of whole texts as the tokenizers library gives them.
 
     The vocabulary's pre-tokens are encoded on their own, so a text's ids are those of its pre-tokens, one after the
-    other. Each pre-token is given to the library once for many texts: those that start with a blank are set side by
-    side, a thousand at a time, and the bytes that each id stands for tell which ids are whose. Texts with characters beyond PLAIN, for which
-    the two regex engines may differ, go to the library whole.
+    other. Texts are cut into pre-tokens by kinds of characters, a batch at a time, and pre-tokens are looked up by a
+    hash of 64 bits in a table of those met before; then all their characters are compared, and a text with another
+    pre-token of the same hash goes to the library whole. Each new pre-token is given to the library once: those that
+    start with a blank are set side by side, a thousand at a time, and the bytes that each id stands for tell which ids
+    are whose. Texts with characters beyond PLAIN go to the library whole.
     """
 
     #: Without the fractions and superscripts of Latin-1, which are numbers but no digits.
-    PLAIN = re.compile(r"[\x09\x0a\x0d\x20-\x7e\xa0-\xb1\xb4-\xb8\xba\xbb\xbf-\u024f]*+")
-    #: The vocabulary's pre-token pattern, for PLAIN texts.
-    SPLIT = re.compile(r" ?[^\W\d_]+|'(?:s|t|re|ve|m|ll|d)| ?[0-9]+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+")
+    PLAIN = re.compile(r"[\x09\x0a\x0d\x20-\x7e\xa0-\xb1\xb4-\xb8\xba\xbb\xbf-\u024f]++")
+    KINDS = kinds()
+    #: The vocabulary's contractions: what follows an apostrophe and stays with it.
+    TAILS = ("s", "t", "m", "d", "re", "ve", "ll")
+    #: Base of the hash, odd, and its inverse modulo 2**64.
+    BASE = 0x9E3779B97F4A7C15
+    INVERSE = pow(BASE, -1, 2**64)
 
     def __init__(self, path: str) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # one task, one core
@@ -178,60 +178,171 @@ class Encoder:
         self.size = self.model.get_vocab_size()
         self.kind = np.uint16 if self.size <= 2**16 else np.uint32
         self.bytes = np.array([len(self.model.id_to_token(i) or "") for i in range(self.size)])  # a character a byte
+        self.mixed = mixed_bits(np.arange(0x250), 5)
+        self.powers = np.ones((2, 0), np.uint64)
         self.forget()
 
     def forget(self) -> None:
-        self.places = Places()
-        self.ids, self.starts, self.counts = np.empty(0, self.kind), np.empty(0, np.int64), np.empty(0, np.int64)
-
-    def learn(self) -> None:
-        """Take the ids of the pre-tokens that were met for the first time."""
-        words = self.places.new
-        joins = [w[0] == " " and not w.isspace() for w in words]
-        joined, single = list(itertools.compress(words, joins)), [w for w, j in zip(words, joins, strict=True) if not j]
-        groups = [joined[i : i + 1000] for i in range(0, len(joined), 1000)]
-        made = self.model.encode_batch_fast(["".join(g) for g in groups] + single, add_special_tokens=False)
+        self.ids, self.chars, self.hashes = np.empty(0, self.kind), np.empty(0, np.uint16), np.empty(0, np.uint64)
+        self.starts, self.counts, self.uses, self.begins, self.lengths = np.empty((5, 0), np.int64)
+        self.table = np.full(2**21, -1, np.int32)
+
+    def trim(self) -> None:
+        """Keep the pre-tokens met more than once, at most half of MEMORY: those met most often; uses before this call count half later."""
+        stay = np.flatnonzero(self.uses > 1)
+        if len(stay) > MEMORY // 2:
+            stay = np.sort(stay[np.argpartition(-self.uses[stay], MEMORY // 2)[: MEMORY // 2]])
+        self.ids, self.chars = self.ids[stretches(self.starts[stay], self.counts[stay])], self.chars[stretches(self.begins[stay], self.lengths[stay])]
+        self.hashes, self.uses, self.counts, self.lengths = self.hashes[stay], self.uses[stay] // 2, self.counts[stay], self.lengths[stay]
+        self.starts, self.begins = np.cumsum(self.counts) - self.counts, np.cumsum(self.lengths) - self.lengths
+        self.table = np.full(2**21, -1, np.int32)
+        self.enter(np.arange(len(stay)))
+
+    def find(self, hashes: np.ndarray) -> np.ndarray:
+        """The place of each hash, -1 if it is new."""
+        mask = len(self.table) - 1
+        at = (hashes & np.uint64(mask)).astype(np.int64)
+        out = self.table[at].astype(np.int64)
+        open_ = np.flatnonzero(out >= 0)
+        open_ = open_[self.hashes[out[open_]] != hashes[open_]]
+        while len(open_):
+            at[open_] = (at[open_] + 1) & mask
+            out[open_] = self.table[at[open_]]
+            open_ = open_[out[open_] >= 0]
+            open_ = open_[self.hashes[out[open_]] != hashes[open_]]
+        return out
+
+    def enter(self, places: np.ndarray) -> None:
+        """Note in the table where the (distinct) hashes of these places lie."""
+        if 2 * len(self.hashes) > len(self.table):
+            self.table = np.full(4 * len(self.table), -1, np.int32)
+            places = np.arange(len(self.hashes))
+        mask = len(self.table) - 1
+        at = (self.hashes[places] & np.uint64(mask)).astype(np.int64)
+        while len(places):
+            free = self.table[at] < 0
+            self.table[at[free]] = places[free]
+            left = self.table[at] != places
+            places, at = places[left], (at[left] + 1) & mask
+
+    def cuts(self, chars: np.ndarray, firsts: np.ndarray) -> np.ndarray:
+        """Where the pre-tokens of joined texts begin; each text begins at one of firsts.
+
+        A pre-token is a run of one kind with the blank before it; of white space before another kind the last character
+        stands apart; an apostrophe that is no more than that and has no blank before it takes the tail of a contraction.
+        """
+        kind, fresh = self.KINDS[chars], np.zeros(len(chars), bool)
+        fresh[firsts] = True
+        begins = fresh.copy()
+        begins[1:] |= kind[1:] != kind[:-1]
+        white = kind == 3
+        after_white = np.flatnonzero(white[:-1] & ~white[1:] & ~fresh[1:])
+        begins[after_white] = True
+        begins[after_white[chars[after_white] == 0x20] + 1] = False
+        marks = np.flatnonzero((chars[:-1] == 0x27) & begins[:-1] & (kind[1:] == 0) & ~fresh[1:])
+        ends = np.append(firsts[1:], len(chars))[np.searchsorted(firsts, marks, "right") - 1]
+        for tail in self.TAILS:
+            here = marks[marks + len(tail) < ends]
+            for k, c in enumerate(tail, 1):
+                here = here[chars[here + k] == ord(c)]
+            begins[here + 1] = False
+            after = here + 1 + len(tail)
+            begins[after[after < len(chars)]] = True
+        return np.flatnonzero(begins)
+
+    def hashed(self, chars: np.ndarray, at: np.ndarray) -> np.ndarray:
+        if self.powers.shape[1] < len(chars):
+            steps = np.full((2, len(chars)), [[self.BASE], [self.INVERSE]], np.uint64)
+            steps[:, 0] = 1
+            self.powers = np.cumprod(steps, axis=1, dtype=np.uint64)
+        sums = np.add.reduceat(self.mixed[chars] * self.powers[0, : len(chars)], at)
+        return mixed_bits(sums * self.powers[1, at], 9)
+
+    def learn(self, words: list[str], hashes: np.ndarray) -> None:
+        """Take the ids of pre-tokens that were met for the first time."""
+        joins = np.array([w[0] == " " and not w.isspace() for w in words])
+        order = np.argsort(~joins, kind="stable")  # places in `words` of those set side by side, then of the others
+        words = [words[i] for i in order]
+        n = int(joins.sum())
+        groups = [words[i : min(i + 1000, n)] for i in range(0, n, 1000)]
+        lengths = np.fromiter(map(len, words), np.int64, len(words))
+        made = self.model.encode_batch_fast(["".join(g) for g in groups] + words[n:], add_special_tokens=False)
         ids, counts = [self.ids], []
-        for group, e in zip(groups, made[: len(groups)], strict=True):
+        for g, e in zip(groups, made[: len(groups)], strict=True):
             ids.append(np.array(e.ids, self.kind))
-            ends, last = np.cumsum(self.bytes[ids[-1]]), np.cumsum([len(w.encode()) for w in group])
+            chars = np.frombuffer("".join(g).encode("utf-16-le"), np.uint16)
+            done = np.cumsum([len(w) for w in g]) - 1
+            ends, last = np.cumsum(self.bytes[ids[-1]]), np.cumsum(1 + (chars > 0x7F))[done]
             upto = np.searchsorted(ends, last)
             if upto[-1] != len(ends) - 1 or (ends[upto] != last).any():
                 raise ValueError("an id crosses the bounds of pre-tokens")
             counts.append(np.diff(upto, prepend=-1))
         for e in made[len(groups) :]:
             ids.append(np.array(e.ids, self.kind))
-        counts.append(np.array([len(e.ids) for e in made[len(groups) :]], np.int64))
-        counts = np.concatenate(counts)
-        starts = len(self.ids) + np.cumsum(counts) - counts
-        order = np.argsort(~np.array(joins, bool), kind="stable")  # places in `words` of joined, then of single
-        both = np.empty((2, len(words)), np.int64)
-        both[:, order] = starts, counts
-        self.places.new = []
-        self.ids = np.concatenate(ids)
-        self.starts, self.counts = np.concatenate([self.starts, both[0]]), np.concatenate([self.counts, both[1]])
+        counts = np.concatenate([*counts, np.array([len(e.ids) for e in made[len(groups) :]], np.int64)])
+        before = len(self.hashes)
+        self.starts = np.concatenate([self.starts, len(self.ids) + np.cumsum(counts) - counts])
+        self.begins = np.concatenate([self.begins, len(self.chars) + np.cumsum(lengths) - lengths])
+        self.ids, self.counts, self.lengths = np.concatenate(ids), np.concatenate([self.counts, counts]), np.concatenate([self.lengths, lengths])
+        self.chars = np.concatenate([self.chars, np.frombuffer("".join(words).encode("utf-16-le"), np.uint16)])
+        self.hashes, self.uses = np.concatenate([self.hashes, hashes[order]]), np.concatenate([self.uses, np.zeros(len(words), np.int64)])
+        self.enter(np.arange(before, len(self.hashes)))
+
+    def joined(self, texts: list[str]) -> list[np.ndarray | None]:
+        """The ids of PLAIN texts; None for a text with a pre-token whose hash another one has."""
+        if len(self.hashes) > MEMORY:
+            self.trim()
+        text = "".join(texts)
+        chars = np.frombuffer(text.encode("utf-16-le"), np.uint16)
+        firsts = np.cumsum([0, *map(len, texts)])[:-1]
+        at = self.cuts(chars, firsts)
+        lengths, hashes = np.diff(at, append=len(chars)), self.hashed(chars, at)
+        places = self.find(hashes)
+        fresh = np.flatnonzero(places < 0)
+        if len(fresh):
+            found, which = np.unique(hashes[fresh], return_index=True)
+            a = at[fresh[which]]
+            self.learn([text[i:j] for i, j in zip(a.tolist(), (a + lengths[fresh[which]]).tolist(), strict=True)], found)
+            places[fresh] = self.find(hashes[fresh])
+        self.uses += np.bincount(places, minlength=len(self.uses))
+        same = self.lengths[places] == lengths
+        if same.all():
+            met = self.chars[stretches(self.begins[places], lengths)] == chars
+            same = met if met.all() else np.logical_and.reduceat(met, at)
+        per_text = np.diff(np.searchsorted(at, firsts), append=len(at))
+        ends = np.cumsum(np.add.reduceat(self.counts[places], np.cumsum(per_text) - per_text))
+        out = np.split(self.ids[stretches(self.starts[places], self.counts[places])], ends[:-1])
+        if same.all():
+            return out
+        bad = set(np.repeat(np.arange(len(texts)), per_text)[~same].tolist())
+        return [None if i in bad else x for i, x in enumerate(out)]
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
-        out: list[np.ndarray] = []
-        for at in range(0, len(texts), TOGETHER):
-            part = texts[at : at + TOGETHER]
-            if len(self.places) > MEMORY:
-                self.forget()
-            split = [self.SPLIT.findall(t) if self.PLAIN.fullmatch(t) else None for t in part]
-            met = [None if w is None else np.fromiter(map(self.places.__getitem__, w), np.int64, len(w)) for w in split]
-            if self.places.new:
-                self.learn()
-            for text, places in zip(part, met, strict=True):
-                if places is None:
-                    out.append(np.array(self.model.encode(text, add_special_tokens=False).ids, self.kind))
-                    continue
-                n = self.counts[places]
-                total = np.cumsum(n)
-                first = np.repeat(self.starts[places] - total + n, n)
-                out.append(self.ids[first + np.arange(len(first))])
+        out: list[np.ndarray | None] = [None] * len(texts)
+        plain = [i for i, t in enumerate(texts) if self.PLAIN.fullmatch(t)]
+        upto = np.cumsum([len(texts[i]) for i in plain], dtype=np.int64) // TOGETHER
+        for _, part in itertools.groupby(range(len(plain)), upto.__getitem__):
+            part = [plain[k] for k in part]
+            for i, ids in zip(part, self.joined([texts[i] for i in part]), strict=True):
+                out[i] = ids
+        for i, ids in enumerate(out):
+            if ids is None:
+                out[i] = np.array(self.model.encode(texts[i], add_special_tokens=False).ids, self.kind)
         return out
 
 
+def stretches(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """starts[0], starts[0] + 1, ..., counts[0] of them, then those of starts[1], and so on."""
+    total = int(counts.sum())
+    return np.repeat(starts - np.cumsum(counts) + counts, counts) + np.arange(total)
+
+
+@functools.cache
+def encoder_of(path: str) -> Encoder:
+    """One encoder a worker process, so that a task starts with what the tasks before it in the same worker met."""
+    return Encoder(path)
+
+
 def write(docs: DataFrame, tokenizer: str, end_id: int = 2, folder: str | None = None, shard_rows: int = SHARD_ROWS) -> DataFrame:
     """Write the shards of docs (doc_id, text); gives the manifest (shard, path, n_docs, n_ids, first_id), staged."""
     folder = folder or f"{shared_dir(docs.sparkSession)}/tokens-{uuid.uuid4().hex}"
@@ -241,15 +352,14 @@ def write(docs: DataFrame, tokenizer: str, end_id: int = 2, folder: str | None =
     ordered = dealt.sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
 
     def shard(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        encoder = Encoder(tokenizer)
+        encoder = encoder_of(tokenizer)
         kind = np.uint16 if max(encoder.size, end_id + 1) <= 2**16 else np.uint32
         end, keys, lengths, parts = np.array([end_id], kind), [], [], []
         for pdf in batches:
             keys.append(pdf["doc_id"].astype("Int64").fillna(NULL_KEY).to_numpy(np.int64))
-            for at in range(0, len(pdf), TOGETHER):
-                for ids in encoder.encode(pdf["text"].iloc[at : at + TOGETHER].tolist()):
-                    parts += ids, end
-                    lengths.append(len(ids) + 1)
+            for ids in encoder.encode(pdf["text"].tolist()):
+                parts += ids, end
+                lengths.append(len(ids) + 1)
         if not parts:
             return
         offsets = np.concatenate([[0], np.cumsum(lengths)]).astype(np.uint64)

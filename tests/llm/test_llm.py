@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+import random
 import re
 import zlib
 from collections import Counter, defaultdict
@@ -186,6 +187,21 @@ def test_token_store(spark, docs):
     assert token_store.read(token_store.write(docs.limit(0), path)).count() == 0
 
 
+@pytest.mark.parametrize("same_hash", [False, True])
+def test_encoder(monkeypatch, same_hash):
+    monkeypatch.setattr(token_store, "MEMORY", 300)
+    if same_hash:  # two values for all pre-tokens
+        monkeypatch.setattr(token_store.Encoder, "hashed", lambda self, chars, at: (at % 2 + 1).astype(np.uint64))
+    encoder, draw = token_store.Encoder(queries.tokenizer_path("byte_bpe_50k.json")), random.Random(3)
+    letters = "ab  \'\'stremvld\u00e9\n\t\r 12_-!.\u00a0\u0141\u00b2\u3042"
+    texts = ["".join(draw.choices(letters, k=draw.randint(0, 14))) for _ in range(3000)] + ["", "'s", "'ll", "x'res", "a 's", "don't we'll  ", " " * 5000, "word " * 100_000]
+    wanted = encoder.model.encode_batch_fast(texts, add_special_tokens=False)
+    for at in range(0, len(texts), 200):
+        got = encoder.encode(texts[at : at + 200])
+        assert [x.tolist() for x in got] == [x.ids for x in wanted[at : at + 200]]
+    assert same_hash or len(encoder.hashes) < 1500
+
+
 def test_sentencepiece(spark, docs):
     path = queries.tokenizer_path("piece_bpe_32k.model")
     codec = sp_codec.Codec(path)

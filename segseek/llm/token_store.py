@@ -309,6 +309,9 @@ class Encoder:
         if same.all():
             met = self.chars[stretches(self.begins[places], lengths)] == chars
             same = met if met.all() else np.logical_and.reduceat(met, at)
+        elif same.any():
+            a, n = self.begins[places[same]], lengths[same]
+            same[same] = np.logical_and.reduceat(self.chars[stretches(a, n)] == chars[stretches(at[same], n)], np.cumsum(n) - n)
         per_text = np.diff(np.searchsorted(at, firsts), append=len(at))
         ends = np.cumsum(np.add.reduceat(self.counts[places], np.cumsum(per_text) - per_text))
         out = np.split(self.ids[stretches(self.starts[places], self.counts[places])], ends[:-1])

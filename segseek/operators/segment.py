@@ -24,7 +24,7 @@ class TreeParser(HTMLParser):
     def __init__(self, anchor_in_parent: str = "if_other_text", words: int = 12) -> None:
         super().__init__(convert_charrefs=True)
         self.rule, self.words = anchor_in_parent, words
-        self.nodes = [{"parent": None, "type": "page", "tag": "", "lft": 0, "rgt": None, "own": [], "href": None, "alt": "", "path": []}]
+        self.nodes = [{"parent": None, "type": "page", "tag": "", "lft": 0, "rgt": None, "own": [], "href": None, "alt": "", "path": [], "below": []}]
         self.open, self.clock, self.skip, self.title, self.in_title = [0], 0, 0, [], False
         self.caption: list[str] | None = None
 
@@ -34,8 +34,10 @@ class TreeParser(HTMLParser):
 
     def push(self, kind: str, tag: str, href: str | None = None) -> None:
         parent = self.open[-1]
-        place = sum(n["parent"] == parent for n in self.nodes) + 1
-        self.nodes.append({"parent": parent, "type": kind, "tag": tag, "lft": self.tick(), "rgt": None, "own": [], "href": href, "alt": "", "path": [*self.nodes[parent]["path"], place]})
+        siblings = self.nodes[parent]["below"]
+        siblings.append(len(self.nodes))
+        path = [*self.nodes[parent]["path"], len(siblings)]
+        self.nodes.append({"parent": parent, "type": kind, "tag": tag, "lft": self.tick(), "rgt": None, "own": [], "href": href, "alt": "", "path": path, "below": []})
         self.open.append(len(self.nodes) - 1)
 
     def pop(self, tag: str, within: tuple[str, ...] = ()) -> None:
@@ -89,9 +91,8 @@ class TreeParser(HTMLParser):
         for k in range(len(self.nodes) - 1, -1, -1):
             n = self.nodes[k]
             own = squeeze(t for _, t in n["own"])
-            below = [c for c in range(k + 1, len(self.nodes)) if self.nodes[c]["parent"] == k]
-            segments = [texts[c] for c in below if self.nodes[c]["type"] != "link"]
-            anchors = [texts[c] for c in below if self.nodes[c]["type"] == "link"]
+            segments = [texts[c] for c in n["below"] if self.nodes[c]["type"] != "link"]
+            anchors = [texts[c] for c in n["below"] if self.nodes[c]["type"] == "link"]
             take = anchors if self.rule == "always" or (self.rule == "if_other_text" and (own or any(segments))) else []
             texts[k] = squeeze([own, *take, *segments])
         for k, n in enumerate(self.nodes):
@@ -143,6 +144,18 @@ SELECT page_id, CAST(pos - 1 AS INTEGER) AS pos, CASE WHEN starts_with(b, '<h1>'
         '(?s)<(?:h1|p)>[^<]*(?:<(?:b|br|/b)>[^<]*)*') AS bs FROM pages WHERE html IS NOT NULL))) WHERE content <> ''"""
 
 
+def parse_xml(records: DataFrame, names: list[str]) -> DataFrame:
+    """(page_id, element_id, description, content): elements of self-describing markup, each described by its own name.
+
+    records: (page_id, xml), one record each; names are the elements wanted, children of the record's root, numbered from
+    1 in this order. An element that a record lacks makes no row; neither does a null or malformed record.
+    """
+    parsed = records.select("page_id", F.from_xml("xml", ", ".join(f"`{n}` STRING" for n in names)).alias("r"))
+    elements = F.array(*(F.struct(F.lit(n).alias("description"), F.col(f"r.`{n}`").alias("content")) for n in names))
+    rows = parsed.select("page_id", F.posexplode(elements).alias("pos", "e")).filter("e.content is not null")
+    return rows.select("page_id", (F.col("pos") + 1).alias("element_id"), "e.description", "e.content")
+
+
 def lines(documents: DataFrame) -> DataFrame:
     """(doc_id, line, content): the lines of documents as paragraphs, without empty ones."""
     rows = documents.filter("text is not null").select("doc_id", F.posexplode(F.split("text", "\n")).alias("line", "content"))

@@ -434,6 +434,19 @@ def q_segments_html(spark: SparkSession, sf_dir: str) -> DataFrame:
     return segment.parse_pages(readers.host_pages(spark, sf_dir))
 
 
+_XML_FIELDS = {"name": "c_name", "nation": "c_nationkey", "segment": "c_mktsegment"}
+
+
+@query(" UNION ALL ".join(f"SELECT c_custkey AS page_id, CAST({k} AS INTEGER) AS element_id, '{n}' AS description, CAST({c} AS VARCHAR) AS content FROM customer WHERE {c} IS NOT NULL" for k, (n, c) in enumerate(_XML_FIELDS.items(), 1)))
+def q_xml_elements(spark: SparkSession, sf_dir: str) -> DataFrame:
+    def element(name: str, column: str):
+        value = F.replace(F.replace(F.col(column).cast("string"), F.lit("&"), F.lit("&amp;")), F.lit("<"), F.lit("&lt;"))
+        return F.coalesce(F.concat(F.lit(f"<{name}>"), value, F.lit(f"</{name}>")), F.lit(""))
+
+    xml = F.concat(F.lit("<customer>"), *(element(*x) for x in _XML_FIELDS.items()), F.lit("</customer>"))
+    return segment.parse_xml(readers.table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("page_id"), xml.alias("xml")), list(_XML_FIELDS))
+
+
 _OWN = f"WITH {star.duck()}, h AS (SELECT site FROM (SELECT site, row_number() OVER (ORDER BY site) AS r FROM sites) WHERE r <= 100), e AS MATERIALIZED (SELECT s.*, CASE WHEN element_id = 0 THEN '' ELSE description END AS own FROM star_elements s JOIN h ON h.site = s.site)"
 
 

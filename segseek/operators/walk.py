@@ -7,6 +7,7 @@ entry is a TEST whose page has an answer (stop) or a LINK to a page that was not
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 import pandas as pd
@@ -66,8 +67,12 @@ def decisive(x: Column, visited: Column, cap: int | None) -> Column:
     return ((x.t == TEST) & x.el.isNotNull()) | ((x.t == LINK) & ~F.array_contains(visited, x.dst) & room)
 
 
-def locate(roots: DataFrame, facts: DataFrame, cfg: WalkConfig = WalkConfig()) -> DataFrame:
-    """(site, outcome, page_id, element_id, confidence, visited, trail). roots: (site, page_id); facts: page_facts()."""
+def locate(roots: DataFrame, facts: DataFrame | Callable[[DataFrame], DataFrame], cfg: WalkConfig = WalkConfig()) -> DataFrame:
+    """(site, outcome, page_id, element_id, confidence, visited, trail). roots: (site, page_id); facts: page_facts(), or for
+    the lazy way a function from pages (site, page_id) to their page_facts(), which each round calls with the pages that it
+    visits; only the superstep engine takes one."""
+    if callable(facts) and cfg.engine != "superstep":
+        raise ValueError("pages are read lazily by the superstep engine only")
     if cfg.engine == "grouped":
         return grouped(roots, facts, cfg)
     if cfg.engine == "recursive":
@@ -80,7 +85,7 @@ def locate(roots: DataFrame, facts: DataFrame, cfg: WalkConfig = WalkConfig()) -
     while True:
         state = advanced(state, cfg.page_cap)
         rounds += 1
-        if rounds % cfg.checkpoint_rounds == 0:
+        if callable(facts) or rounds % cfg.checkpoint_rounds == 0:
             state = state.checkpoint()
         else:
             state = state.persist()
@@ -88,7 +93,8 @@ def locate(roots: DataFrame, facts: DataFrame, cfg: WalkConfig = WalkConfig()) -
         going = state.filter("op.t = 1")
         if going.isEmpty():
             break
-        state = visited_next(going, facts, cfg)
+        here = facts(going.select("site", F.col("op.dst").alias("page_id"))) if callable(facts) else facts
+        state = visited_next(going, here, cfg)
     out = done[0]
     for d in done[1:]:
         out = out.unionByName(d)

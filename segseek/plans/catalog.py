@@ -264,6 +264,16 @@ for _cap in (1, 3):
     register(f"q_locate_cap{_cap}", located(SessionConfig(page_cap=_cap)), oracle.session(_FOUND, cap=_cap))
 for _engine in ("recursive", "grouped"):
     register(f"q_locate_{_engine}", located(SessionConfig(engine=_engine)), oracle.session(_FOUND))
+
+
+def q_locate_lazy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    cfg = SessionConfig()
+    world, chosen = star_parts(spark, sf_dir, cfg, "sequential", TRAINING)
+    rest = world.of(world.hits.join(chosen, "site", "left_anti"))
+    return session.locate_lazily(rest, session.learn(world, chosen, cfg), cfg).select(*RESULT)
+
+
+register("q_locate_lazy", q_locate_lazy, oracle.session(_FOUND))
 register("q_train_random", located(SessionConfig(), "random"), oracle.session(_FOUND, strategy="random"))
 for _n in (3, 6, 10):
     register(f"q_train_sequential_{_n}", located(SessionConfig(), n=_n), oracle.session(_FOUND, n=_n))

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -113,6 +114,18 @@ def locate(world: World, known: Knowledge, cfg: SessionConfig) -> DataFrame:
     return walk.locate(world.roots, made.checkpoint(), walk.WalkConfig(cfg.mode, cfg.page_cap, engine=cfg.engine))
 
 
+def locate_lazily(world: World, known: Knowledge, cfg: SessionConfig, elements_of: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
+    """locate(), but elements are made and scored only for the pages that a round of the walk visits.
+
+    elements_of: from pages (site, page_id) to their elements, such as a parse of the raw pages that join them; the world's
+    own elements if none is given.
+    """
+    if cfg.mode == "exhaustive":
+        raise ValueError("the exhaustive mode reads every page")
+    read = elements_of or (lambda pages: world.elements.join(pages, ["site", "page_id"], "left_semi"))
+    return walk.locate(world.roots, lambda pages: facts(replace(world, elements=read(pages)), known, cfg)[0], walk.WalkConfig(cfg.mode, cfg.page_cap, engine=cfg.engine))
+
+
 def sequential(hits: DataFrame, n: int) -> DataFrame:
     return hits.filter(F.col("rank") <= n).select("site")
 

@@ -273,6 +273,8 @@ def q_locate_lazy(spark: SparkSession, sf_dir: str) -> DataFrame:
     return session.locate_lazily(rest, session.learn(world, chosen, cfg), cfg).select(*RESULT)
 
 
+for _mode in ("both", "bayes_only"):
+    register(f"q_locate_{_mode}_drop", located(SessionConfig(mode=_mode, oov="drop")), oracle.session(_FOUND, _mode, oov="drop"))
 register("q_locate_lazy", q_locate_lazy, oracle.session(_FOUND))
 register("q_train_random", located(SessionConfig(), "random"), oracle.session(_FOUND, strategy="random"))
 for _n in (3, 6, 10):
@@ -327,7 +329,13 @@ def q_url_usage(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.url_usage(world.hits.withColumn("query_id", F.lit(1)), world.hits, chosen, world.truth)
 
 
-@query()
+@query(oracle.session("""SELECT verdict, reason, count(*) AS n FROM (
+  SELECT j.verdict, CASE WHEN verdict = 'WF' THEN 'look-alike' WHEN visited >= 10 THEN 'page cap' WHEN led = 0 THEN 'no described link' WHEN coalesce(best <= 0, true) THEN 'low confidence' ELSE 'other' END AS reason
+  FROM judged j LEFT JOIN (
+    SELECT t.site, max(o.odds) AS best, max(CASE WHEN l.page_id IS NOT NULL OR t.level = 1 THEN 1 ELSE 0 END) AS led FROM tr t
+    LEFT JOIN (SELECT DISTINCT site, dst_page AS page_id FROM ew WHERE kind = 'link' AND w > 0) l ON l.site = t.site AND l.page_id = t.page_id
+    LEFT JOIN odds o ON o.site = t.site AND o.page_id = t.page_id AND o.element_id = t.element_id GROUP BY t.site) b ON b.site = j.site
+  WHERE verdict IN ('WF', 'WN')) GROUP BY ALL"""))
 def q_failure_reasons(spark: SparkSession, sf_dir: str) -> DataFrame:
     world, chosen = star_parts(spark, sf_dir)
     cfg = SessionConfig()
@@ -336,7 +344,10 @@ def q_failure_reasons(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.failure_reasons(session.run_split(world, chosen, cfg), world.truth, weights, session.scored(world.elements, known, cfg), cfg.page_cap)
 
 
-@query()
+_RATES = _EFFECT.removeprefix("SELECT 'both' AS mode, ")
+
+
+@query(" UNION ALL ".join(f"SELECT '{oov}' AS oov, '{mode}' AS mode, * FROM ({oracle.session('SELECT ' + _RATES, mode, oov=oov)})" for oov in ("smooth", "drop") for mode in ("both", "bayes_only", "nav_only")))
 def q_modes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Both kinds of knowledge against either alone, with unseen features smoothed (as published) and dropped."""
     world, chosen = star_parts(spark, sf_dir)
@@ -365,7 +376,13 @@ def strategy_sweep(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...], cfg
     return metrics.effectiveness(out, *by).join(metrics.efficiency(out, *by), by)
 
 
-@query()
+_PATHS = "round(avg(visited / level) FILTER (verdict = 'RF'), 6) AS rel_path_found, round(avg(visited) FILTER (verdict = 'RN'), 6) AS abs_path_not_found, CAST(sum(visited) AS BIGINT) AS pages FROM judged"
+
+
+@query(" UNION ALL ".join(
+    f"SELECT '{how}' AS strategy, CAST({n} AS INT) AS size, * FROM ({oracle.session(f'SELECT * FROM (SELECT {_RATES}) CROSS JOIN (SELECT {_PATHS})', n=n, strategy=how, oov='drop')})"
+    for n in (3, 6, 10) for how in ("sequential", "random")
+))
 def q_strategies(spark: SparkSession, sf_dir: str) -> DataFrame:
     return strategy_sweep(spark, sf_dir, (3, 6, 10))
 
@@ -381,7 +398,8 @@ def q_range_of_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.effectiveness(out, "target").join(metrics.efficiency(out, "target"), "target")
 
 
-@query()
+@query(oracle.session("""SELECT r.site, t.description AS title, r.page_id, e.content AS segment FROM results r
+JOIN el e ON e.site = r.site AND e.page_id = r.page_id AND e.element_id = r.element_id JOIN el t ON t.site = r.site AND t.page_id = r.page_id AND t.element_id = 0 WHERE outcome = 'Found'"""))
 def q_present(spark: SparkSession, sf_dir: str) -> DataFrame:
     world, chosen = star_parts(spark, sf_dir)
     cfg = SessionConfig()

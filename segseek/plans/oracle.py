@@ -10,7 +10,7 @@ def random_rank(seed: int = 7) -> str:
     return f"row_number() OVER (ORDER BY md5('{seed}:' || CAST(site AS VARCHAR)), site)"
 
 
-def session(select: str, mode: str = "both", agg: str = "max", cap: int | None = 10, n: int = 9, strategy: str = "sequential", top: float = 0.5, scope: str = "all_other") -> str:
+def session(select: str, mode: str = "both", agg: str = "max", cap: int | None = 10, n: int = 9, strategy: str = "sequential", top: float = 0.5, scope: str = "all_other", oov: str = "smooth") -> str:
     keys = "site, page_id, element_id"
     chosen = "rank" if strategy == "sequential" else random_rank()
     same = "e.site = {0}.site AND e.page_id = {0}.page_id"
@@ -28,12 +28,14 @@ def session(select: str, mode: str = "both", agg: str = "max", cap: int | None =
     room = "true" if cap is None else f"len(visited) < {cap}"
     disjoint = "AND (m.element_id = e.element_id OR NOT ((e.lft < o.lft AND e.rgt > o.rgt) OR (e.lft > o.lft AND e.rgt < o.rgt)))" if scope == "disjoint" else ""
 
+    known = "WHERE p.feature IS NOT NULL OR q.feature IS NOT NULL" if oov == "drop" else ""
+
     def odds(name: str, kind: str, text: str) -> str:
         return f"""
 {name}_bag AS MATERIALIZED (SELECT {keys}, f.feature AS feature, count(*) AS times FROM (SELECT {keys}, unnest({lexer.features_sql(text)}) AS f FROM el WHERE kind = '{kind}') GROUP BY ALL),
 {name}_sum AS MATERIALIZED (
   SELECT b.site, b.page_id, b.element_id, sum(times * (ln((1 + coalesce(p.n, 0)) / (v + m1)) - ln((1 + coalesce(q.n, 0)) / (v + m0)))) AS s
-  FROM {name}_bag b CROSS JOIN mass LEFT JOIN cls p ON p.feature = b.feature AND p.class = 1 LEFT JOIN cls q ON q.feature = b.feature AND q.class = 0 GROUP BY ALL),
+  FROM {name}_bag b CROSS JOIN mass LEFT JOIN cls p ON p.feature = b.feature AND p.class = 1 LEFT JOIN cls q ON q.feature = b.feature AND q.class = 0 {known} GROUP BY ALL),
 {name} AS MATERIALIZED (SELECT e.site, e.page_id, e.element_id, e.lft, e.rgt, ln(m1) - ln(m0) + coalesce(s, 0) AS odds FROM el e CROSS JOIN mass
   LEFT JOIN {name}_sum b ON {same.format('b')} AND e.element_id = b.element_id WHERE e.kind = '{kind}')"""
 

@@ -15,7 +15,10 @@ TABLES = ("customer", "orders", "lineitem", "part")
 
 def ctes(clean: bool = False, spark: bool = True) -> str:
     """Common table expressions: star_elements, star_links, star_truth."""
-    cat = (lambda x: f"array_join(collect_list({x}), ' ')") if spark else (lambda x: f"string_agg({x}, ' ')")
+    if spark:
+        cat = lambda x, key="0": f"array_join(transform(array_sort(collect_list(struct({key} AS k, {x} AS v))), e -> e.v), ' ')"
+    else:
+        cat = lambda x, key="0": f"string_agg({x}, ' ' ORDER BY {key}, {x})"
     c = (lambda perturbed, plain: plain if clean else perturbed)
     half = "CAST(floor(site / 2) AS BIGINT)"
     return f"""
@@ -59,7 +62,7 @@ star_links AS (
   FROM line l JOIN {{part}} ON l_partkey = p_partkey),
 star_elements AS (
   SELECT site, page_id, element_id, 'segment' AS kind, seg_type, lft, rgt, description, content, CAST(NULL AS BIGINT) AS dst_page FROM small_segments
-  UNION ALL SELECT t.site, t.page_id, 0, 'segment', 'page', 0, 1000000000, title, coalesce({cat('content')}, ''), CAST(NULL AS BIGINT)
+  UNION ALL SELECT t.site, t.page_id, 0, 'segment', 'page', 0, 1000000000, title, coalesce({cat('content', 'lft')}, ''), CAST(NULL AS BIGINT)
     FROM titles t LEFT JOIN small_segments s ON s.site = t.site AND s.page_id = t.page_id GROUP BY t.site, t.page_id, title
   UNION ALL SELECT site, page_id, element_id, 'link', 'link', lft, rgt, description, '', dst_page FROM star_links),
 star_truth AS (

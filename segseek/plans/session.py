@@ -15,7 +15,8 @@ from segseek.sources import star
 
 @dataclass(frozen=True)
 class SessionConfig:
-    """top_share is J, min_confidence the threshold; neither has a published value, nor has the page cap."""
+    """top_share is J, min_confidence the threshold; neither has a published value, nor has the page cap. max_sites: the
+    sites of the least ids that are searched, or None for all."""
 
     top_share: float = 0.5
     min_confidence: float = 0.5
@@ -29,7 +30,7 @@ class SessionConfig:
     candidate_scope: str = "page"
     mode: str = "both"
     engine: str = "superstep"
-    max_sites: int = 100
+    max_sites: int | None = None
 
 
 @dataclass
@@ -46,8 +47,17 @@ class World:
         return World(only(self.hits), only(self.elements), only(self.truth), only(self.roots))
 
 
+def ranked(sites: DataFrame) -> DataFrame:
+    """(site, rank): places in the order of ids, counted within ranges of ids, so no task reads them all."""
+    parts = sites.repartitionByRange("site").select("site", F.spark_partition_id().alias("_p")).checkpoint()
+    before = F.coalesce(F.sum("n").over(Window.orderBy("_p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))  # a row for each range
+    starts = parts.groupBy("_p").agg(F.count(F.lit(1)).alias("n")).select("_p", before.alias("_before"))
+    within = F.row_number().over(Window.partitionBy("_p").orderBy("site"))
+    return parts.withColumn("_r", within).join(F.broadcast(starts), "_p").select("site", (F.col("_before") + F.col("_r")).alias("rank"))
+
+
 def star_world(spark: SparkSession, sf_dir: str, cfg: SessionConfig = SessionConfig(), clean: bool = False, target: str = "qr1") -> World:
-    """F-star with the first max_sites customers as hits. target: qr1 (price tables) or qr2 (shipping lists of returned lines)."""
+    """F-star with all customers as hits, or the first max_sites. target: qr1 (price tables) or qr2 (shipping lists of returned lines)."""
     elements = star.frame(spark, sf_dir, "star_elements", clean)
     if target == "qr2":
         truth = star.frame(spark, sf_dir, "goal", clean).filter("returned = 1").select(
@@ -56,7 +66,9 @@ def star_world(spark: SparkSession, sf_dir: str, cfg: SessionConfig = SessionCon
     else:
         truth = star.frame(spark, sf_dir, "star_truth", clean)
     sites = star.frame(spark, sf_dir, "sites", clean).select("site")
-    hits = sites.withColumn("rank", F.row_number().over(Window.orderBy("site"))).filter(F.col("rank") <= cfg.max_sites)  # ids only
+    hits = ranked(sites)
+    if cfg.max_sites is not None:
+        hits = hits.filter(F.col("rank") <= cfg.max_sites)
     world = World(hits, elements, truth, hits.select("site", (F.col("site") * 4).alias("page_id"))).of(hits)
     return World(*[df.checkpoint() for df in (world.hits, world.elements, world.truth, world.roots)])
 

@@ -101,9 +101,14 @@ def labelled(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def doc_model(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
-    rows = labelled(spark, sf_dir)
-    train, test = rows.filter("doc_id % 2 = 0"), rows.filter("doc_id % 2 = 1")
-    return train, test, clskb.counts(train, "text")
+    """Every labelled row, every document with held_out (it has no label, so the base does not know it), and the base."""
+    train = labelled(spark, sf_dir)
+    known = train.select("doc_id").distinct().withColumn("held_out", F.lit(False))
+    docs = readers.table(spark, sf_dir, "documents").select("doc_id", "text", "lang").join(known, "doc_id", "left")
+    return train, docs.withColumn("held_out", F.coalesce("held_out", F.lit(True))), clskb.counts(train, "text")
+
+
+DOC = ["doc_id", "held_out"]
 
 
 @query(f"SELECT f.ftype AS ftype, count(*) AS n FROM (SELECT unnest({FEATS}) AS f FROM documents) GROUP BY ALL")
@@ -140,14 +145,14 @@ for _kind, _sql in PRIORS.items():
 @query(f"WITH {DOCS} SELECT doc_id, class FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY round(score, 9) DESC, class) AS r FROM sc) WHERE r = 1")
 def q_label_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     _, test, kb = doc_model(spark, sf_dir)
-    return clskb.labels(clskb.scores(test, kb, ["doc_id"], text="text"), ["doc_id"])
+    return clskb.labels(clskb.scores(test, kb, DOC, text="text"), DOC)
 
 
 @query(f"WITH {DOCS} SELECT doc_id, class, round(exp(score - t) / sum(exp(score - t)) OVER (PARTITION BY doc_id), 6) AS confidence FROM (SELECT *, max(score) OVER (PARTITION BY doc_id) AS t FROM sc)")
 def q_confidence_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     _, test, kb = doc_model(spark, sf_dir)
-    made = clskb.confidences(clskb.scores(test, kb, ["doc_id"], text="text"), ["doc_id"])
-    return made.select("doc_id", "class", F.round("confidence", 6).alias("confidence"))
+    made = clskb.confidences(clskb.scores(test, kb, DOC, text="text"), DOC)
+    return made.select(*DOC, "class", F.round("confidence", 6).alias("confidence"))
 
 
 LANG = DOCS.replace("quality AS class", "lang AS class").replace("SELECT quality, unnest", "SELECT lang, unnest")
@@ -155,9 +160,9 @@ LANG = DOCS.replace("quality AS class", "lang AS class").replace("SELECT quality
 
 @query(f"WITH {LANG} SELECT doc_id, class FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY round(score, 9) DESC, class) AS r FROM sc) WHERE r = 1")
 def q_label_lang_k4(spark: SparkSession, sf_dir: str) -> DataFrame:
-    train, test, _ = doc_model(spark, sf_dir)
-    kb = clskb.counts(train, "text", "lang")
-    return clskb.labels(clskb.scores(test, kb, ["doc_id"], text="text"), ["doc_id"])
+    docs = readers.table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
+    kb = clskb.counts(docs, "text", "lang")
+    return clskb.labels(clskb.scores(docs, kb, ["doc_id"], text="text"), ["doc_id"])
 
 
 WORDS_SQL = "list_transform(regexp_extract_all(coalesce(text, ''), '[A-Za-z]+'), lambda x: {'feature': lower(x)})"
@@ -167,7 +172,7 @@ WORDS_SQL = "list_transform(regexp_extract_all(coalesce(text, ''), '[A-Za-z]+'),
 def q_words_only(spark: SparkSession, sf_dir: str) -> DataFrame:
     train, test, _ = doc_model(spark, sf_dir)
     kb = clskb.counts(train, "text", types=("word",))
-    return clskb.labels(clskb.scores(test, kb, ["doc_id"], text="text", types=("word",)), ["doc_id"])
+    return clskb.labels(clskb.scores(test, kb, DOC, text="text", types=("word",)), DOC)
 
 
 @query(f"""WITH {DOCS}, pres AS MATERIALIZED (SELECT DISTINCT doc_id, quality, unnest(list_transform({FEATS}, lambda x: x.feature)) AS feature FROM lab),
@@ -179,7 +184,7 @@ bs AS (SELECT doc_id, pr.class, sum(ln(q / (1 - q))) AS s FROM pres JOIN pr ON p
 SELECT doc_id, class, round(start + coalesce(s, 0), 4) AS score FROM (SELECT DISTINCT doc_id FROM lab WHERE doc_id % 2 = 1) CROSS JOIN st LEFT JOIN bs USING (doc_id, class)""")
 def q_bernoulli_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     train, test, _ = doc_model(spark, sf_dir)
-    return clskb.bernoulli(test, train, ["doc_id"], "text").withColumn("score", F.round("score", 4))
+    return clskb.bernoulli(test, train, DOC, "text").withColumn("score", F.round("score", 4))
 
 
 # --- sessions on the relational site family --------------------------------------------------------------------------------

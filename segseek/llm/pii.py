@@ -37,7 +37,7 @@ DOMAIN = re.compile(r"@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 IP = re.compile(r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++")
 CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])++")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
-ANY = re.compile(r"[0-9@]|[(\[{] ?at ?[)\]}]|[0-9a-f]::?[0-9a-f]", re.I)
+ANY = re.compile(r"[0-9@]|[(\[{] ?at ?[)\]}]|[0-9a-f]::?[0-9a-f]|[0-9a-f]::|::[0-9a-f]", re.I)
 
 LOCALS = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 
@@ -91,8 +91,10 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
 GENERATORS = [
     ("email", re.compile(r"(?<![\w.+-])[\w.+-]{1,64}+ ?(?:\(at\)|\[at\]|\{at\}|\( at \)|\[ at \]|@) ?[\w-]{1,63}(?: ?(?:\(dot\)|\[dot\]|\{dot\}|\.) ?[\w-]{2,63}){1,4}", re.I)),
     ("ip", re.compile(r"(?<![\w:])(?:[0-9a-f]{1,4}:){2,7}(?::?[0-9a-f]{1,4}){1,7}(?![\w:])", re.I)),
+    ("ip", re.compile(r"(?<![\w:])(?=:{0,2}[0-9a-f])(?:[0-9a-f]{1,4}(?::[0-9a-f]{1,4}){0,6})?::(?:[0-9a-f]{1,4}(?::[0-9a-f]{1,4}){0,6})?(?![\w:])", re.I)),
     ("ip", re.compile(r"(?<![\w.])[0-9]{1,3}(?: ?\. ?[0-9]{1,3}){3}(?![\w.])")),
-    ("phone", re.compile(r"(?<![\w+])\(?[0-9]{2,5}\)?(?:[ ./-]{1,2}\(?[0-9]{2,5}\)?){1,5}(?![\w])")),
+    ("phone", re.compile(r"(?<![\w+])\(?[0-9]{2,11}\)?(?:[ ./-]{1,2}\(?[0-9]{2,11}\)?){1,5}(?![\w])")),
+    ("phone", re.compile(r"(?<![\w.+])[0-9]{9,15}(?!\w)")),
     ("phone", re.compile(r"(?<![\w+])00[1-9][0-9 ./-]{7,18}[0-9](?!\w)")),
     ("card", re.compile(r"(?<![\w.])[0-9]{4}(?:[ .-]{1,2}[0-9]{4}){2}[ .-]{1,2}[0-9]{1,7}(?!\w)")),
     ("card", re.compile(r"(?<![\w.])[0-9]{13,19}(?!\w)")),
@@ -128,9 +130,8 @@ def candidates(text: str) -> list[tuple[str, int, int]]:
     return sorted({(kind, m.start(), m.end()) for kind, g in GENERATORS for m in g.finditer(text)}, key=lambda s: (s[1], -s[2], s[0]))
 
 
-def examples(n: int = 5000, seed: int = 3) -> tuple[np.ndarray, np.ndarray, list[str]]:
-    """Features, labels and kinds of candidates in made-up sentences; a candidate that covers the true span is 1."""
-    rng = np.random.default_rng(seed)
+def forms(rng: np.random.Generator) -> tuple[dict[str, list], list]:
+    """Makers of true spans by kind, and of look-alikes."""
     pick = lambda xs: xs[int(rng.integers(len(xs)))]
     num = lambda k: "".join(map(str, rng.integers(0, 10, k)))
     name = lambda: "".join(pick("abcdefghilmnoprstuv") for _ in range(int(rng.integers(3, 9))))
@@ -144,11 +145,20 @@ def examples(n: int = 5000, seed: int = 3) -> tuple[np.ndarray, np.ndarray, list
 
     true = {
         "email": [lambda: f"{name()}{pick(['(at)', ' (at) ', '[at]', ' [at] ', '{at}'])}{name()}{pick(['.', ' [dot] ', '(dot)', ' (dot) '])}{pick(['com', 'org', 'net', 'de', 'fr', 'es'])}", lambda: f"{name()} @ {name()}.com"],
-        "ip": [lambda: ":".join(f"{int(v):x}" for v in rng.integers(1, 65536, 8)), lambda: f"fe80::{int(rng.integers(1, 65536)):x}:{int(rng.integers(1, 65536)):x}", lambda: f"2001:db8::{int(rng.integers(1, 65536)):x}:{int(rng.integers(1, 65536)):x}", lambda: " . ".join(str(v) for v in rng.integers(1, 256, 4))],
+        "ip": [lambda: ":".join(f"{int(v):x}" for v in rng.integers(1, 65536, 8)), lambda: f"fe80::{int(rng.integers(1, 65536)):x}:{int(rng.integers(1, 65536)):x}", lambda: f"2001:db8::{int(rng.integers(1, 65536)):x}:{int(rng.integers(1, 65536)):x}", lambda: f"fe80::{int(rng.integers(1, 65536)):x}", lambda: f"::{int(rng.integers(1, 65536)):x}", lambda: " . ".join(str(v) for v in rng.integers(1, 256, 4))],
         "card": [lambda: grouped(paid(), 4, pick([".", "--", " - "[1:], "  "])), lambda: grouped(paid(), 4, ".")],
-        "phone": [lambda: f"({num(3)}) {num(3)}-{num(4)}", lambda: f"{num(3)}-{num(3)}-{num(4)}", lambda: f"0{num(3)} {num(7)}"[:13], lambda: f"00{pick('1234')}{num(1)} {num(3)} {num(3)} {num(3)}", lambda: f"0{num(1)} {num(2)} {num(2)} {num(2)} {num(2)}", lambda: f"{num(3)}.{num(3)}.{num(4)}"],
+        "phone": [lambda: f"({num(3)}) {num(3)}-{num(4)}", lambda: f"{num(3)}-{num(3)}-{num(4)}", lambda: f"0{num(3)} {num(7)}"[:13], lambda: f"00{pick('1234')}{num(1)} {num(3)} {num(3)} {num(3)}", lambda: f"0{num(1)} {num(2)} {num(2)} {num(2)} {num(2)}", lambda: f"{num(3)}.{num(3)}.{num(4)}", lambda: f"(0{num(3)}) {num(7)}", lambda: f"0{num(int(rng.integers(1, 4)))}{pick('-/ ')}{num(int(rng.integers(6, 9)))}", lambda: pick(["0", ""]) + num(int(rng.integers(9, 12)))],
     }
-    false = [lambda: num(int(rng.integers(13, 20))), lambda: f"20{num(2)}-0{pick('123456789')}-1{pick('0123456789')}", lambda: f"{pick('12')}{num(1)}.0{pick('123456789')}.19{num(2)}", lambda: f"{num(3)}-{num(5)}", lambda: f"978-{num(1)}-{num(4)}-{num(4)}-{num(1)}", lambda: f"{num(2)}.{num(3)}.{num(3)}", lambda: f"{num(4)} {num(4)}", lambda: f"{num(2)}:{num(2)}:{num(2)}", lambda: grouped(num(16), 4, "-"), lambda: f"{num(3)} {num(4)} {num(5)}", lambda: f"{num(1)}.{num(1)}.{num(2)}.{num(1)}", lambda: ":".join(f"{int(v):02x}" for v in rng.integers(0, 256, 6)), lambda: f"{name()} at {name()}.", lambda: f"{num(2)}-{num(2)}-{num(2)}", lambda: f"{num(4)}/{num(2)}", lambda: f"{num(3)} - {num(3)}"]
+    false = [lambda: num(int(rng.integers(13, 20))), lambda: f"20{num(2)}-0{pick('123456789')}-1{pick('0123456789')}", lambda: f"{pick('12')}{num(1)}.0{pick('123456789')}.19{num(2)}", lambda: f"{num(3)}-{num(5)}", lambda: f"978-{num(1)}-{num(4)}-{num(4)}-{num(1)}", lambda: f"{num(2)}.{num(3)}.{num(3)}", lambda: f"{num(4)} {num(4)}", lambda: f"{num(2)}:{num(2)}:{num(2)}", lambda: grouped(num(16), 4, "-"), lambda: f"{num(3)} {num(4)} {num(5)}", lambda: f"{num(1)}.{num(1)}.{num(2)}.{num(1)}", lambda: ":".join(f"{int(v):02x}" for v in rng.integers(0, 256, 6)), lambda: f"{name()} at {name()}.", lambda: f"{num(2)}-{num(2)}-{num(2)}", lambda: f"{num(4)}/{num(2)}", lambda: f"{num(3)} - {num(3)}", lambda: num(int(rng.integers(9, 13))), lambda: f"{num(4)}-{num(6)}", lambda: f"{pick('abcdef')}::{name()}"]
+    return true, false
+
+
+def examples(n: int = 5000, seed: int = 3) -> tuple[np.ndarray, np.ndarray, list[str]]:
+    """Features, labels and kinds of candidates in made-up sentences; a candidate that covers the true span is 1."""
+    rng = np.random.default_rng(seed)
+    pick = lambda xs: xs[int(rng.integers(len(xs)))]
+    name = lambda: "".join(pick("abcdefghilmnoprstuv") for _ in range(int(rng.integers(3, 9))))
+    true, false = forms(rng)
     x, y, kinds = [], [], []
     for _ in range(n):
         kind = pick([*KINDS, "other", "other", "other"])

@@ -271,6 +271,22 @@ def test_pii(spark, docs):
     assert [c[0] for c in chosen] == ["phone"]
 
 
+def test_phones_and_addresses_of_every_form():
+    covers = lambda t, a, b, kind: any(k == kind and x <= a and y >= b for k, x, y in pii.candidates(t))
+    for kind, t in [("phone", x) for x in ("0171 2345678", "(0171) 2345678", "030-1234567", "5551234567", "0301234567")] + [("ip", x) for x in ("fe80::1", "::1", "2001:db8::")]:
+        assert covers(f"a {t} b", 2, 2 + len(t), kind), t
+    true, _ = pii.forms(np.random.default_rng(0))
+    for kind, makers in true.items():
+        for make in makers:
+            for t in (make() for _ in range(50)):
+                assert covers(f"a {t} b", 2, 2 + len(t), kind), t
+    chooser = pii.selector()
+    for t in ("0171 2345678", "(0171) 2345678", "030-1234567", "0301234567"):
+        assert pii.hidden(f"please call tel: {t} now", chooser) == "please call tel: <PHONE> now", t
+    assert pii.hidden("ping host: fe80::1 now", chooser) == "ping host: <IP> now"
+    assert pii.hidden("order no: 123456789012 now", chooser) == "order no: 123456789012 now"
+
+
 def test_quality(spark, docs, labels):
     got = quality.judged(docs, labels).collect()
     assert len(got) == len(ROWS) and all(0 <= r["posterior"] <= 1 for r in got)

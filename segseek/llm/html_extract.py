@@ -38,7 +38,11 @@ MARKUP = re.compile(
 ATTRIBUTE = re.compile(r"(?:^|\s)(class|id|role|itemprop|aria-label)\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s>]+)", re.I)
 NAME = re.compile(r"[a-z]+|[A-Z][a-z]*")
 VOID = frozenset("area base br col embed frame hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript template iframe object svg math canvas textarea select datalist audio video noframes xmp title head".split()) - {"head"}
+#: Their content is no markup and goes to their own end tag.
+RAW = frozenset("script style textarea noframes xmp title".split())
+#: Elements whose content is left out if their own end tag closes them; one without end tag hides nothing.
+HIDDEN = frozenset("noscript template iframe object svg math canvas select datalist audio video".split())
+FOREIGN = frozenset(("svg", "math"))
 BLOCK = frozenset(
     "address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption figure footer form"
     " h1 h2 h3 h4 h5 h6 header hgroup hr html li legend main menu nav ol p pre search section summary table tbody tfoot thead tr ul".split()
@@ -53,7 +57,7 @@ IMPLIED = {
 }
 SCOPE = frozenset(("table", "td", "th", "button", "caption", "html"))
 #: Never text of a page, whatever the model says.
-FORBIDDEN = RAW | {"head", "nav", "button", "option"}
+FORBIDDEN = RAW | HIDDEN | {"head", "nav", "button", "option"}
 
 
 @dataclass
@@ -70,6 +74,7 @@ def parsed(source: str) -> Page:
     page = Page(["#page"], [-1], [()])
     open_, block, at, end = [0], 0, 0, len(source)
     tags, pieces = page.tag, page.pieces
+    foreign, closed = [False], set()
 
     def pop_to(names, stops) -> None:
         nonlocal block
@@ -78,7 +83,7 @@ def parsed(source: str) -> Page:
                 del open_[k:]
                 block += 1
                 return
-            if tags[open_[k]] in stops:
+            if tags[open_[k]] in stops or tags[open_[k]] in HIDDEN:
                 return
 
     def add(text: str) -> None:
@@ -109,6 +114,7 @@ def parsed(source: str) -> Page:
                 continue
             for k in range(len(open_) - 1, 0, -1):
                 if tags[open_[k]] == tag:
+                    closed.add(open_[k])
                     del open_[k:]
                     break
                 if tags[open_[k]] in SCOPE and tag not in ("table", "html", "body") and tags[open_[k]] != tag and tag not in BLOCK | CELL:
@@ -120,6 +126,8 @@ def parsed(source: str) -> Page:
             continue
         if tag in CLOSES_P:
             pop_to({"p"}, SCOPE)
+        if tag in BLOCK:
+            pop_to({"option"}, SCOPE)
         if tag in IMPLIED:
             pop_to(*IMPLIED[tag])
         if tag in VOID:
@@ -135,16 +143,26 @@ def parsed(source: str) -> Page:
         tags.append(tag)
         page.parent.append(open_[-1])
         page.words.append(words)
+        foreign.append(tag in FOREIGN or foreign[open_[-1]])
         if tag in BLOCK:
             block += 1
         elif tag in CELL:
             add(" ")
-        if tag in RAW:
+        if tag in RAW and not (foreign[-1] and attrs.endswith("/")):
             close = re.compile(rf"</{re.escape(tag)}(?=[\s/>])[^>]*>|</{re.escape(tag)}\Z", re.I).search(source, at)
             at = close.end() if close else end
             continue
         if not attrs.endswith("/") or tag in BLOCK:
             open_.append(len(tags) - 1)
+    hidden = [False] * len(tags)
+    for k in range(1, len(tags)):
+        hidden[k] = hidden[page.parent[k]]
+        if hidden[k]:
+            tags[k], page.words[k] = "template", ()
+        elif tags[k] in HIDDEN:
+            hidden[k] = k in closed
+            tags[k] = tags[k] if hidden[k] else "span"
+    pieces[:] = [x for x in pieces if not hidden[x[0]]]
     return page
 
 

@@ -237,6 +237,15 @@ def test_html(spark):
     assert html_extract.extracted(rows.limit(0), model).count() == 0
 
 
+@pytest.mark.parametrize("extra", ["<svg width='1'/>", "<math/>", "<object data='x' />", "<select><option>o", "<video src='x'>", "<audio>", "<svg><svg><text>in</text></svg><text>out</text></svg>", "<object><object>in</object><p>out</p></object>", "<svg><title/><text>in</text></svg>", "<select><option>o</select>", "<canvas>in</canvas>"])
+def test_html_keeps_what_follows(extra):
+    model = html_extract.fitted([])
+    article = "<h1>A title</h1><p>Some text of the article, here.</p>{}<p>More of it, and the end.</p>"
+    want = "A title\nSome text of the article, here.\nMore of it, and the end."
+    assert model.text(f"<body>{extra}<article>{article.format('')}</article></body>") == want
+    assert model.text(f"<body><article>{article.format(extra)}</article></body>") == want
+
+
 def test_html_on_pages(spark):
     import html
 

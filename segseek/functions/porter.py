@@ -73,3 +73,14 @@ def apply(terms: Column) -> Column:
         return s.map(porter, na_action="ignore")
 
     return stem(terms)
+
+
+def apply_all(terms: Column) -> Column:
+    """Stems of the terms of each array, with repeats; a null array stays null."""
+
+    @F.pandas_udf("array<string>")
+    def stems(s: pd.Series) -> pd.Series:
+        seen: dict[str, str] = {}
+        return s.map(lambda words: [seen.get(w) or seen.setdefault(w, porter(w)) for w in words], na_action="ignore")
+
+    return stems(terms)

@@ -22,11 +22,12 @@ def samples(elements: DataFrame, marks: DataFrame, negative_scope: str = "all_ot
     return page
 
 
-def counts(rows: DataFrame, text: str = "content", label: str = "label", types: tuple[str, ...] = tuple(lexer.TYPES), **lexing) -> DataFrame:
-    """(feature, class, n): occurrences of each feature in each class."""
-    f = lexer.features(F.col(text), types=types, **lexing)
-    found = rows.select(F.col(label).alias("class"), F.explode(f).alias("f"))
-    return found.groupBy(F.col("f.feature").alias("feature"), "class").agg(F.count(F.lit(1)).alias("n"))
+def counts(rows: DataFrame, text: str = "content", label: str = "label", types: tuple[str, ...] = tuple(lexer.TYPES), value_mode: str = "typed", alphabet: str = "ascii") -> DataFrame:
+    """(feature, class, n): occurrences of each feature in each class. Lexemes are counted first, so each distinct one is
+    typed once; a null text has none, and rows that repeat count each time."""
+    found = rows.select(F.col(label).alias("class"), F.explode(lexer.lexemes(F.col(text), alphabet, types)).alias("x"))
+    found = found.groupBy("x", "class").agg(F.count(F.lit(1)).alias("n"))
+    return found.groupBy(lexer.typed(F.col("x"), value_mode, alphabet)[1].alias("feature"), "class").agg(F.sum("n").alias("n"))
 
 
 def triples(counted: DataFrame) -> DataFrame:
@@ -64,27 +65,47 @@ def priors(counted: DataFrame, kind: str = "mass", labelled: DataFrame | None =
     return groups.select("class", (share / total).alias("prior"))
 
 
-def scores(rows: DataFrame, counted: DataFrame, keys: list[str], prior: DataFrame | None = None, text: str = "content", oov: str = "smooth", types: tuple[str, ...] = tuple(lexer.TYPES), **lexing) -> DataFrame:
+def _lexed(rows: DataFrame, keys: list[str], text: str, types: tuple[str, ...], value_mode: str, alphabet: str) -> DataFrame:
+    """(keys, feature): a row for each lexeme, and one with a null for a text without any."""
+    f = rows.select(*keys, F.explode_outer(lexer.lexemes(F.col(text), alphabet, types)).alias("_x"))
+    return f.select(*keys, lexer.typed(F.col("_x"), value_mode, alphabet)[1].alias("feature"))
+
+
+def scores(rows: DataFrame, counted: DataFrame, keys: list[str], prior: DataFrame | None = None, text: str = "content", oov: str = "smooth", types: tuple[str, ...] = tuple(lexer.TYPES), value_mode: str = "typed", alphabet: str = "ascii") -> DataFrame:
     """(keys, class, score): log of prior times likelihoods. oov: 'smooth' counts unseen features once in no class, 'drop' leaves them out.
 
-    Sums of logs never underflow. Each text's features are counted, met with the base once, and summed for each class.
+    Sums of logs never underflow. Lexemes meet the base where they are scanned and are summed for each class before the one
+    shuffle, by keys; the base is bounded by what users browsed or labelled, and Spark broadcasts it if it fits. A null or
+    empty text scores the prior; rows that repeat with their keys are summed as one text.
     """
-    f = lexer.features(F.col(text), types=types, **lexing)
-    rows = rows.select(*keys, f.alias("f"))
-    bag = rows.select(*keys, F.explode("f").alias("x")).groupBy(*keys, F.col("x.feature").alias("feature")).agg(F.count(F.lit(1)).alias("times"))
-    base = counted.groupBy("feature").agg(F.map_from_entries(F.collect_list(F.struct("class", "n"))).alias("ns"))  # a class each
-    bag = bag.join(base, "feature", "inner" if oov == "drop" else "left")
     side = masses(counted).join(prior if prior is not None else priors(counted), "class")
-    wide = bag.crossJoin(F.broadcast(side))  # a row for each class
-    p = (1 + F.coalesce(F.try_element_at("ns", F.col("class")), F.lit(0))) / (F.col("vocabulary") + F.col("mass"))
-    summed = wide.groupBy(*keys, "class").agg(F.sum(F.col("times") * F.log(p)).alias("s"))
-    every = rows.select(*keys).crossJoin(F.broadcast(side.select("class", F.log("prior").alias("lp"))))  # a row for each class
-    return every.join(summed, [*keys, "class"], "left").select(*keys, "class", (F.col("lp") + F.coalesce("s", F.lit(0.0))).alias("score"))
+    side = side.select("class", F.log("prior").alias("lp"), F.log(1 / (F.col("vocabulary") + F.col("mass"))).alias("miss"), (F.col("vocabulary") + F.col("mass")).alias("total"))
+    every = counted.select("feature").distinct().crossJoin(F.broadcast(side)).join(counted, ["feature", "class"], "left")  # a row for each class
+    base = every.select("feature", "class", F.log((1 + F.coalesce("n", F.lit(0))) / F.col("total")).alias("part"))
+    if oov == "drop":
+        side = side.withColumn("miss", F.lit(0.0))
+    wide = _lexed(rows, keys, text, types, value_mode, alphabet).crossJoin(F.broadcast(side)).join(base, ["feature", "class"], "left")  # a row for each class
+    part = F.when(F.col("feature").isNotNull(), F.coalesce("part", "miss")).otherwise(0.0)
+    return wide.groupBy(*keys, "class").agg((F.first("lp") + F.sum(part)).alias("score"))
+
+
+def odds(rows: DataFrame, counted: DataFrame, keys: list[str], text: str = "content", oov: str = "smooth", types: tuple[str, ...] = tuple(lexer.TYPES), value_mode: str = "typed", alphabet: str = "ascii", positive: int | str = 1) -> DataFrame:
+    """(keys, odds): log_odds(scores()) for two classes, with one sum for each text."""
+    n = lambda yes: F.coalesce(F.sum(F.when((F.col("class") == positive) == F.lit(yes), F.col("n"))), F.lit(0))
+    side = counted.agg(F.countDistinct("feature").alias("v"), n(True).alias("m1"), n(False).alias("m0"))  # one row
+    side = side.select(F.log("m1") - F.log("m0").alias("p"), (F.log(F.col("v") + F.col("m1")) - F.log(F.col("v") + F.col("m0"))).alias("d")).toDF("p", "d")
+    ratio = F.log((1 + F.col("n1")) / (1 + F.col("n0"))).alias("ratio")
+    base = counted.groupBy("feature").agg(n(True).alias("n1"), n(False).alias("n0")).select("feature", ratio)
+    bag = _lexed(rows, keys, text, types, value_mode, alphabet).join(base, "feature", "left")
+    seen = F.col("feature").isNotNull() & (F.col("ratio").isNotNull() if oov == "drop" else F.lit(True))
+    summed = bag.groupBy(*keys).agg(F.sum(F.when(seen, F.coalesce("ratio", F.lit(0.0))).otherwise(0.0)).alias("s"), F.sum(seen.cast("int")).alias("n"))
+    return summed.crossJoin(F.broadcast(side)).select(*keys, (F.col("p") + F.col("s") - F.col("n") * F.col("d")).alias("odds"))
 
 
 def bernoulli(rows: DataFrame, train: DataFrame, keys: list[str], text: str = "content") -> DataFrame:
     """(keys, class, score) of the presence model: the score with every feature absent, plus a correction for each present one."""
-    present = lambda r, cols: r.select(*cols, F.explode(F.array_distinct(F.transform(lexer.features(F.col(text)), lambda x: x.feature))).alias("feature"))
+    names = F.array_distinct(F.transform(F.array_distinct(lexer.lexemes(F.col(text))), lambda x: lexer.typed(x)[1]))
+    present = lambda r, cols: r.select(*cols, F.explode(names).alias("feature"))
     n = train.groupBy(F.col("label").alias("class")).agg(F.count(F.lit(1)).alias("docs"))
     total = n.withColumn("prior", F.col("docs") / F.sum("docs").over(Window.partitionBy()))  # a row for each class
     df = present(train, ["label"]).groupBy("feature", F.col("label").alias("class")).agg(F.count(F.lit(1)).alias("df"))

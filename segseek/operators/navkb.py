@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from segseek.functions import lexer
+from segseek.sources.readers import stored
 
 
 def component_weights(path: DataFrame) -> DataFrame:
@@ -44,16 +45,23 @@ def top_share(kb: DataFrame, j: float, ties: str = "rank") -> DataFrame:
     return kb.withColumn("_r", place).withColumn("_n", n).filter(F.col("_r") <= F.ceil(F.lit(j) * F.col("_n"))).drop("_r", "_n")
 
 
-def element_weights(elements: DataFrame, kb: DataFrame, agg: str = "max", stem: str = "suffix") -> DataFrame:
-    """elements plus w: the greatest (or avg, sum) weight of the base's terms in the description; 0 without any.
+def element_weights(elements: DataFrame, kb: DataFrame, agg: str = "max", stem: str = "suffix", surviving: bool = False) -> DataFrame:
+    """(site, page_id, element_id, kind, lft, rgt, dst_page, w): the greatest (or avg, sum) weight of the base's terms in the
+    description; 0 without any, or no row if surviving. Rows that repeat count once; a null description has no terms.
 
-    kb is a user's base after top_share(): its size is bounded by what users browsed, and Spark broadcasts it if it fits.
+    Each distinct word is stemmed and met with the base once; words that it knows go back to the elements, and one shuffle
+    by element sums them up. kb is a user's base after top_share(): what it knows is bounded by what users browsed, and
+    Spark broadcasts it if it fits.
     """
-    keys = ["site", "page_id", "element_id"]
-    terms = elements.select(*keys, F.explode(F.array_distinct(lexer.nav_terms(F.col("description"), stem))).alias("term"))
+    kept = ["site", "page_id", "element_id", "kind", "lft", "rgt", "dst_page"]
+    words = lambda explode: explode(F.array_distinct(lexer.raw_terms(F.col("description"), stop=False))).alias("word")
+    distinct = elements.select(words(F.explode)).distinct().filter(~F.col("word").isin(*lexer.STOP_WORDS))
+    known = stored(distinct.select("word", lexer.stemmed(F.col("word"), stem).alias("term")).join(kb.select("term", "weight"), "term"))
+    found = elements.select(*kept, words(F.explode if surviving else F.explode_outer)).join(known, "word", "inner" if surviving else "left")
+    if agg != "max":
+        found = found.select(*kept, "term", "weight").distinct()
     function = {"max": F.max, "avg": F.avg, "sum": F.sum}[agg]
-    found = terms.join(kb.select("term", "weight"), "term").groupBy(*keys).agg(function("weight").alias("w"))
-    return elements.join(found, keys, "left").withColumn("w", F.coalesce("w", F.lit(0.0)))
+    return found.groupBy(*kept).agg(F.coalesce(function("weight"), F.lit(0.0)).alias("w"))
 
 
 def ordered(weights: DataFrame) -> DataFrame:

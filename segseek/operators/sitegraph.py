@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from segseek.sources.readers import stored
+
 
 def canonical_url(url: Column) -> Column:
     """Without fragment and trailing slash, with a lower-case host."""
@@ -34,32 +36,71 @@ def resolve(links: DataFrame, pages: DataFrame) -> DataFrame:
     return links.withColumn("_u", canonical_url(absolute)).join(target, "_u", "left").drop("_u")
 
 
-def levels(edges: DataFrame, roots: DataFrame, max_level: int = 100) -> DataFrame:
-    """(site, page_id, level): least number of pages on a path from the root, for all sites at once."""
-    seen = roots.select("site", "page_id", F.lit(1).alias("level"))
-    frontier, out = seen, seen
-    live = edges.filter("dst_page is not null").select("site", F.col("src_page").alias("page_id"), "dst_page")
-    for level in range(2, max_level + 1):
+def levels(edges: DataFrame, roots: DataFrame, max_level: int | None = None) -> DataFrame:
+    """(site, page_id, level): least number of pages on a path from the root, for all sites at once. max_level: pages that lie
+    deeper are left out; None goes on until no page is new."""
+    frontier = stored(roots.select("site", "page_id", F.lit(1).alias("level")).distinct())
+    out, level = frontier, 1
+    live = edges.filter("dst_page is not null and dst_page <> src_page").select("site", F.col("src_page").alias("page_id"), "dst_page")
+    while max_level is None or level < max_level:
+        level += 1
         step = frontier.join(live, ["site", "page_id"]).select("site", F.col("dst_page").alias("page_id")).distinct()
-        frontier = step.join(out, ["site", "page_id"], "left_anti").withColumn("level", F.lit(level)).checkpoint()
+        frontier = stored(step.join(out, ["site", "page_id"], "left_anti").withColumn("level", F.lit(level)))
         if frontier.isEmpty():
             break
         out = out.unionByName(frontier)
     return out
 
 
+BACKWARD = ("level", "path")
+
+
 def edge_classes(edges: DataFrame, at: DataFrame, backward: str = "level") -> DataFrame:
-    """edges plus edge_class: dangling, self, backward (to a lower level) or in_site; unreachable sources are left out."""
+    """edges plus edge_class: off_site, dangling, self (same page, with or without a fragment), backward or in_site.
+
+    at: (site, page_id, level). backward 'level': the target has a lower level. 'path': the target is an ancestor of the source
+    on its shortest path from the root. edges may hold dst_site, where links leave a site; unreachable sources are left out.
+    """
+    if backward not in BACKWARD:
+        raise ValueError(f"no rule {backward!r}: {BACKWARD}")
     src = at.select("site", F.col("page_id").alias("src_page"), F.col("level").alias("src_level"))
     dst = at.select("site", F.col("page_id").alias("dst_page"), F.col("level").alias("dst_level"))
-    joined = edges.join(src, ["site", "src_page"]).join(dst, ["site", "dst_page"], "left")
+    away = (F.col("dst_site") != F.col("site")) if "dst_site" in edges.columns else F.lit(False)
+    joined = edges.withColumn("_away", F.coalesce(away, F.lit(False))).join(src, ["site", "src_page"]).join(dst, ["site", "dst_page"], "left")
+    if backward == "path":
+        up = ancestors(edges, at).select("site", F.col("page_id").alias("src_page"), F.col("ancestor").alias("dst_page"), F.lit(True).alias("_up"))
+        joined = joined.join(up, ["site", "src_page", "dst_page"], "left")
+        back = F.col("_up")
+    else:
+        back = F.col("dst_level") < F.col("src_level")
     kind = (
-        F.when(F.col("dst_page").isNull(), "dangling").when(F.col("dst_page") == F.col("src_page"), "self")
-        .when(F.col("dst_level") < F.col("src_level"), "backward").otherwise("in_site")
+        F.when(F.col("_away"), "off_site").when(F.col("dst_page").isNull(), "dangling").when(F.col("dst_page") == F.col("src_page"), "self")
+        .when(back, "backward").otherwise("in_site")
     )
     return joined.select("site", "src_page", "link_id", "dst_page", kind.alias("edge_class"))
 
 
+def ancestors(edges: DataFrame, at: DataFrame) -> DataFrame:
+    """(site, page_id, ancestor): the pages above each page on its shortest path from the root; of several parents the least id."""
+    live = edges.filter("dst_page is not null").select("site", F.col("src_page").alias("parent"), F.col("dst_page").alias("page_id")).distinct()
+    up = at.select("site", F.col("page_id").alias("parent"), F.col("level").alias("_above"))
+    tree = live.join(up, ["site", "parent"]).join(at, ["site", "page_id"]).filter(F.col("_above") + 1 == F.col("level"))
+    tree = stored(tree.groupBy("site", "page_id").agg(F.min("parent").alias("parent")))
+    step = tree.select("site", "page_id", F.col("parent").alias("ancestor"))
+    above = tree.select("site", F.col("page_id").alias("ancestor"), F.col("parent").alias("_next"))
+    out = step
+    while True:
+        step = stored(step.join(above, ["site", "ancestor"]).select("site", "page_id", F.col("_next").alias("ancestor")))
+        if step.isEmpty():
+            return out
+        out = out.unionByName(step)
+
+
+def prune(edges: DataFrame, at: DataFrame, backward: str = "level") -> DataFrame:
+    """The links that a walk may follow: backward, same-page, off-site and dangling ones are left out."""
+    return edge_classes(edges, at, backward).filter("edge_class = 'in_site'").drop("edge_class")
+
+
 def paths(edges: DataFrame, roots: DataFrame, max_depth: int = 4) -> DataFrame:
     """(site, page_id, depth, trail): every simple path of pages from the root, up to a depth; depth counts its pages."""
     at = roots.select("site", "page_id", F.array("page_id").alias("trail"))

@@ -14,6 +14,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from segseek.sources.readers import stored
+
 OP = "struct<t:int,dst:bigint,el:int,odds:double>"
 TEST, LINK = 0, 1
 MODES = ("both", "bayes_only", "nav_only", "bfs", "dfs", "links_only", "segments_only")
@@ -21,11 +23,10 @@ MODES = ("both", "bayes_only", "nav_only", "bfs", "dfs", "links_only", "segments
 
 @dataclass(frozen=True)
 class WalkConfig:
-    """page_cap: pages that may be visited, or None. level_cap: pages of a deeper level are never scored or visited."""
+    """page_cap: pages that may be visited, or None. A cap on levels cuts the world before the walk: session.within_levels()."""
 
     mode: str = "both"
     page_cap: int | None = 10
-    level_cap: int | None = None
     engine: str = "superstep"
     checkpoint_rounds: int = 4
 
@@ -77,47 +78,43 @@ def locate(roots: DataFrame, facts: DataFrame | Callable[[DataFrame], DataFrame]
         return grouped(roots, facts, cfg)
     if cfg.engine == "recursive":
         return recursive(roots, facts, cfg)
-    state = roots.select(
-        "site", F.array(F.struct(F.lit(LINK).alias("t"), F.col("page_id").alias("dst"), F.lit(None).cast("int").alias("el"), F.lit(None).cast("double").alias("odds"))).cast(f"array<{OP}>").alias("stack"),
-        F.array().cast("array<bigint>").alias("visited"),
-    )
-    done, rounds = [], 0
+    start = F.array(F.struct(F.lit(LINK).alias("t"), F.col("page_id").alias("dst"), F.lit(None).cast("int").alias("el"), F.lit(None).cast("double").alias("odds"))).cast(f"array<{OP}>")
+    state = roots.select("site", start.alias("stack"), F.array().cast("array<bigint>").alias("visited"))
+    state = advanced(state, cfg.page_cap)
     while True:
-        state = advanced(state, cfg.page_cap)
-        rounds += 1
-        if callable(facts) or rounds % cfg.checkpoint_rounds == 0:
-            state = state.checkpoint()
-        else:
-            state = state.persist()
-        done.append(state.filter("op is null or op.t = 0"))
-        going = state.filter("op.t = 1")
-        if going.isEmpty():
-            break
-        here = facts(going.select("site", F.col("op.dst").alias("page_id"))) if callable(facts) else facts
-        state = visited_next(going, here, cfg)
-    out = done[0]
-    for d in done[1:]:
-        out = out.unionByName(d)
-    return results(out)
+        # several rounds make one plan: a site whose walk has ended passes through them unchanged
+        for _ in range(1 if callable(facts) else cfg.checkpoint_rounds):
+            here = facts(state.filter("op.t = 1").select("site", F.col("op.dst").alias("page_id"))) if callable(facts) else facts
+            state = advanced(visited_next(state, here, cfg), cfg.page_cap)
+        state = stored(state)
+        if state.filter("op.t = 1").isEmpty():
+            return results(state)
 
 
 def advanced(state: DataFrame, cap: int | None) -> DataFrame:
-    """state with op, the next decisive entry, taken from the stack with all before it."""
+    """state with op, the next decisive entry, taken from the stack with all before it; op stays where the walk has ended."""
     flags = F.transform("stack", lambda x: decisive(x, F.col("visited"), cap))
     at = F.array_position(flags, True).cast("int")
-    return state.withColumn("at", at).select(
-        "site", "visited", F.when(F.col("at") > 0, F.element_at("stack", F.greatest("at", F.lit(1)))).alias("op"),
+    ended = F.col("op.t") == TEST if "op" in state.columns else F.lit(False)
+    next_op = F.when(F.col("at") > 0, F.element_at("stack", F.greatest("at", F.lit(1))))
+    return state.withColumn("at", F.when(ended, 0).otherwise(at)).select(
+        "site", "visited", (F.when(ended, F.col("op")).otherwise(next_op) if "op" in state.columns else next_op).alias("op"),
         F.when(F.col("at") > 0, F.slice("stack", F.col("at") + 1, F.size("stack"))).otherwise(F.array().cast(f"array<{OP}>")).alias("stack"),
     )
 
 
-def visited_next(going: DataFrame, facts: DataFrame, cfg: WalkConfig) -> DataFrame:
-    """The pages of op visited and their agendas put on the stack (or behind it, for breadth first)."""
-    here = going.select("site", F.col("op.dst").alias("page_id"), F.concat("visited", F.array("op.dst")).alias("visited"), "stack")
-    joined = here.join(facts, ["site", "page_id"], "left")
+def visited_next(state: DataFrame, facts: DataFrame, cfg: WalkConfig) -> DataFrame:
+    """The pages of op visited and their agendas put on the stack (or behind it, for breadth first). Sites whose walk has
+    ended keep keys of their own, so they do not meet in one task."""
+    going = F.coalesce(F.col("op.t") == LINK, F.lit(False))
+    here = state.select("site", F.coalesce("op.dst", F.lit(-1)).alias("page_id"), "visited", "stack", "op", going.alias("going"))
     agenda = F.coalesce("agenda", F.array().cast(f"array<{OP}>"))
     new = F.concat("stack", agenda) if cfg.mode == "bfs" else F.concat(agenda, "stack")
-    return joined.select("site", new.alias("stack"), "visited")
+    none = F.array().cast(f"array<{OP}>")
+    return here.join(facts, ["site", "page_id"], "left").select(
+        "site", F.when(F.col("going"), new).otherwise(none).alias("stack"),
+        F.when(F.col("going"), F.concat("visited", F.array("page_id"))).otherwise(F.col("visited")).alias("visited"), F.when(~F.col("going"), F.col("op")).alias("op"),
+    )
 
 
 def results(done: DataFrame) -> DataFrame:

@@ -12,6 +12,7 @@ from segseek.operators import capture, clskb, hits, metrics, navkb, segment, sit
 from segseek.plans import oracle, relational, session
 from segseek.plans.session import SessionConfig
 from segseek.sources import readers, star
+from segseek.sources.readers import stored
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -85,13 +86,21 @@ def q_kb_prefix(spark: SparkSession, sf_dir: str) -> DataFrame:
 # --- features and the classifier on documents --------------------------------------------------------------------------
 
 FEATS = lexer.features_sql("coalesce(text, '')")
-DOCS = f"""
+def doc_sql(train: str = "lab", label: str = "quality", feats: str = FEATS) -> str:
+    """Twin of the classifier on documents: counts of the labelled rows, scores of every document."""
+    return f"""
 lab AS (SELECT d.doc_id, text, lang, quality FROM documents d JOIN labels l ON l.doc_id = d.doc_id),
-tf AS MATERIALIZED (SELECT quality AS class, f.feature AS feature, count(*) AS n FROM (SELECT quality, unnest({FEATS}) AS f FROM lab WHERE doc_id % 2 = 0) GROUP BY ALL),
+every AS (SELECT d.doc_id, text, l.doc_id IS NULL AS held_out FROM documents d LEFT JOIN (SELECT DISTINCT doc_id FROM labels) l ON l.doc_id = d.doc_id),
+tf AS MATERIALIZED (SELECT {label} AS class, f.feature AS feature, count(*) AS n FROM (SELECT {label}, unnest({feats}) AS f FROM {train}) GROUP BY ALL),
 mass AS MATERIALIZED (SELECT class, sum(n) AS m, (SELECT count(DISTINCT feature) FROM tf) AS v FROM tf GROUP BY class),
 prior AS (SELECT class, m, v, m / sum(m) OVER () AS p FROM mass),
-bag AS MATERIALIZED (SELECT doc_id, f.feature AS feature, count(*) AS times FROM (SELECT doc_id, unnest({FEATS}) AS f FROM lab WHERE doc_id % 2 = 1) GROUP BY ALL),
-sc AS MATERIALIZED (SELECT b.doc_id, p.class, any_value(ln(p.p)) + sum(times * ln((1 + coalesce(n, 0)) / (v + m))) AS score FROM bag b CROSS JOIN prior p LEFT JOIN tf ON tf.feature = b.feature AND tf.class = p.class GROUP BY ALL)"""
+bag AS MATERIALIZED (SELECT doc_id, f.feature AS feature, count(*) AS times FROM (SELECT doc_id, unnest({feats}) AS f FROM every) GROUP BY ALL),
+sums AS MATERIALIZED (SELECT b.doc_id, p.class, sum(times * ln((1 + coalesce(n, 0)) / (v + m))) AS s FROM bag b CROSS JOIN prior p LEFT JOIN tf ON tf.feature = b.feature AND tf.class = p.class GROUP BY ALL),
+sc AS MATERIALIZED (SELECT e.doc_id, e.held_out, p.class, ln(p.p) + coalesce(s, 0) AS score FROM every e CROSS JOIN prior p LEFT JOIN sums USING (doc_id, class))"""
+
+
+DOCS = doc_sql()
+BEST = "SELECT doc_id, held_out, class FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY round(score, 9) DESC, class) AS r FROM sc) WHERE r = 1"
 
 
 def labelled(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -113,8 +122,8 @@ DOC = ["doc_id", "held_out"]
 
 @query(f"SELECT f.ftype AS ftype, count(*) AS n FROM (SELECT unnest({FEATS}) AS f FROM documents) GROUP BY ALL")
 def q_feature_types(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = readers.table(spark, sf_dir, "documents")
-    return docs.select(F.explode(lexer.features(F.coalesce("text", F.lit("")))).alias("f")).groupBy(F.col("f.ftype").alias("ftype")).agg(F.count(F.lit(1)).alias("n"))
+    found = readers.table(spark, sf_dir, "documents").select(F.explode(lexer.lexemes(F.col("text"))).alias("x")).groupBy("x").agg(F.count(F.lit(1)).alias("n"))
+    return found.groupBy(lexer.typed(F.col("x"))[0].alias("ftype")).agg(F.sum("n").alias("n"))
 
 
 @query(f"WITH {DOCS} SELECT feature, CAST(coalesce(sum(n) FILTER (class = 1), 0) AS BIGINT) AS n_pos, CAST(coalesce(sum(n) FILTER (class = 0), 0) AS BIGINT) AS n_neg FROM tf GROUP BY feature")
@@ -130,7 +139,7 @@ def q_likelihoods(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 PRIORS = {
     "mass": f"WITH {DOCS} SELECT class, round(p, 6) AS prior FROM prior",
-    "segments": f"WITH {DOCS} SELECT quality AS class, round(count(*) / sum(count(*)) OVER (), 6) AS prior FROM lab WHERE doc_id % 2 = 0 GROUP BY quality",
+    "segments": f"WITH {DOCS} SELECT quality AS class, round(count(*) / sum(count(*)) OVER (), 6) AS prior FROM lab GROUP BY quality",
     "uniform": f"WITH {DOCS} SELECT class, round(1.0 / count(*) OVER (), 6) AS prior FROM prior",
 }
 for _kind, _sql in PRIORS.items():
@@ -142,23 +151,20 @@ for _kind, _sql in PRIORS.items():
     register(f"q_priors_{_kind}", _priors, _sql)
 
 
-@query(f"WITH {DOCS} SELECT doc_id, class FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY round(score, 9) DESC, class) AS r FROM sc) WHERE r = 1")
+@query(f"WITH {DOCS} {BEST}")
 def q_label_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     _, test, kb = doc_model(spark, sf_dir)
     return clskb.labels(clskb.scores(test, kb, DOC, text="text"), DOC)
 
 
-@query(f"WITH {DOCS} SELECT doc_id, class, round(exp(score - t) / sum(exp(score - t)) OVER (PARTITION BY doc_id), 6) AS confidence FROM (SELECT *, max(score) OVER (PARTITION BY doc_id) AS t FROM sc)")
+@query(f"WITH {DOCS} SELECT doc_id, held_out, class, round(exp(score - t) / sum(exp(score - t)) OVER (PARTITION BY doc_id), 6) AS confidence FROM (SELECT *, max(score) OVER (PARTITION BY doc_id) AS t FROM sc)")
 def q_confidence_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     _, test, kb = doc_model(spark, sf_dir)
     made = clskb.confidences(clskb.scores(test, kb, DOC, text="text"), DOC)
     return made.select(*DOC, "class", F.round("confidence", 6).alias("confidence"))
 
 
-LANG = DOCS.replace("quality AS class", "lang AS class").replace("SELECT quality, unnest", "SELECT lang, unnest")
-
-
-@query(f"WITH {LANG} SELECT doc_id, class FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY round(score, 9) DESC, class) AS r FROM sc) WHERE r = 1")
+@query(f"WITH {doc_sql('documents', 'lang')} {BEST.replace(', held_out', '')}")
 def q_label_lang_k4(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = readers.table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
     kb = clskb.counts(docs, "text", "lang")
@@ -168,20 +174,20 @@ def q_label_lang_k4(spark: SparkSession, sf_dir: str) -> DataFrame:
 WORDS_SQL = "list_transform(regexp_extract_all(coalesce(text, ''), '[A-Za-z]+'), lambda x: {'feature': lower(x)})"
 
 
-@query(f"WITH {DOCS.replace(FEATS, WORDS_SQL)} SELECT doc_id, class FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY round(score, 9) DESC, class) AS r FROM sc) WHERE r = 1")
+@query(f"WITH {doc_sql(feats=WORDS_SQL)} {BEST}")
 def q_words_only(spark: SparkSession, sf_dir: str) -> DataFrame:
     train, test, _ = doc_model(spark, sf_dir)
     kb = clskb.counts(train, "text", types=("word",))
     return clskb.labels(clskb.scores(test, kb, DOC, text="text", types=("word",)), DOC)
 
 
-@query(f"""WITH {DOCS}, pres AS MATERIALIZED (SELECT DISTINCT doc_id, quality, unnest(list_transform({FEATS}, lambda x: x.feature)) AS feature FROM lab),
-n AS (SELECT quality AS class, count(*) AS docs, count(*) / sum(count(*)) OVER () AS p FROM lab WHERE doc_id % 2 = 0 GROUP BY quality),
-df AS (SELECT feature, quality AS class, count(*) AS df FROM pres WHERE doc_id % 2 = 0 GROUP BY ALL),
+@query(f"""WITH {DOCS}, pres AS MATERIALIZED (SELECT DISTINCT doc_id, held_out, unnest(list_transform({FEATS}, lambda x: x.feature)) AS feature FROM every),
+n AS (SELECT quality AS class, count(*) AS docs, count(*) / sum(count(*)) OVER () AS p FROM lab GROUP BY quality),
+df AS (SELECT feature, quality AS class, count(*) AS df FROM pres JOIN lab USING (doc_id) GROUP BY ALL),
 pr AS MATERIALIZED (SELECT f.feature, n.class, (1 + coalesce(df, 0)) / (2 + docs) AS q FROM (SELECT DISTINCT feature FROM df) f CROSS JOIN n LEFT JOIN df ON df.feature = f.feature AND df.class = n.class),
 st AS (SELECT pr.class, sum(ln(1 - q)) + any_value(ln(p)) AS start FROM pr JOIN n ON n.class = pr.class GROUP BY pr.class),
-bs AS (SELECT doc_id, pr.class, sum(ln(q / (1 - q))) AS s FROM pres JOIN pr ON pr.feature = pres.feature WHERE doc_id % 2 = 1 GROUP BY ALL)
-SELECT doc_id, class, round(start + coalesce(s, 0), 4) AS score FROM (SELECT DISTINCT doc_id FROM lab WHERE doc_id % 2 = 1) CROSS JOIN st LEFT JOIN bs USING (doc_id, class)""")
+bs AS (SELECT doc_id, pr.class, sum(ln(q / (1 - q))) AS s FROM pres JOIN pr ON pr.feature = pres.feature GROUP BY ALL)
+SELECT doc_id, held_out, class, round(start + coalesce(s, 0), 4) AS score FROM every CROSS JOIN st LEFT JOIN bs USING (doc_id, class)""")
 def q_bernoulli_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     train, test, _ = doc_model(spark, sf_dir)
     return clskb.bernoulli(test, train, DOC, "text").withColumn("score", F.round("score", 4))
@@ -195,7 +201,11 @@ TRAINING = 9
 def star_parts(spark: SparkSession, sf_dir: str, cfg: SessionConfig = SessionConfig(), strategy: str = "sequential", n: int = TRAINING):
     world = session.star_world(spark, sf_dir, cfg)
     chosen = (session.sequential if strategy == "sequential" else session.random)(world.hits, n)
-    return world, chosen.checkpoint()
+    return world, stored(lambda: chosen, learnt(sf_dir, strategy, n), spark)
+
+
+def learnt(sf_dir: str, strategy: str = "sequential", n: int = TRAINING) -> str:
+    return f"training-{strategy}-{n}-{sf_dir}"
 
 
 @query(oracle.session("SELECT site, CAST(i AS BIGINT) AS i, CAST(j AS BIGINT) AS j, page_id, element_id, round(w, 6) AS w FROM weighted"))
@@ -209,13 +219,13 @@ def q_eq1_star(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query(oracle.session("SELECT term, round(weight, 6) AS weight, n_obs FROM nav"))
 def q_nav_kb_star(spark: SparkSession, sf_dir: str) -> DataFrame:
     world, chosen = star_parts(spark, sf_dir)
-    return session.learn(world, chosen, SessionConfig()).nav.withColumn("weight", F.round("weight", 6))
+    return session.learn(world, chosen, SessionConfig(), learnt(sf_dir)).nav.withColumn("weight", F.round("weight", 6))
 
 
 def _cls(scope: str):
     def made(spark, sf_dir):
         world, chosen = star_parts(spark, sf_dir)
-        return clskb.triples(session.learn(world, chosen, SessionConfig(negative_scope=scope)).cls)
+        return clskb.triples(session.learn(world, chosen, SessionConfig(negative_scope=scope), learnt(sf_dir)).cls)
 
     return made
 
@@ -228,7 +238,7 @@ for _agg in ("max", "avg", "sum"):
 
     def _weights(spark, sf_dir, agg=_agg):
         world, chosen = star_parts(spark, sf_dir)
-        nav = navkb.top_share(session.learn(world, chosen, SessionConfig()).nav, 0.5)
+        nav = navkb.top_share(session.learn(world, chosen, SessionConfig(), learnt(sf_dir)).nav, 0.5)
         made = navkb.element_weights(world.elements, nav, agg)
         return made.select("site", "page_id", "element_id", "kind", F.round("w", 6).alias("w"))
 
@@ -238,7 +248,7 @@ for _agg in ("max", "avg", "sum"):
 @query(oracle.session("SELECT site, page_id, el, round(odds, 6) AS odds FROM ans"))
 def q_page_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
     world, chosen = star_parts(spark, sf_dir)
-    known = session.learn(world, chosen, SessionConfig())
+    known = session.learn(world, chosen, SessionConfig(), learnt(sf_dir))
     made = clskb.page_answers(session.scored(world.elements, known, SessionConfig()), 0.5)
     return made.select("site", "page_id", "el", F.round("odds", 6).alias("odds"))
 
@@ -246,7 +256,7 @@ def q_page_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query(oracle.session("SELECT site, page_id, CAST(len(agenda) AS INT) AS n, array_to_string(list_transform(agenda, lambda o: CASE o.t WHEN 0 THEN 'T' ELSE 'L' || CAST(o.dst AS VARCHAR) END), ' ') AS ops FROM agenda"))
 def q_agenda(spark: SparkSession, sf_dir: str) -> DataFrame:
     world, chosen = star_parts(spark, sf_dir)
-    made, _, _ = session.facts(world, session.learn(world, chosen, SessionConfig()), SessionConfig())
+    made, _, _ = session.facts(world, session.learn(world, chosen, SessionConfig(), learnt(sf_dir)), SessionConfig())
     ops = F.transform("agenda", lambda o: F.when(o.t == 0, "T").otherwise(F.concat(F.lit("L"), o.dst.cast("string"))))
     return made.select("site", "page_id", F.size("agenda").alias("n"), F.array_join(ops, " ").alias("ops"))
 
@@ -257,7 +267,7 @@ RESULT = ["site", "outcome", "page_id", "element_id", "visited"]
 def located(cfg: SessionConfig, strategy: str = "sequential", n: int = TRAINING):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         world, chosen = star_parts(spark, sf_dir, cfg, strategy, n)
-        return session.run_split(world, chosen, cfg).select(*RESULT)
+        return session.run_split(world, chosen, cfg, learnt(sf_dir, strategy, n)).select(*RESULT)
 
     return run
 
@@ -275,7 +285,7 @@ def q_locate_lazy(spark: SparkSession, sf_dir: str) -> DataFrame:
     cfg = SessionConfig()
     world, chosen = star_parts(spark, sf_dir, cfg, "sequential", TRAINING)
     rest = world.of(world.hits.join(chosen, "site", "left_anti"))
-    return session.locate_lazily(rest, session.learn(world, chosen, cfg), cfg).select(*RESULT)
+    return session.locate_lazily(rest, session.learn(world, chosen, cfg, learnt(sf_dir)), cfg).select(*RESULT)
 
 
 for _mode in ("both", "bayes_only"):
@@ -294,7 +304,7 @@ LEFT JOIN (SELECT site, count(DISTINCT page_id) AS n FROM el GROUP BY site) v ON
 
 def judged(spark: SparkSession, sf_dir: str) -> DataFrame:
     world, chosen = star_parts(spark, sf_dir)
-    return session.run_split(world, chosen, SessionConfig())
+    return session.run_split(world, chosen, SessionConfig(), learnt(sf_dir))
 
 
 @query(oracle.session("SELECT site, verdict, level FROM judged"))
@@ -344,9 +354,9 @@ def q_url_usage(spark: SparkSession, sf_dir: str) -> DataFrame:
 def q_failure_reasons(spark: SparkSession, sf_dir: str) -> DataFrame:
     world, chosen = star_parts(spark, sf_dir)
     cfg = SessionConfig()
-    known = session.learn(world, chosen, cfg)
+    known = session.learn(world, chosen, cfg, learnt(sf_dir))
     _, _, weights = session.facts(world, known, cfg)
-    return metrics.failure_reasons(session.run_split(world, chosen, cfg), world.truth, weights, session.scored(world.elements, known, cfg), cfg.page_cap)
+    return metrics.failure_reasons(session.run_split(world, chosen, cfg, learnt(sf_dir)), world.truth, weights, session.scored(world.elements, known, cfg), cfg.page_cap)
 
 
 _RATES = _EFFECT.removeprefix("SELECT 'both' AS mode, ")
@@ -358,7 +368,7 @@ def q_modes(spark: SparkSession, sf_dir: str) -> DataFrame:
     world, chosen = star_parts(spark, sf_dir)
     out = None
     for oov in ("smooth", "drop"):
-        part = metrics.effectiveness(session.modes(world, chosen, SessionConfig(oov=oov)).withColumn("oov", F.lit(oov)), "oov", "mode")
+        part = metrics.effectiveness(session.modes(world, chosen, SessionConfig(oov=oov), learnt=learnt(sf_dir)).withColumn("oov", F.lit(oov)), "oov", "mode")
         out = part if out is None else out.unionByName(part)
     return out
 
@@ -408,7 +418,7 @@ JOIN el e ON e.site = r.site AND e.page_id = r.page_id AND e.element_id = r.elem
 def q_present(spark: SparkSession, sf_dir: str) -> DataFrame:
     world, chosen = star_parts(spark, sf_dir)
     cfg = SessionConfig()
-    return session.present(session.run_split(world, chosen, cfg), world.elements)
+    return session.present(session.run_split(world, chosen, cfg, learnt(sf_dir)), world.elements)
 
 
 # --- site graphs -----------------------------------------------------------------------------------------------------------
@@ -480,23 +490,22 @@ def q_xml_elements(spark: SparkSession, sf_dir: str) -> DataFrame:
     return segment.parse_xml(readers.table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("page_id"), xml.alias("xml")), list(_XML_FIELDS))
 
 
-_OWN = f"WITH {star.duck()}, h AS (SELECT site FROM (SELECT site, row_number() OVER (ORDER BY site) AS r FROM sites) WHERE r <= 100), e AS MATERIALIZED (SELECT s.*, CASE WHEN element_id = 0 THEN '' ELSE description END AS own FROM star_elements s JOIN h ON h.site = s.site)"
+_OWN = f"WITH {star.duck()}, e AS MATERIALIZED (SELECT *, CASE WHEN element_id = 0 THEN '' ELSE description END AS own FROM star_elements)"
 
 
 @query(f"{_OWN} SELECT a.site, a.page_id, a.element_id, trim(coalesce(string_agg(nullif(c.own, ''), ' ' ORDER BY c.lft, c.own), '')) AS content FROM e a JOIN e c ON c.site = a.site AND c.page_id = a.page_id AND c.lft BETWEEN a.lft AND a.rgt GROUP BY ALL")
 def q_content_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    world = session.star_world(spark, sf_dir)
-    return segment.rollup_content(world.elements.withColumn("own", F.when(F.col("element_id") == 0, "").otherwise(F.col("description"))))
+    return segment.rollup_content(star.star(spark, sf_dir).elements.withColumn("own", F.when(F.col("element_id") == 0, "").otherwise(F.col("description"))))
 
 
 @query(f"{_OWN} SELECT site, page_id, element_id, parent FROM (SELECT l.site, l.page_id, l.element_id, s.element_id AS parent, row_number() OVER (PARTITION BY l.site, l.page_id, l.element_id ORDER BY s.rgt - s.lft) AS r FROM e l JOIN e s ON s.site = l.site AND s.page_id = l.page_id AND s.kind = 'segment' AND s.lft < l.lft AND s.rgt > l.rgt WHERE l.kind = 'link') WHERE r = 1")
 def q_links_parent(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return segment.attach_links(session.star_world(spark, sf_dir).elements)
+    return segment.attach_links(star.star(spark, sf_dir).elements)
 
 
 @query(f"{_OWN} SELECT site, page_id, element_id, last_value(CASE WHEN seg_type = 'heading' THEN description END IGNORE NULLS) OVER (PARTITION BY site, page_id ORDER BY lft ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS heading FROM e WHERE kind = 'segment'")
 def q_descriptions(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return segment.preceding_heading(session.star_world(spark, sf_dir).elements).select("site", "page_id", "element_id", "heading")
+    return segment.preceding_heading(star.star(spark, sf_dir).elements).select("site", "page_id", "element_id", "heading")
 
 
 # --- the search engine's stand-in ------------------------------------------------------------------------------------------

@@ -41,7 +41,7 @@ def session(select: str, mode: str = "both", agg: str = "max", cap: int | None =
 
     return f"""
 WITH RECURSIVE {star.duck()},
-hits AS MATERIALIZED (SELECT site, rank, {chosen} AS pick FROM (SELECT site, row_number() OVER (ORDER BY site) AS rank FROM sites) WHERE rank <= 100),
+hits AS MATERIALIZED (SELECT site, rank, {chosen} AS pick FROM (SELECT site, row_number() OVER (ORDER BY site) AS rank FROM sites)),
 el AS MATERIALIZED (SELECT e.*, h.pick FROM star_elements e JOIN hits h ON h.site = e.site),
 tr AS MATERIALIZED (SELECT t.*, h.pick FROM star_truth t JOIN hits h ON h.site = t.site),
 goal1 AS MATERIALIZED (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY site ORDER BY level, k, page_id, element_id) AS r FROM tr) WHERE r = 1 AND pick <= {n}),

@@ -9,8 +9,9 @@ from dataclasses import dataclass, replace
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from segseek.operators import capture, clskb, metrics, navkb, walk
+from segseek.operators import capture, clskb, metrics, navkb, sitegraph, walk
 from segseek.sources import star
+from segseek.sources.readers import stored
 
 
 @dataclass(frozen=True)
@@ -31,6 +32,12 @@ class SessionConfig:
     mode: str = "both"
     engine: str = "superstep"
     max_sites: int | None = None
+    level_cap: int | None = None
+    value_mode: str = "typed"
+    alphabet: str = "ascii"
+
+    def lexing(self) -> dict[str, str]:
+        return {"value_mode": self.value_mode, "alphabet": self.alphabet}
 
 
 @dataclass
@@ -49,7 +56,7 @@ class World:
 
 def ranked(sites: DataFrame) -> DataFrame:
     """(site, rank): places in the order of ids, counted within ranges of ids, so no task reads them all."""
-    parts = sites.repartitionByRange("site").select("site", F.spark_partition_id().alias("_p")).checkpoint()
+    parts = stored(sites.repartitionByRange("site").select("site", F.spark_partition_id().alias("_p")))
     before = F.coalesce(F.sum("n").over(Window.orderBy("_p").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))  # a row for each range
     starts = parts.groupBy("_p").agg(F.count(F.lit(1)).alias("n")).select("_p", before.alias("_before"))
     within = F.row_number().over(Window.partitionBy("_p").orderBy("site"))
@@ -57,20 +64,13 @@ def ranked(sites: DataFrame) -> DataFrame:
 
 
 def star_world(spark: SparkSession, sf_dir: str, cfg: SessionConfig = SessionConfig(), clean: bool = False, target: str = "qr1") -> World:
-    """F-star with all customers as hits, or the first max_sites. target: qr1 (price tables) or qr2 (shipping lists of returned lines)."""
-    elements = star.frame(spark, sf_dir, "star_elements", clean)
-    if target == "qr2":
-        truth = star.frame(spark, sf_dir, "goal", clean).filter("returned = 1").select(
-            "site", (F.col("o_orderkey") * 4 + 1).alias("page_id"), F.lit(3).alias("element_id"), F.lit(2).alias("level"), F.col("k").cast("long").alias("k")
-        )
-    else:
-        truth = star.frame(spark, sf_dir, "star_truth", clean)
-    sites = star.frame(spark, sf_dir, "sites", clean).select("site")
-    hits = ranked(sites)
-    if cfg.max_sites is not None:
-        hits = hits.filter(F.col("rank") <= cfg.max_sites)
-    world = World(hits, elements, truth, hits.select("site", (F.col("site") * 4).alias("page_id"))).of(hits)
-    return World(*[df.checkpoint() for df in (world.hits, world.elements, world.truth, world.roots)])
+    """F-star with all customers as hits, or the first max_sites. target: qr1 (price tables), qr2 (shipping lists of returned
+    lines) or qr3 (paragraphs about promotional parts of finished orders)."""
+    made = star.star(spark, sf_dir, clean)
+    hits = stored(lambda: ranked(made.sites), f"star-hits-{clean}-{sf_dir}", spark)
+    truth = {"qr1": made.truth, "qr2": made.returned, "qr3": made.promoted}[target]
+    world = World(hits, made.elements, truth, hits.select("site", (F.col("site") * 4).alias("page_id")))
+    return world if cfg.max_sites is None else world.of(hits.filter(F.col("rank") <= cfg.max_sites))
 
 
 @dataclass
@@ -88,28 +88,42 @@ def _empty_script(nav: DataFrame) -> DataFrame:
     return nav.select("term", F.col("weight").alias("w")).limit(0)
 
 
-def learn(world: World, sites: DataFrame, cfg: SessionConfig) -> Knowledge:
-    """Browse the sites and learn from those where a segment was marked."""
+def learn(world: World, sites: DataFrame, cfg: SessionConfig, name: str | None = None) -> Knowledge:
+    """Browse the sites and learn from those where a segment was marked. What was learnt under a name (of the world and its
+    training sites) with equal settings before is read again."""
+    if name is not None:
+        spark, key = world.hits.sparkSession, f"{name}-{cfg.term_count}-{cfg.stem}-{cfg.negative_scope}-{cfg.value_mode}-{cfg.alphabet}"
+        made: list[Knowledge] = []
+        new = lambda: made[0] if made else made.append(learn(world, sites, cfg)) or made[0]
+        return Knowledge(stored(lambda: new().nav, f"nav-{key}", spark), stored(lambda: new().cls, f"cls-{key}", spark))
     part = world.of(sites)
-    script = capture.user_script(part.elements, part.truth)
+    part = replace(part, elements=stored(part.elements), truth=stored(part.truth))
+    steps = stored(capture.browse(part.elements, part.truth))
+    script = capture.extend(steps, part.elements)
     nav = navkb.accumulate(navkb.term_weights(navkb.component_weights(script), cfg.term_count, cfg.stem))
-    marks = capture.browse(part.elements, part.truth).filter("i = d").select("site", "page_id", "element_id")
-    cls = clskb.counts(clskb.samples(part.elements, marks, cfg.negative_scope))
-    return Knowledge(nav.checkpoint(), cls.checkpoint())
+    marks = steps.filter("i = d").select("site", "page_id", "element_id")
+    cls = clskb.counts(clskb.samples(part.elements, marks, cfg.negative_scope), **cfg.lexing())
+    return Knowledge(stored(nav), stored(cls))
 
 
 def scored(elements: DataFrame, known: Knowledge, cfg: SessionConfig, kind: str = "segment", text: str = "content") -> DataFrame:
-    keys = ["site", "page_id", "element_id"]
-    rows = elements.filter(F.col("kind") == kind)
-    odds = clskb.log_odds(clskb.scores(rows, known.cls, keys, text=text, oov=cfg.oov), keys)
-    return rows.select(*keys, "lft", "rgt").join(odds, keys)
+    """(site, page_id, element_id, lft, rgt, odds)"""
+    keys = ["site", "page_id", "element_id", "lft", "rgt"]
+    return clskb.odds(elements.filter(F.col("kind") == kind), known.cls, keys, text=text, oov=cfg.oov, **cfg.lexing())
 
 
 def facts(world: World, known: Knowledge, cfg: SessionConfig) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(page facts, answers, weights) of the world's pages."""
+    """(page facts, answers, weights) of the world's pages. Where only surviving elements are ever chosen, weights holds those
+    alone, and only pages that have a surviving segment are scored."""
+    guided = cfg.mode in ("both", "nav_only", "links_only")
     nav = navkb.top_share(known.nav, cfg.top_share, cfg.ties)
-    weights = navkb.element_weights(world.elements, nav, cfg.agg, cfg.stem)
-    odds = scored(world.elements, known, cfg)
+    weights = navkb.element_weights(world.elements, nav, cfg.agg, cfg.stem, surviving=guided)
+    candidates = world.elements
+    if guided:
+        weights = stored(weights)
+        tested = weights.filter("kind = 'segment'").select("site", "page_id").distinct()
+        candidates = candidates.join(tested, ["site", "page_id"], "left_semi")
+    odds = scored(candidates, known, cfg)
     if cfg.candidate_scope == "surviving":
         odds = odds.join(weights.filter("w > 0").select("site", "page_id", "element_id"), ["site", "page_id", "element_id"], "left_semi")
     answers = clskb.page_answers(odds, cfg.min_confidence)
@@ -119,11 +133,22 @@ def facts(world: World, known: Knowledge, cfg: SessionConfig) -> tuple[DataFrame
     return walk.page_facts(weights, answers, mode, link_odds, limit), answers, weights
 
 
+def within_levels(world: World, cap: int) -> World:
+    """The world without pages deeper than a level, and without links to them."""
+    edges = world.elements.filter("kind = 'link'").select("site", F.col("page_id").alias("src_page"), F.col("element_id").alias("link_id"), "dst_page")
+    near = stored(sitegraph.levels(edges, world.roots, cap).select("site", "page_id"))
+    kept = world.elements.join(near, ["site", "page_id"], "left_semi")
+    links = kept.filter("kind = 'link'").join(near.select("site", F.col("page_id").alias("dst_page")), ["site", "dst_page"], "left_semi")
+    return replace(world, elements=stored(kept.filter("kind <> 'link'").unionByName(links)))
+
+
 def locate(world: World, known: Knowledge, cfg: SessionConfig) -> DataFrame:
+    if cfg.level_cap is not None:
+        world = within_levels(world, cfg.level_cap)
     made, answers, _ = facts(world, known, cfg)
     if cfg.mode == "exhaustive":
         return walk.exhaustive(world.roots, answers, world.elements)
-    return walk.locate(world.roots, made.checkpoint(), walk.WalkConfig(cfg.mode, cfg.page_cap, engine=cfg.engine))
+    return walk.locate(world.roots, made.checkpoint(), walk.WalkConfig(cfg.mode, cfg.page_cap, cfg.engine))
 
 
 def locate_lazily(world: World, known: Knowledge, cfg: SessionConfig, elements_of: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
@@ -135,7 +160,7 @@ def locate_lazily(world: World, known: Knowledge, cfg: SessionConfig, elements_o
     if cfg.mode == "exhaustive":
         raise ValueError("the exhaustive mode reads every page")
     read = elements_of or (lambda pages: world.elements.join(pages, ["site", "page_id"], "left_semi"))
-    return walk.locate(world.roots, lambda pages: facts(replace(world, elements=read(pages)), known, cfg)[0], walk.WalkConfig(cfg.mode, cfg.page_cap, engine=cfg.engine))
+    return walk.locate(world.roots, lambda pages: facts(replace(world, elements=read(pages)), known, cfg)[0], walk.WalkConfig(cfg.mode, cfg.page_cap, cfg.engine))
 
 
 def sequential(hits: DataFrame, n: int) -> DataFrame:
@@ -147,10 +172,10 @@ def random(hits: DataFrame, n: int, seed: int = 7) -> DataFrame:
     return hits.orderBy(F.md5(F.concat(F.lit(f"{seed}:"), F.col("site").cast("string"))), "site").limit(n).select("site")
 
 
-def run_split(world: World, training: DataFrame, cfg: SessionConfig) -> DataFrame:
+def run_split(world: World, training: DataFrame, cfg: SessionConfig, name: str | None = None) -> DataFrame:
     """Judged results of the sites that were not browsed, after learning from those that were."""
     rest = world.of(world.hits.join(training, "site", "left_anti"))
-    return metrics.verdicts(locate(rest, learn(world, training, cfg), cfg), world.truth)
+    return metrics.verdicts(locate(rest, learn(world, training, cfg, name), cfg), world.truth)
 
 
 @dataclass(frozen=True)
@@ -203,11 +228,11 @@ def present(results: DataFrame, elements: DataFrame) -> DataFrame:
     return results.filter("outcome = 'Found'").join(text, [*keys, "element_id"]).join(title, keys).select("site", "title", "page_id", "segment")
 
 
-def modes(world: World, training: DataFrame, cfg: SessionConfig, names: tuple[str, ...] = ("both", "bayes_only", "nav_only")) -> DataFrame:
+def modes(world: World, training: DataFrame, cfg: SessionConfig, names: tuple[str, ...] = ("both", "bayes_only", "nav_only"), learnt: str | None = None) -> DataFrame:
     """Judged results of several modes with one training set, with a column mode."""
     out = None
     columns = ["site", "outcome", "page_id", "element_id", "visited", "level", "verdict"]
     for name in names:
-        judged = run_split(world, training, replace(cfg, mode=name)).select(F.lit(name).alias("mode"), *columns)
+        judged = run_split(world, training, replace(cfg, mode=name), learnt).select(F.lit(name).alias("mode"), *columns)
         out = judged if out is None else out.unionByName(judged)
     return out

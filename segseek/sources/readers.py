@@ -2,20 +2,47 @@
 
 from __future__ import annotations
 
+import hashlib
 import tempfile
+import uuid
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 
 def ready(spark: SparkSession) -> SparkSession:
-    """The session with a checkpoint folder: that of spark.checkpoint.dir, and one of our own only where none is set, as in tests."""
+    """The session with a checkpoint folder: that of spark.checkpoint.dir, and one of our own only on a local master where none is set, as in tests."""
     sc = spark.sparkContext
     if not sc.getCheckpointDir():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="segseek-"))
+        folder = sc.getConf().get("spark.checkpoint.dir")
+        if not folder and not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="segseek-"))
     return spark
 
 
+RUN = uuid.uuid4().hex
+SCHEMAS: dict[str, StructType] = {}
+
+
+def stored(df: DataFrame | Callable[[], DataFrame], name: str | None = None, spark: SparkSession | None = None) -> DataFrame:
+    """The rows as Parquet in the shared folder, read back: lineage ends and sizes are known. With a name (and then a function
+    that makes the rows, and a session), what this process stored under it before is read again and nothing is made."""
+    spark = ready(spark or df.sparkSession)
+    sc = spark.sparkContext
+    key = hashlib.md5(f"{sc.applicationId}:{name}".encode()).hexdigest() if name else uuid.uuid4().hex
+    path = f"{sc.getCheckpointDir()}/segseek-{RUN}/{key}"
+    if name and path in SCHEMAS:
+        return spark.read.schema(SCHEMAS[path]).parquet(path)
+    df = df() if callable(df) else df
+    df.write.mode("overwrite").parquet(path)
+    if name:
+        SCHEMAS[path] = df.schema
+    return spark.read.schema(df.schema).parquet(path)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return ready(spark).read.parquet(f"{sf_dir}/{name}.parquet")
 

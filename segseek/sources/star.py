@@ -1,4 +1,4 @@
-"""F-star: one site for each customer, made from the relational tables by SQL that Spark and DuckDB both run.
+"""F-star: one site for each customer, made from the relational tables; ctes() is the same family in SQL, for the twins.
 
 A customer's root page (level 1) links to its orders' pages (level 2), which link to part pages (level 3). Page ids are
 unique within a site. clean=True leaves out the perturbations: synonyms, captions, decoys, look-alike links.
@@ -6,19 +6,20 @@ unique within a site. clean=True leaves out the perturbations: synonyms, caption
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from dataclasses import dataclass
 
-from segseek.sources.readers import ready
+from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from segseek.sources.readers import stored, table
 
 TABLES = ("customer", "orders", "lineitem", "part")
+SEGMENT = "array<struct<element_id:int,kind:string,seg_type:string,lft:int,rgt:int,description:string,content:string,dst_page:bigint>>"
 
 
-def ctes(clean: bool = False, spark: bool = True) -> str:
-    """Common table expressions: star_elements, star_links, star_truth."""
-    if spark:
-        cat = lambda x, key="0": f"array_join(transform(array_sort(collect_list(struct({key} AS k, {x} AS v))), e -> e.v), ' ')"
-    else:
-        cat = lambda x, key="0": f"string_agg({x}, ' ' ORDER BY {key}, {x})"
+def ctes(clean: bool = False) -> str:
+    """Common table expressions for DuckDB: star_elements, star_links, star_truth."""
+    cat = lambda x, key="0": f"string_agg({x}, ' ' ORDER BY {key}, {x})"
     c = (lambda perturbed, plain: plain if clean else perturbed)
     half = "CAST(floor(site / 2) AS BIGINT)"
     return f"""
@@ -70,11 +71,130 @@ star_truth AS (
   UNION ALL SELECT s.site, s.site * 4, 4, 1, CAST(0 AS BIGINT) FROM sites s JOIN first_goal f ON f.site = s.site WHERE c_mktsegment = 'BUILDING')"""
 
 
-def frame(spark: SparkSession, sf_dir: str, name: str, clean: bool = False) -> DataFrame:
-    ready(spark)
-    tables = {t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in TABLES}
-    return spark.sql(f"WITH {ctes(clean)} SELECT * FROM {name}", **tables)
+def duck(clean: bool = False) -> str:
+    return ctes(clean).format(**{t: t for t in TABLES})
 
 
-def duck(clean: bool = False) -> str:
-    return ctes(clean, spark=False).format(**{t: t for t in TABLES})
+@dataclass(frozen=True)
+class Star:
+    """sites (site); elements; truth, returned and promoted (site, page_id, element_id, level, k): price tables, and shipping
+    lists with a returned line, of urgent finished orders; paragraphs about promotional parts of finished orders."""
+
+    sites: DataFrame
+    elements: DataFrame
+    truth: DataFrame
+    returned: DataFrame
+    promoted: DataFrame
+
+
+def _segment(n: int, kind: str, lft: int, rgt: int, description: Column, content: Column) -> Column:
+    return F.struct(
+        F.lit(n).alias("element_id"), F.lit("segment").alias("kind"), F.lit(kind).alias("seg_type"), F.lit(lft).alias("lft"), F.lit(rgt).alias("rgt"),
+        description.alias("description"), content.alias("content"), F.lit(None).cast("long").alias("dst_page"),
+    )
+
+
+def _link(n: Column, description: Column, dst: Column) -> Column:
+    return F.struct(
+        (100 + n).cast("int").alias("element_id"), F.lit("link").alias("kind"), F.lit("link").alias("seg_type"), (11 + 2 * n).cast("int").alias("lft"),
+        (12 + 2 * n).cast("int").alias("rgt"), description.alias("description"), F.lit("").alias("content"), dst.alias("dst_page"),
+    )
+
+
+def _page(rows: DataFrame, page_id: Column, title: Column, segments: list[Column], links: Column | None = None) -> DataFrame:
+    """Elements of one page a row: the page itself, its segments (null ones are absent), its links."""
+    here = F.filter(F.array(*segments).cast(SEGMENT), lambda s: s.isNotNull())
+    page = _segment(0, "page", 0, 1_000_000_000, title, F.array_join(F.transform(here, lambda s: s.content), " "))
+    every = F.concat(F.array(page).cast(SEGMENT), here, *([links.cast(SEGMENT)] if links is not None else []))
+    return rows.select("site", page_id.alias("page_id"), F.explode(every).alias("e")).select("site", "page_id", "e.*")
+
+
+def star(spark: SparkSession, sf_dir: str, clean: bool = False) -> Star:
+    """The family as stored tables, made once in a session for each folder: a crawl that the queries then share."""
+    kept = lambda part, make: stored(make, f"star-{part}-{clean}-{sf_dir}", spark)
+    order = kept("orders", lambda: _orders(spark, sf_dir))
+    elements = kept("elements", lambda: _elements(spark, sf_dir, order, clean))
+    goal = order.filter("priority = '1-URGENT' and status = 'F' and prices is not null")
+    return Star(
+        kept("sites", lambda: order.select("site").distinct().join(table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("site")), "site", "left_semi")),
+        elements, kept("truth", lambda: _truth(goal, elements)), kept("returned", lambda: goal.filter("returned").select("site", *_place(3))),
+        kept("promoted", lambda: _promoted(spark, sf_dir, order)),
+    )
+
+
+def _orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """An order a row with all that its page shows. Lines meet by order, so no group grows with a site; ranks of a site's
+    orders come from a window, which spills."""
+    orders, lines, part = (table(spark, sf_dir, t) for t in ("orders", "lineitem", "part"))
+    day = lambda c: F.col(c).cast("date").cast("string")
+    names = part.select(F.col("p_partkey").alias("l_partkey"), "p_name")
+    own = ("l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice", "l_quantity", "l_discount", "l_shipdate")
+    line = F.struct(*own, day("l_shipdate").alias("shipped"), "l_returnflag", "l_tax", "p_name")
+    held = lines.select(*own, "l_orderkey", "l_returnflag", "l_tax").join(names, "l_partkey", "left")
+    held = held.groupBy(F.col("l_orderkey").alias("o_orderkey")).agg(F.sort_array(F.collect_list(line)).alias("ls"))
+    placed = orders.select(
+        "o_orderkey", F.col("o_custkey").alias("site"), F.col("o_orderstatus").alias("status"), F.col("o_orderpriority").alias("priority"), day("o_orderdate").alias("day"),
+        F.row_number().over(Window.partitionBy("o_custkey").orderBy("o_orderkey")).alias("k"),
+    )
+    text = lambda x: x.cast("string")
+    joined = lambda f: F.when(F.col("ls").isNotNull(), F.array_join(F.array_sort(F.transform("ls", f)), " "))
+    return placed.join(held, "o_orderkey", "left").select(
+        "o_orderkey", "site", "status", "priority", "day", "k", joined(lambda x: F.concat(F.lit("$ "), text(x.l_extendedprice))).alias("prices"),
+        joined(lambda x: F.concat_ws(" ", x.l_returnflag, x.shipped, text(x.l_quantity), text(x.l_tax))).alias("shipping"),
+        F.exists("ls", lambda x: x.l_returnflag == "R").alias("returned"), F.transform("ls", lambda x: F.struct(x.l_partkey.alias("part"), x.p_name.alias("name"))).alias("parts"),
+    )
+
+
+def _elements(spark: SparkSession, sf_dir: str, order: DataFrame, clean: bool) -> DataFrame:
+    customer, part = table(spark, sf_dir, "customer"), table(spark, sf_dir, "part")
+    goal = order.filter("priority = '1-URGENT' and status = 'F' and prices is not null")
+    text = lambda x: x.cast("string")
+    half = F.floor(F.col("site") / 2)
+    third = F.lit(0) if clean else half % 3
+    caption = F.when(third == 0, "price table").when(third == 1, "price list").otherwise("amounts")
+    sites = customer.select(F.col("c_custkey").alias("site"), F.translate(text(F.col("c_custkey")), "0123456789", "kbcdfghlmn").alias("name"), "c_mktsegment")
+    sites = sites.join(order.select("site"), "site", "left_semi")
+    first = goal.groupBy("site").agg(F.min_by("prices", "k").alias("prices"))
+    heading, table_text = F.concat_ws(" ", "name", "c_mktsegment"), F.concat(caption, F.lit(" "), "prices")
+    decoy = F.lit(False) if clean else F.col("site") % 3 == 1
+    inline = (F.col("c_mktsegment") == "BUILDING") & F.col("prices").isNotNull()
+    roots = _page(sites.join(first, "site", "left"), F.col("site") * 4, F.col("name"), [
+        _segment(1, "heading", 2, 3, heading, heading),
+        F.when(decoy, _segment(3, "paragraph", 4, 5, F.lit("price policy"), F.lit("price policy terms apply to every urgent delivery"))),
+        F.when(inline, _segment(4, "table", 6, 7, caption, table_text)),
+        _segment(2, "list", 10, 100_000_000, F.lit("history"), F.lit("")),
+    ])
+    alike = F.lit(False) if clean else F.col("site") % 5 == 0
+    name_of = F.lit(0) if clean else F.col("site") % 3
+    urgent = F.when(name_of == 0, "urgent").when(name_of == 1, "rush").otherwise("express")
+    anchor = (
+        F.when((F.col("priority") == "1-URGENT") & ((F.col("status") == "F") | alike), urgent).when(F.col("status") == "F", F.lower(F.expr("substr(priority, 3)")))
+        .when(F.col("status") == "O", "open").otherwise("pending")
+    )
+    down = order.select("site", (F.col("site") * 4).alias("page_id"), _link(F.col("k"), anchor, F.col("o_orderkey") * 4 + 1).alias("e")).select("site", "page_id", "e.*")
+    listed = F.filter(F.transform(F.coalesce("parts", F.array().cast("array<struct<part:bigint,name:string>>")), lambda x, i: F.when(x["name"].isNotNull(), _link(i + 1, x["name"], x["part"] * 4 + 2))), lambda x: x.isNotNull())
+    details = _page(order, F.col("o_orderkey") * 4 + 1, F.lit("details"), [
+        _segment(1, "heading", 2, 3, F.concat(F.lit("order "), "day"), F.concat(F.lit("order "), "day")),
+        F.when(F.col("prices").isNotNull(), _segment(2, "table", 4, 5, caption, table_text)),
+        F.when(F.col("shipping").isNotNull(), _segment(3, "list", 10, 100_000_000, F.lit("shipping"), F.concat(F.lit("shipping "), "shipping"))),
+    ], listed)
+    sold = order.select("site", F.explode(F.transform("parts", lambda x: x["part"])).alias("p_partkey")).distinct().join(part, "p_partkey")
+    about = F.concat_ws(" ", "p_name", "p_type", "p_brand", text(F.col("p_retailprice")))
+    leaves = _page(sold, F.col("p_partkey") * 4 + 2, F.col("p_name"), [_segment(1, "paragraph", 2, 3, F.col("p_name"), about)])
+    return roots.unionByName(down).unionByName(details).unionByName(leaves)
+
+
+def _place(element: int) -> list[Column]:
+    return [(F.col("o_orderkey") * 4 + 1).alias("page_id"), F.lit(element).alias("element_id"), F.lit(2).alias("level"), F.col("k").cast("long").alias("k")]
+
+
+def _truth(goal: DataFrame, elements: DataFrame) -> DataFrame:
+    inlined = elements.filter("element_id = 4 and kind = 'segment'").select("site", "page_id", "element_id", F.lit(1).alias("level"), F.lit(0).cast("long").alias("k"))
+    return goal.select("site", *_place(2)).unionByName(inlined)
+
+
+def _promoted(spark: SparkSession, sf_dir: str, order: DataFrame) -> DataFrame:
+    part = table(spark, sf_dir, "part").filter(F.col("p_type").startswith("PROMO")).select("p_partkey")
+    bought = order.filter("status = 'F'").select("site", F.explode("parts").alias("x")).select("site", F.col("x.part").alias("p_partkey")).distinct()
+    at = (F.col("p_partkey") * 4 + 2).alias("page_id"), F.lit(1).alias("element_id"), F.lit(3).alias("level"), F.col("p_partkey").alias("k")
+    return bought.join(part, "p_partkey").select("site", *at)

@@ -10,8 +10,8 @@ from pyspark.sql import functions as F
 
 #: Texts that one Arrow batch carries to a Python worker, at most; bounds the memory of workers, which keep what they once took.
 BATCH_ROWS = 512
-#: Rows a side may have, at most, to be broadcast; a larger side is joined by shuffle.
-BROADCAST_ROWS = 1_000_000
+#: Rows and bytes that a side may have, at most, to be broadcast; a larger side is joined by shuffle.
+BROADCAST_ROWS, BROADCAST_BYTES = 1_000_000, 2**25
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -38,12 +38,18 @@ def staged(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def small(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
-    """df with a broadcast hint if it has at most `rows` rows, else df as it is (its join then shuffles).
+def small(df: DataFrame, rows: int = BROADCAST_ROWS, size: int = BROADCAST_BYTES) -> DataFrame:
+    """df with a broadcast hint if it has at most `rows` rows and `size` bytes, else df as it is (its join then shuffles).
 
-    Counts at most rows + 1 rows, so give it something that is cheap to compute or staged.
+    Looks at rows + 1 rows at most, so give it something that is cheap to compute or staged.
     """
-    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
+    width = F.lit(16)
+    for f in df.schema.fields:
+        kind = f.dataType.typeName()
+        here = F.octet_length(f"`{f.name}`") if kind in ("string", "binary") else 16 * F.size(f"`{f.name}`") if kind in ("array", "map") else F.lit(8)
+        width = width + F.coalesce(here, F.lit(0))
+    n, held = df.limit(rows + 1).agg(F.count(F.lit(1)), F.coalesce(F.sum(width.cast("long")), F.lit(0))).first()
+    return F.broadcast(df) if n <= rows and held <= size else df
 
 
 def text_of(col: str = "text"):

@@ -5,18 +5,19 @@ runs between ASCII white space after A-Z are lower-cased. Shingles are hashed to
 a universal family give the minima: 40 bands of 6, which miss a pair at similarity 0.8 with probability 5e-6. Documents
 with equal sets are one class from the start, so exact copies cost one row each.
 
-No bucket's members are paired. Each member is tied to its bucket's least one, and the components of these ties are
+No bucket's members are paired, and joins deal the rows of a heavy bucket or node to several tasks. Each member is tied to its bucket's least one, and the components of these ties are
 clusters, outside of which no two documents share a bucket. A cluster is cut into tiles of bounded size by the
 sizes of their sets (sets whose sizes differ by more than the threshold allows never meet) and by a hash, however large
-it is. Two tiles meet in one task: signatures are compared first, all at once, and pairs that agree in at least
+it is. Two tiles that have members of one bucket meet in one task: signatures are compared first, all at once, and pairs that agree in at least
 SIGNATURE_SHARE of the minima (five standard deviations under the threshold) are confirmed on their whole shingle sets.
 A task emits only the links that join what it has not joined yet, so a group of many near copies gives about as many
 rows as it has members, and every link between different texts is looked at. Components of classes come from the
 confirmed links. All components are found by alternating large-star and small-star steps.
 
 Defined results: a null or empty text, or one without words, has no shingles and no links; a row without an id is
-linked with nothing and has itself as its component (null); rows that share an id are one document; other columns are
-not read; an empty table gives an empty result.
+linked with nothing and has itself as its component (null); rows that share an id are one document, which is linked with
+whatever any of its texts is linked with, each row with the size of its own set; other columns are not read; an empty
+table gives an empty result. Sets are compared as sets of 64-bit hashes of shingles, equal ones by 128 bits of theirs.
 """
 
 from __future__ import annotations
@@ -34,6 +35,8 @@ from segseek.llm.common import small, small_batches, staged, text_of
 SIGNATURE_SHARE = 0.64
 #: Documents, and shingles, of a tile, about.
 TILE, TILE_SHINGLES = 512, 65_536
+#: Rows of a key that one task takes in a join, at least, and keys that may have more, at most.
+HEAVY, MOST_HEAVY = 1024, 50_000
 
 
 @dataclass(frozen=True)
@@ -91,6 +94,11 @@ class Shingler:
         return np.unique(mixed_bits(total))
 
 
+def set_hash(x: np.ndarray) -> tuple[int, int] | tuple[None, None]:
+    """128 bits of a set of shingle hashes, by its sum and by the exclusive or of its mixed members."""
+    return (int(x.sum(dtype=np.uint64).view(np.int64)), int(np.bitwise_xor.reduce(mixed_bits(x)).view(np.int64))) if len(x) else (None, None)
+
+
 def signer(cfg: MinHashConfig):
     """A function from shingles to minima (uint32)."""
     n = cfg.bands * cfg.rows
@@ -124,8 +132,8 @@ def sketches(docs: DataFrame, cfg: MinHashConfig) -> DataFrame:
                     continue
                 m = minima(x)
                 keys = mixed_bits((m.reshape(cfg.bands, cfg.rows) * factors).sum(axis=1, dtype=np.uint64) + place)
-                s1.append(int(x.sum(dtype=np.uint64).view(np.int64)))
-                s2.append(int(np.bitwise_xor.reduce(mixed_bits(x)).view(np.int64)))
+                a, b = set_hash(x)
+                s1.append(a), s2.append(b)
                 bands.append(keys.view(np.int64))
                 sigs.append(m.astype(np.uint8).tobytes())
             yield pd.DataFrame({
@@ -137,17 +145,29 @@ def sketches(docs: DataFrame, cfg: MinHashConfig) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long"), text_of().alias("text")).mapInPandas(sketch, schema)
 
 
+def spread_join(rows: DataFrame, side: DataFrame, key: str, n: str) -> DataFrame:
+    """rows.join(side, key), where side has a row for each key and in column n how many rows have it. The rows of a key that has
+    many are dealt to several tasks, each with a copy of the key's row of side."""
+    total = side.agg(F.sum(n)).first()[0] or 0
+    limit = max(HEAVY, total // MOST_HEAVY)
+    heavy = F.broadcast(side.filter(F.col(n) > limit).select(key, F.ceil(F.col(n) / limit).cast("int").alias("_parts")))  # at most MOST_HEAVY rows
+    others = [c for c in rows.columns if c != key]
+    part = F.coalesce(F.pmod(F.xxhash64(*others), F.col("_parts")).cast("int"), F.lit(0))
+    dealt = rows.join(heavy, key, "left").withColumn("_part", part).drop("_parts")
+    copies = side.withColumn("_part", F.explode(F.sequence(F.lit(0), F.greatest(F.ceil(F.col(n) / limit).cast("int"), F.lit(1)) - 1)))
+    return dealt.join(copies.drop(n), [key, "_part"]).drop("_part")
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(node, component) of every node of the undirected edges (a, b); the component is named by its least node."""
     edges = staged(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).filter("u <> v").distinct(), "star")
     before = None
     while True:
         both = edges.union(edges.select("v", "u").toDF("u", "v"))
-        mins = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
-        large = both.join(mins, "u").filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
-        mins = large.groupBy("u").agg(F.min("v").alias("m"))
-        joined = large.join(mins, "u")
-        linked = joined.filter("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        mins = staged(both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"), F.count(F.lit(1)).alias("n")), "star-mins")
+        large = staged(spread_join(both, mins, "u", "n").filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct(), "star-large")
+        mins = staged(large.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")), "star-mins")
+        linked = spread_join(large, mins, "u", "n").filter("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         edges = staged(linked.union(mins.select("u", F.col("m").alias("v"))).distinct(), "star")
         now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == before:
@@ -157,53 +177,77 @@ def components(edges: DataFrame) -> DataFrame:
     return nodes.union(edges.select("v", "v").distinct()).distinct()
 
 
-def clusters(reps: DataFrame) -> DataFrame:
-    """(node, component) of the classes that share a bucket with another, by ties to the least member of each bucket."""
-    w = Window.partitionBy("key")
+def buckets(reps: DataFrame) -> DataFrame:
+    """(rep, key, least) of the classes in each bucket that holds more than one, staged."""
     rows = reps.select("rep", F.explode("bands").alias("key"))
-    tied = rows.select("rep", F.min("rep").over(w).alias("least")).filter("rep <> least").distinct()
-    return components(tied.select(F.col("rep").alias("a"), F.col("least").alias("b")))
+    held = rows.groupBy("key").agg(F.min("rep").alias("least"), F.max("rep").alias("most"), F.count(F.lit(1)).alias("n"))
+    held = staged(held.filter("least <> most").drop("most"), "buckets")
+    return staged(spread_join(rows, held, "key", "n"), "bucket-members")
+
+
+def clusters(members: DataFrame) -> DataFrame:
+    """(node, component) of the classes that share a bucket with another, by ties to the least member of each bucket."""
+    return components(members.filter("rep <> least").select(F.col("rep").alias("a"), F.col("least").alias("b")).distinct())
+
 
+NAMES = ["cluster", "band", "part"]
 
-def tiles(docs: DataFrame, reps: DataFrame, cfg: MinHashConfig, tile: int) -> DataFrame:
-    """(cluster, band, part, ids, sizes, sigs, sets): the classes of a cluster, packed; band tells the sizes' order."""
+
+def dealt(reps: DataFrame, members: DataFrame, cfg: MinHashConfig, tile: int) -> DataFrame:
+    """(rep, s1, s2, sig, cluster, band, part): the classes that share a bucket, dealt to tiles; band tells the sizes' order."""
     step = float(np.log(100 / cfg.percent) + 1e-9)
-    held = reps.join(clusters(reps), reps.rep == F.col("node")).select(
-        F.col("rep").alias("doc_id"), "sig", F.col("component").alias("cluster"), "n_shingles",
+    held = reps.join(clusters(members), reps.rep == F.col("node")).select(
+        "rep", "s1", "s2", "sig", F.col("component").alias("cluster"), "n_shingles",
         F.floor(F.log(F.col("n_shingles").cast("double")) / step).alias("band"),
     )
     held = staged(held, "clustered")
     sizes = held.groupBy("cluster", "band").agg(
         F.ceil(F.greatest(F.count(F.lit(1)) / tile, F.sum("n_shingles") / TILE_SHINGLES)).alias("parts")
     )
-    held = held.join(sizes, ["cluster", "band"]).withColumn("part", F.pmod(F.xxhash64("doc_id"), F.col("parts")))
-    held = staged(held.drop("parts", "n_shingles"), "tiled")
-    texts = docs.select(F.col("doc_id").cast("long"), text_of().alias("text")).join(small(held.select("doc_id")), "doc_id", "left_semi")
-    rows = held.join(texts.groupBy("doc_id").agg(F.first("text").alias("text")), "doc_id")
-    names = ["cluster", "band", "part"]
-    rows = rows.repartition(*names).sortWithinPartitions(*names)
+    held = held.join(small(staged(sizes, "tile-counts")), ["cluster", "band"]).withColumn("part", F.pmod(F.xxhash64("rep", "s1"), F.col("parts")))
+    return staged(held.drop("parts", "n_shingles"), "tiled")
+
+
+def meetings(held: DataFrame, members: DataFrame) -> DataFrame:
+    """(cluster, band, part, o_band, o_part) of the tiles to compare: those with members of one bucket, of like sizes."""
+    seats = members.select("rep", "key").join(held.select("rep", *NAMES), "rep").select("key", *NAMES).distinct()
+    other = seats.select("key", "cluster", F.col("band").alias("o_band"), F.col("part").alias("o_part"))
+    near = (F.col("band") == F.col("o_band")) & (F.col("part") <= F.col("o_part")) | (F.col("band") + 1 == F.col("o_band"))
+    return seats.join(other, ["key", "cluster"]).filter(near).select(*NAMES, "o_band", "o_part").distinct()
+
+
+def tiles(docs: DataFrame, held: DataFrame, cfg: MinHashConfig) -> DataFrame:
+    """(cluster, band, part, ids, sizes, sigs, sets): the classes of a tile, packed, with their whole sets.
+
+    Sets are made from the texts anew. Where rows that share an id have unlike texts, a class takes the one it stands for.
+    """
+    texts = docs.select(F.col("doc_id").cast("long").alias("rep"), text_of().alias("text")).join(small(held.select("rep")), "rep", "left_semi")
+    rows = held.join(texts, "rep").repartition(*NAMES).sortWithinPartitions(*NAMES, "rep")
 
     def pack(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        shingler, key, ids, sigs, sets = Shingler(cfg.words), None, [], [], []
+        shingler, key, ids, sigs, sets, seen = Shingler(cfg.words), None, [], [], [], set()
 
         def packed() -> pd.DataFrame:
             return pd.DataFrame([{
-                **dict(zip(names, key, strict=True)), "ids": np.array(ids, np.int64).tobytes(), "sigs": b"".join(sigs),
+                **dict(zip(NAMES, key, strict=True)), "ids": np.array(ids, np.int64).tobytes(), "sigs": b"".join(sigs),
                 "sizes": np.array([len(x) for x in sets], np.int64).tobytes(), "sets": b"".join(x.tobytes() for x in sets),
             }])
 
         for pdf in batches:
-            for c, b, p, i, sig, text in zip(*(pdf[x] for x in (*names, "doc_id", "sig", "text")), strict=True):
+            for c, b, p, i, s1, s2, sig, text in zip(*(pdf[x] for x in (*NAMES, "rep", "s1", "s2", "sig", "text")), strict=True):
                 if key is not None and key != (c, b, p):
                     yield packed()
-                    ids, sigs, sets = [], [], []
+                    ids, sigs, sets, seen = [], [], [], set()
                 key = c, b, p
-                ids.append(i), sigs.append(sig), sets.append(shingler.shingles(text))
+                made = shingler.shingles(text)
+                if (i, s1, s2) not in seen and set_hash(made) == (s1, s2):
+                    seen.add((i, s1, s2))
+                    ids.append(i), sigs.append(sig), sets.append(made)
         if key is not None:
             yield packed()
 
     schema = "cluster long, band long, part long, ids binary, sizes binary, sigs binary, sets binary"
-    return rows.select(*names, "doc_id", "sig", "text").mapInPandas(pack, schema)
+    return rows.select(*NAMES, "rep", "s1", "s2", "sig", "text").mapInPandas(pack, schema)
 
 
 class Tile:
@@ -266,10 +310,12 @@ def spanning(x: Tile, y: Tile, same: bool, percent: int) -> list[tuple[int, int]
 
 def links(docs: DataFrame, reps: DataFrame, cfg: MinHashConfig, tile: int = TILE) -> DataFrame:
     """Confirmed links (a, b) between classes that join all classes which confirmed links of any kind would join."""
-    packed = staged(tiles(docs, reps, cfg, tile), "tiles")
+    members = buckets(reps)
+    held = dealt(reps, members, cfg, tile)
+    packed = staged(tiles(docs, held, cfg), "tiles")
     other = packed.select("cluster", *[F.col(c).alias(f"o_{c}") for c in packed.columns[1:]])
-    near = (F.col("band") == F.col("o_band")) & (F.col("part") <= F.col("o_part")) | (F.col("band") + 1 == F.col("o_band"))
-    met = packed.join(other, "cluster").filter(near).repartition("cluster", "band", "part", "o_band", "o_part")
+    pairs = staged(meetings(held, members), "meetings")
+    met = pairs.join(packed, NAMES).join(other, ["cluster", "o_band", "o_part"]).repartition(*NAMES, "o_band", "o_part")
 
     def meet(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
@@ -291,10 +337,12 @@ def near_duplicates(docs: DataFrame, cfg: MinHashConfig = MinHashConfig()) -> Da
         F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n_shingles"), F.first("bands").alias("bands"), F.first("sig").alias("sig"),
     )
     reps = staged(reps, "classes")
-    labels = components(links(docs, reps, cfg))
-    classes = reps.join(labels, reps.rep == labels.node, "left").select(
-        "s1", "s2", F.coalesce("component", "rep").alias("component_id")
-    )
+    named = reps.select("s1", "s2", "rep")
+    shared = rows.filter("n_shingles > 0 and doc_id is not null").select("doc_id", "s1", "s2").groupBy("doc_id").agg((F.min(F.struct("s1", "s2")) != F.max(F.struct("s1", "s2"))).alias("unlike"))
+    shared = staged(rows.join(small(staged(shared.filter("unlike").select("doc_id"), "shared-ids")), "doc_id", "left_semi").select("doc_id", "s1", "s2").distinct(), "shared-rows")
+    one = shared.join(named, ["s1", "s2"]).select(F.col("doc_id").alias("a"), F.col("rep").alias("b")).filter("a <> b")  # a row's id and its class are one
+    labels = staged(components(links(docs, reps, cfg).unionByName(one)), "labels")
+    classes = reps.join(labels, reps.rep == labels.node, "left").select("s1", "s2", F.coalesce("component", "rep").alias("component_id"))
     joined = rows.select("doc_id", "n_shingles", "s1", "s2").join(staged(classes, "class-components"), ["s1", "s2"], "left")
     linked = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
     return joined.select("doc_id", "n_shingles", linked.alias("component_id")).withColumn(
@@ -303,6 +351,13 @@ def near_duplicates(docs: DataFrame, cfg: MinHashConfig = MinHashConfig()) -> Da
 
 
 def deduplicated(docs: DataFrame, cfg: MinHashConfig = MinHashConfig()) -> DataFrame:
-    """docs without the rows that are near-duplicates of a kept document; of rows that share an id, all stay."""
+    """docs without the rows that are near-duplicates of a kept document. Of rows that repeat with one id and text one stays;
+    rows without an id all stay."""
     gone = near_duplicates(docs, cfg).filter(~F.col("kept")).select("doc_id").distinct()
-    return docs.join(small(staged(gone, "duplicates")), "doc_id", "left_anti").select(*[f"`{c}`" for c in docs.columns])
+    kept = docs.join(small(staged(gone, "duplicates")), "doc_id", "left_anti").select(*[f"`{c}`" for c in docs.columns])
+    again = staged(docs.filter("doc_id is not null").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("doc_id"), "repeated-ids")
+    if again.isEmpty():
+        return kept
+    again = small(again)
+    once = kept.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"]).select(*[f"`{c}`" for c in docs.columns])
+    return kept.join(again, "doc_id", "left_anti").select(*[f"`{c}`" for c in docs.columns]).unionByName(once)

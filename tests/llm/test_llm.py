@@ -5,6 +5,7 @@ from __future__ import annotations
 import hashlib
 import random
 import re
+import unicodedata
 import zlib
 from collections import Counter, defaultdict
 
@@ -72,10 +73,24 @@ def test_edited_fingerprints(spark):
     rows = sorted((r["doc_id"], r["text"]) for r in table.collect())
     for (i, a), (_, b) in zip(rows, rows[1:] + rows[:1], strict=True):
         h = len(a) // 2
+        edited = a[: len(a) - h] + b[:h]
+        canon = [" ".join(unicodedata.normalize("NFKC", t).casefold().split()) for t in (a, edited, b)]
+        hashes = [f"{xxhash.xxh64(c.encode(), seed=42).intdigest():016x}" for c in canon]
+        assert got[i]["fingerprint"][:16] == hashes[0] and got[i]["edited_fingerprint"][:16] == hashes[1]
+        assert (got[i]["near_edited"], got[i]["near_next"]) == (float(canon[0] == canon[1]), float(canon[0] == canon[2]))
         assert got[i]["edited_sha256"] == hashlib.sha256((a[: len(a) - h] + b[:h]).encode()).hexdigest() and got[i]["n_chars"] == len(a)
     assert fingerprints.edited_fingerprints(table.limit(0)).count() == 0
 
 
+def test_next_document_with_one_far_id(spark):
+    rows = spark.range(3000).selectExpr("id as doc_id", "concat('text ', id) as text").union(spark.createDataFrame([(2**62, "far")], "doc_id long, text string"))
+    ids = [(k, 0) for k in range(0, 3000, 100)]
+    places = rows.select(fingerprints.place(F.struct(F.col("doc_id").alias("d"), F.lit(1).cast("long").alias("h")), ids).alias("p")).groupBy("p").count().collect()
+    assert len(places) == 30 and max(r["count"] for r in places) == 101
+    got = fingerprints.with_next(rows, 500).orderBy("doc_id").collect()
+    assert [r["next_text"] for r in got] == [r["text"] for r in got[1:]] + ["text 0"]
+
+
 def test_mixing(spark, docs):
     rows = mixing.decisions(docs).collect()
     assert len(rows) == len(ROWS) and {r["source"] for r in rows} == {"", "a", "b", "c"}
@@ -116,7 +131,7 @@ def test_minhash_edges(spark, docs):
     assert got[4] == [(1, 4, True)] * 2 and got[5] == [(1, 4, False)] and got[7][0][1:] == (6, False)
     assert got[None][0][1:] == (None, True) and got[9] == [(1, 9, True)]
     kept = minhash.deduplicated(docs)
-    assert kept.columns == docs.columns and kept.count() == len(ROWS) - 2
+    assert kept.columns == docs.columns and kept.count() == len(ROWS) - 3
     assert minhash.near_duplicates(docs.limit(0)).count() == 0
 
 
@@ -130,13 +145,30 @@ def test_minhash_chains_over_tiles(spark):
             words[int(rng.integers(0, 400))] = f"n{i}_{int(rng.integers(0, 10**6))}"
     df = spark.createDataFrame(rows, "doc_id long, text string")
     cfg = minhash.MinHashConfig(words=4)
-    reps = minhash.sketches(df, cfg).filter("n_shingles > 0").selectExpr("doc_id as rep", "n_shingles", "bands", "sig")
+    reps = minhash.sketches(df, cfg).filter("n_shingles > 0").selectExpr("doc_id as rep", "n_shingles", "s1", "s2", "bands", "sig")
     edges = minhash.links(df, reps, cfg, tile=7)
     comp = {r["node"]: r["component"] for r in minhash.components(edges).collect()}
     want = naive_components(rows, 4, 80)
     assert {i: comp.get(i, i) for i, _ in rows} == {i: c for i, (_, c) in want.items()}
 
 
+def test_minhash_rows_that_share_an_id(spark):
+    """They are one document, linked with what any of its texts is linked with, in whatever order the rows come."""
+    a, b = BASE * 2, BASE.replace("t", "q") * 2
+    rows = [(1, a), (1, b), (2, a + "extra"), (3, b), (4, BASE.upper().replace("E", "z")), (0, b)]
+    for order in (rows, rows[::-1]):
+        got = by_id(minhash.near_duplicates(spark.createDataFrame(order, "doc_id long, text string")), "component_id")
+        assert {i: {c for (c,) in x} for i, x in got.items()} == {0: {0}, 1: {0}, 2: {0}, 3: {0}, 4: {4}}
+
+
+def test_heavy_keys_are_dealt_to_several_tasks(spark, monkeypatch):
+    monkeypatch.setattr(minhash, "HEAVY", 4)
+    star = spark.createDataFrame([(k, 0) for k in range(1, 60)] + [(100, 101)], "a long, b long")
+    assert {(r["node"], r["component"]) for r in minhash.components(star).collect()} == {(k, 0) for k in range(60)} | {(100, 100), (101, 100)}
+    side = spark.createDataFrame([(0, 5, 59)], "b long, m long, n long")
+    assert minhash.spread_join(star, side, "b", "n").count() == 59
+
+
 @settings(max_examples=8, deadline=None)
 @given(st.lists(st.tuples(st.integers(0, 12), st.integers(0, 12)), min_size=1, max_size=14))
 def test_components(spark, pairs):
@@ -157,6 +189,24 @@ def test_topk_edges(spark):
     assert topk.top_k(v.limit(0), v.limit(0)).count() == 0
 
 
+def test_topk_over_a_grid_of_cells(spark, monkeypatch):
+    """Many shards and blocks of unlike lengths, repeated queries, and values beyond exact doubles, against brute force."""
+    monkeypatch.setattr(topk, "SHARD_ROWS", 7)
+    monkeypatch.setattr(topk, "BLOCK_ROWS", 3)
+    rng = np.random.default_rng(2)
+    rows = [(i, rng.normal(size=3 + i % 2).round(1).tolist()) for i in range(160)] + [(400, [1e7, -1e7, 1e7]), (401, [1e7, 1e7, 1e7])]
+    v = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    q = v.filter("vec_id % 20 = 0")
+    got = sorted(tuple(r) for r in topk.top_k(v, q.union(q), k=5, cell=2).collect())
+    whole = {i: [int(np.floor(64 * x)) for x in e] for i, e in rows}
+    want = []
+    for i, e in whole.items():
+        if i % 20 == 0:
+            scored = sorted((-sum(a * b for a, b in zip(e, o, strict=True)), j) for j, o in whole.items() if j != i and len(o) == len(e))[:5]
+            want += [(i, r, j, -s) for r, (s, j) in enumerate(scored, 1)]
+    assert got == sorted(want)
+
+
 @settings(max_examples=60, deadline=None)
 @given(st.sets(st.integers(-(2**62), 2**62), max_size=300))
 def test_perfect_hash(keys):
@@ -167,13 +217,13 @@ def test_perfect_hash(keys):
 
 def test_token_store(spark, docs):
     path = queries.tokenizer_path("byte_bpe_50k.json")
-    manifest = token_store.write(docs, path, shard_rows=3)
+    manifest = token_store.write(docs, path, shard_ids=20)
+    assert manifest.count() > 1
     got = token_store.read(manifest).collect()
     assert len(got) == len(ROWS) and all(r["keyed"] for r in got)
     from tokenizers import Tokenizer
 
     model = Tokenizer.from_file(path)
-    model.encode_special_tokens = True
     start = 0
     ordered = sorted(got, key=lambda r: r["start"])
     rows = sorted(((r[0] if r[0] is not None else token_store.NULL_KEY, r[1] or "") for r in ROWS))
@@ -187,6 +237,25 @@ def test_token_store(spark, docs):
     assert token_store.read(token_store.write(docs.limit(0), path)).count() == 0
 
 
+def test_token_store_special_tokens_and_the_whole_table(spark):
+    """Every text of the table, and texts that hold the vocabulary's special token, as the library has them by default."""
+    from tokenizers import Tokenizer
+
+    path = queries.tokenizer_path("byte_bpe_50k.json")
+    model = Tokenizer.from_file(path)
+    special = next(t.content for t in model.get_added_tokens_decoder().values())
+    table = [(r["doc_id"], r["text"] or "") for r in spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text").collect()]
+    table += [(10**6 + k, t) for k, t in enumerate([f"hello {special} world", special, f"x{special}{special} y", special[:-1], f"{special[:5]} {special[5:]}"])]
+    manifest = token_store.write(spark.createDataFrame(table, "doc_id long, text string"), path, shard_ids=20_000)
+    start, got = 0, {r["doc_id"]: r for r in token_store.read(manifest).collect()}
+    for i, text in sorted(table):
+        ids = [*model.encode(text, add_special_tokens=False).ids, 2]
+        assert (got[i]["start"], got[i]["n_tokens"], got[i]["keyed"]) == (start, len(ids), True) and got[i]["ids_crc32"] == zlib.crc32(np.array(ids, "<u4").tobytes())
+        start += len(ids)
+    ends = token_store.lookup(manifest, spark.createDataFrame([(i,) for i, _ in table[::7]], "doc_id long")).collect()
+    assert {r["doc_id"]: list(r["ids"]) for r in ends} == {i: [*model.encode(t, add_special_tokens=False).ids, 2] for i, t in table[::7]}
+
+
 @pytest.mark.parametrize("same_hash", [False, True])
 def test_encoder(monkeypatch, same_hash):
     monkeypatch.setattr(token_store, "MEMORY", 300)

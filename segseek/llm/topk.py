@@ -1,27 +1,31 @@
 """Exact top-k search by integer inner product.
 
-Vectors are packed into tiles: shards of the candidates and blocks of the queries, both matrices in one binary value.
-Each query block meets each shard once (a stated query set against all rows, in blocks); a tile's product is one matrix
-product, a partial selection keeps k candidates a query, and a tree with a fan of FAN lists merges them.
+Vectors are packed into tiles: shards of the candidates and blocks of the queries. Shards and blocks are dealt to the rows
+and columns of a grid, whose cells hold about CELL of each, so a cell's size is bounded and no key is hot however few
+lengths the vectors have. A cell streams its shards past its blocks (a stated query set against all rows, in blocks): each
+tile's product is one matrix product, a partial selection keeps k candidates a query, and the cell keeps a running list
+for each query. A tree with a fan of FAN merges the cells' lists.
 
 Defined results: components become floor(scale * x); vectors that are null or hold a null or non-finite component take
 no part; only vectors of equal length are compared; ties go to the smaller id; a query with fewer candidates than k
 gets all; rows without an id take no part; repeated rows with one id are one candidate each, and a query never meets
-a candidate with its own id.
+a candidate with its own id; query rows that repeat with one id and vector are one query, those with one id and unlike
+vectors one each.
 """
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from segseek.llm.common import staged
 
-SHARD_ROWS, BLOCK_ROWS, FAN = 4096, 2048, 8
+SHARD_ROWS, BLOCK_ROWS, FAN, CELL = 4096, 2048, 8, 8
 
 
 def usable(vectors: DataFrame) -> DataFrame:
@@ -68,43 +72,77 @@ def best(scores: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
     return places[np.argsort(-scores[places], kind="stable")]
 
 
-def top_k(vectors: DataFrame, queries: DataFrame, k: int = 20, scale: float = 64.0) -> DataFrame:
+def products(x: np.ndarray, y: np.ndarray, peak: float) -> np.ndarray:
+    """Exact inner products of rows; values beyond the integers that doubles hold go through Python's."""
+    if peak * max(x.shape[1], 1) < 2**53:
+        return y @ x.T
+    x, y = (np.array([[int(c) for c in r] for r in m], object).reshape(m.shape) for m in (x, y))
+    return y @ x.T
+
+
+class Block:
+    """Queries of a cell and the best of the shards that went past them."""
+
+    def __init__(self, name: int, dim: int, n: int, ids: bytes, m: bytes, peak: float) -> None:
+        self.name, self.dim, self.peak, self.ids = name, dim, peak, np.frombuffer(ids, np.int64)
+        self.m = np.frombuffer(m, np.float64).reshape(n, dim)
+        self.best: list[list[tuple]] = [[] for _ in range(n)]
+
+    def meet(self, ids: np.ndarray, x: np.ndarray, peak: float, k: int) -> None:
+        for at in range(0, len(self.ids), 256):
+            part = products(x, self.m[at : at + 256], peak * self.peak)
+            for i, row in enumerate(part, at):
+                others = ids != self.ids[i]
+                row, own = (row[others], ids[others]) if not others.all() else (row, ids)
+                if row.dtype == object:
+                    new = sorted((-int(s), int(j)) for s, j in zip(row, own, strict=True))[:k]
+                else:
+                    new = [(-int(row[j]), int(own[j])) for j in best(row, own, k)]
+                self.best[i] = sorted(self.best[i] + new)[:k]
+
+
+def top_k(vectors: DataFrame, queries: DataFrame, k: int = 20, scale: float = 64.0, cell: int = CELL) -> DataFrame:
     """(query_id, rank, vec_id, score): for each row of queries the k best rows of vectors with another id."""
-    shards = staged(tiles(usable(vectors), SHARD_ROWS, scale), "shards").withColumn("shard", F.monotonically_increasing_id())
-    blocks = staged(tiles(usable(queries), BLOCK_ROWS, scale), "blocks")
-    q = blocks.select("dim", *[F.col(c).alias(f"q_{c}") for c in ("n", "ids", "m", "peak")])
-    pairs = shards.join(q.hint("shuffle_hash"), "dim").repartition(F.col("shard"), F.xxhash64("q_ids"))
+    shards = staged(tiles(usable(vectors), SHARD_ROWS, scale), "shards")
+    blocks = staged(tiles(usable(queries).distinct(), BLOCK_ROWS, scale), "blocks")
+    across, down = (max(1, -(-df.count() // cell)) for df in (shards, blocks))
+    at = lambda n: F.pmod(F.xxhash64("ids", "dim"), F.lit(n))
+    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long")))
+    tile = ["dim", "n", "ids", "m", "peak"]
+    left = shards.select(at(across).cast("long").alias("gs"), every(down).alias("gb"), F.lit(1).alias("side"), *tile)
+    right = blocks.select(every(across).alias("gs"), at(down).cast("long").alias("gb"), F.lit(0).alias("side"), *tile)
+    n = min(across * down, max(10_000, 4 * vectors.sparkSession.sparkContext.defaultParallelism))
+    cells = left.unionByName(right).repartition(n, "gs", "gb").sortWithinPartitions("gs", "gb", "side")
 
     def multiply(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        here, held = None, []
+
+        def lists() -> pd.DataFrame:
+            rows = [(int(q), b.name, i, here[0], [{"s": s, "i": j} for s, j in found]) for b in held for i, (q, found) in enumerate(zip(b.ids, b.best, strict=True)) if found]
+            return pd.DataFrame(rows, columns=["query_id", "block", "row", "place", "list"])
+
         for pdf in batches:
             for t in pdf.itertuples(index=False):
-                ids, qids = np.frombuffer(t.ids, np.int64), np.frombuffer(t.q_ids, np.int64)
-                x = np.frombuffer(t.m, np.float64).reshape(t.n, t.dim)
-                y = np.frombuffer(t.q_m, np.float64).reshape(t.q_n, t.dim)
-                exact = t.peak * t.q_peak * max(t.dim, 1) < 2**53  # else integers of any size
-                if not exact:
-                    x, y = (np.array([[int(c) for c in r] for r in m], object) for m in (x, y))
-                out = []
-                for at in range(0, t.q_n, 256):
-                    part = y[at : at + 256] @ x.T
-                    for row, qid in zip(part, qids[at : at + 256], strict=True):
-                        others = ids != qid
-                        row, own = (row[others], ids[others]) if not others.all() else (row, ids)
-                        p = best(np.asarray(row, np.float64) if exact else row, own, k)
-                        out.append((qid, [{"s": -int(row[j]), "i": int(own[j])} for j in p]))
-                yield pd.DataFrame(out, columns=["query_id", "list"]).assign(part=t.shard)
-
-    schema = "query_id long, list array<struct<s:long,i:long>>, part long"
-    lists = staged(pairs.select("dim", "n", "ids", "m", "peak", "shard", "q_n", "q_ids", "q_m", "q_peak").mapInPandas(multiply, schema), "lists")
-    names = Window.orderBy("part")
-    order = lists.select("part").distinct().withColumn("place", F.row_number().over(names) - 1)  # a row for each shard
-    lists = lists.join(order, "part").select("query_id", "list", "place")
-    n = shards.count()
+                if here != (t.gs, t.gb):
+                    if held:
+                        yield lists()
+                    here, held = (t.gs, t.gb), []
+                if t.side == 0:
+                    held.append(Block(zlib.crc32(t.m, zlib.crc32(t.ids)), t.dim, t.n, t.ids, t.m, t.peak))
+                    continue
+                ids, x = np.frombuffer(t.ids, np.int64), np.frombuffer(t.m, np.float64).reshape(t.n, t.dim)
+                for b in held:
+                    if b.dim == t.dim:
+                        b.meet(ids, x, t.peak, k)
+        if held:
+            yield lists()
+
+    schema = "query_id long, block long, row int, place long, list array<struct<s:long,i:long>>"
+    lists, n = staged(cells.mapInPandas(multiply, schema), "lists"), across
+    keys = ["query_id", "block", "row"]
     while n > 1:
-        merged = lists.groupBy("query_id", F.floor(F.col("place") / FAN).alias("place")).agg(
-            F.slice(F.array_sort(F.flatten(F.collect_list("list"))), 1, k).alias("list")
-        )
-        lists, n = merged.select("query_id", "list", "place"), -(-n // FAN)
+        merged = lists.groupBy(*keys, F.floor(F.col("place") / FAN).alias("place")).agg(F.slice(F.array_sort(F.flatten(F.collect_list("list"))), 1, k).alias("list"))
+        lists, n = merged, -(-n // FAN)
     return lists.select("query_id", F.posexplode("list").alias("p", "e")).select(
         "query_id", (F.col("p") + 1).cast("int").alias("rank"), F.col("e.i").alias("vec_id"), (-F.col("e.s")).alias("score")
     )

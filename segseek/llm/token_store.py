@@ -6,8 +6,10 @@ hash. The hash is built in levels: a key sits at the first level at which no oth
 and its slot is the number of occupied places before it. Each slot holds a fingerprint of its key and the entry it leads
 to, so a lookup touches a fixed number of places and a foreign key is told by its fingerprint, then by the stored key.
 
-Shards are cut by ranges of doc_id, so that reading them in order gives ascending ids. A task writes under a name of
-its own and then renames, so a task that runs twice leaves one file. Files lie in the folder that the cluster shares.
+Tasks take ranges of doc_id, and a task closes a shard when it holds SHARD_IDS ids, so memory is bounded and reading the
+shards in order gives ascending ids. A task writes under a name of its own and then renames, so a task that runs twice
+leaves one file. Files lie in the folder that the cluster shares. A keyed read takes a shard's header and index and then
+the ids of the entry alone.
 
 Defined results: a null text is the empty text and has the end id alone; null ids come first; rows that share an id are
 stored one after the other, by text, and the key leads to the first of them and their number; an empty table makes no
@@ -39,7 +41,12 @@ from segseek.llm.common import shared_dir, small_batches, staged, text_of
 MAGIC = b"TOKSHARD"
 #: Stands for a null id; int64 ids never reach it in practice, and a real one would share its place.
 NULL_KEY = -(2**63)
-SHARD_ROWS = 2048
+#: Ids of a shard, about, and bytes of text that a task reads, about, so that tasks and files stay few as the corpus grows.
+SHARD_IDS = 8_000_000
+TASK_BYTES = 2**30
+#: Tasks that a small corpus is dealt to, for each core there is; none is given less than LEAST_BYTES of text.
+TASKS_A_CORE = 16
+LEAST_BYTES = 2**22
 #: Pre-tokens that an encoder remembers, at most; when there are more, the half of them met most often stays.
 MEMORY = 400_000
 #: Characters of texts that are cut into pre-tokens together, about; a longer text is taken alone.
@@ -174,7 +181,9 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
-        self.model.encode_special_tokens = True
+        #: Texts that hold one of these go to the library whole: it knows how they take the characters around them.
+        added = [t.content for t in self.model.get_added_tokens_decoder().values()]
+        self.added = re.compile("|".join(map(re.escape, sorted(added, key=len, reverse=True))) or r"(?!)")
         self.size = self.model.get_vocab_size()
         self.kind = np.uint16 if self.size <= 2**16 else np.uint32
         self.bytes = np.array([len(self.model.id_to_token(i) or "") for i in range(self.size)])  # a character a byte
@@ -322,7 +331,7 @@ class Encoder:
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
         out: list[np.ndarray | None] = [None] * len(texts)
-        plain = [i for i, t in enumerate(texts) if self.PLAIN.fullmatch(t)]
+        plain = [i for i, t in enumerate(texts) if self.PLAIN.fullmatch(t) and not self.added.search(t)]
         upto = np.cumsum([len(texts[i]) for i in plain], dtype=np.int64) // TOGETHER
         for _, part in itertools.groupby(range(len(plain)), upto.__getitem__):
             part = [plain[k] for k in part]
@@ -346,37 +355,49 @@ def encoder_of(path: str) -> Encoder:
     return Encoder(path)
 
 
-def write(docs: DataFrame, tokenizer: str, end_id: int = 2, folder: str | None = None, shard_rows: int = SHARD_ROWS) -> DataFrame:
-    """Write the shards of docs (doc_id, text); gives the manifest (shard, path, n_docs, n_ids, first_id), staged."""
+def write(docs: DataFrame, tokenizer: str, end_id: int = 2, folder: str | None = None, shard_ids: int = SHARD_IDS) -> DataFrame:
+    """Write the shards of docs (doc_id, text); gives the manifest (shard, path, n_docs, n_ids, first_id, last_id), staged."""
     folder = folder or f"{shared_dir(docs.sparkSession)}/tokens-{uuid.uuid4().hex}"
     rows = small_batches(docs).select(F.col("doc_id").cast("long"), text_of().alias("text"))
-    n = max(1, -(-rows.count() // shard_rows))
-    dealt = rows.repartitionByRange(n, F.col("doc_id").asc_nulls_first())
+    size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    spread = min(TASKS_A_CORE * docs.sparkSession.sparkContext.defaultParallelism, size // LEAST_BYTES)
+    dealt = rows.repartitionByRange(max(1, spread, -(-size // TASK_BYTES)), F.col("doc_id").asc_nulls_first())
     ordered = dealt.sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
 
-    def shard(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def shards(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         encoder = encoder_of(tokenizer)
         kind = np.uint16 if max(encoder.size, end_id + 1) <= 2**16 else np.uint32
-        end, keys, lengths, parts = np.array([end_id], kind), [], [], []
+        end, task = np.array([end_id], kind), TaskContext.get().partitionId()
+        keys, lengths, parts, held, done = [], [], [], 0, 0
+
+        def closed() -> pd.DataFrame:
+            offsets = np.concatenate([[0], np.cumsum(lengths)]).astype(np.uint64)
+            made = Shard(np.array(keys, np.int64), offsets, np.concatenate(parts).astype(kind, copy=False))
+            number = task * 10**6 + done
+            fs, path = pafs.FileSystem.from_uri(f"{folder}/{number:015d}.tok")
+            fs.create_dir(path.rsplit("/", 1)[0], recursive=True)
+            trial = f"{path}.{uuid.uuid4().hex}"
+            with fs.open_output_stream(trial) as f:
+                f.write(made.dumps())
+            fs.move(trial, path)
+            return pd.DataFrame([{
+                "shard": number, "path": f"{folder}/{number:015d}.tok", "n_docs": len(made.keys), "n_ids": len(made.ids), "first_id": int(made.keys[0]), "last_id": int(made.keys[-1]),
+            }])
+
         for pdf in batches:
-            keys.append(pdf["doc_id"].astype("Int64").fillna(NULL_KEY).to_numpy(np.int64))
-            for ids in encoder.encode(pdf["text"].tolist()):
-                parts += ids, end
+            ids_of = pdf["doc_id"].astype("Int64").fillna(NULL_KEY).to_numpy(np.int64).tolist()
+            for key, ids in zip(ids_of, encoder.encode(pdf["text"].tolist()), strict=True):
+                if held and held + len(ids) >= shard_ids:
+                    yield closed()
+                    keys, lengths, parts, held, done = [], [], [], 0, done + 1
+                keys.append(key)
                 lengths.append(len(ids) + 1)
-        if not parts:
-            return
-        offsets = np.concatenate([[0], np.cumsum(lengths)]).astype(np.uint64)
-        made = Shard(np.concatenate(keys), offsets, np.concatenate(parts).astype(kind, copy=False))
-        number = TaskContext.get().partitionId()
-        fs, path = pafs.FileSystem.from_uri(f"{folder}/{number:08d}.tok")
-        fs.create_dir(path.rsplit("/", 1)[0], recursive=True)
-        trial = f"{path}.{uuid.uuid4().hex}"
-        with fs.open_output_stream(trial) as f:
-            f.write(made.dumps())
-        fs.move(trial, path)
-        yield pd.DataFrame([{"shard": number, "path": f"{folder}/{number:08d}.tok", "n_docs": len(made.keys), "n_ids": len(made.ids), "first_id": int(made.keys[0])}])
-
-    return staged(ordered.mapInPandas(shard, "shard long, path string, n_docs long, n_ids long, first_id long"), "manifest")
+                parts += ids, end
+                held += len(ids) + 1
+        if held:
+            yield closed()
+
+    return staged(ordered.mapInPandas(shards, "shard long, path string, n_docs long, n_ids long, first_id long, last_id long"), "manifest")
 
 
 def load(path: str) -> Shard:
@@ -385,10 +406,34 @@ def load(path: str) -> Shard:
         return Shard.loads(f.read())
 
 
+class Opened:
+    """A shard's file with its index read, for keyed reads of ranges of ids."""
+
+    def __init__(self, path: str) -> None:
+        fs, local = pafs.FileSystem.from_uri(path)
+        self.file = fs.open_input_file(local)
+        start = self.file.read_at(12, 0)
+        if start[:8] != MAGIC:
+            raise ValueError("not a token shard")
+        (n,) = struct.unpack("<I", start[8:])
+        head = self.file.read_at(n, 12)
+        self.width, count = json.loads(head)["width"], json.loads(head)["ids"]
+        self.at = 12 + n
+        after = self.at + count * self.width
+        bare = json.dumps(json.loads(head) | {"ids": 0}).encode()
+        self.index = Shard.loads(MAGIC + struct.pack("<I", len(bare)) + bare + self.file.read_at(self.file.size() - after, after))
+
+    def get(self, key: int) -> list[np.ndarray]:
+        """The ids of every entry of a key, a read of bytes each."""
+        (entry,), (number,) = self.index.find(np.array([key]))
+        bounds = self.index.offsets[entry : entry + number + 1].astype(np.int64).tolist() if number else []
+        return [np.frombuffer(self.file.read_at((b - a) * self.width, self.at + a * self.width), f"<u{self.width}") for a, b in itertools.pairwise(bounds)]
+
+
 def read(manifest: DataFrame) -> DataFrame:
-    """(doc_id, start, n_tokens, ids_crc32, keyed) of every stored document, read back from the files.
+    """(doc_id, start, n_tokens, ids_crc32, keyed) of every stored document, read back from the files through its key.
 
-    start counts the ids of all documents before it; keyed says whether the key's lookup leads to the entry.
+    start counts the ids of all documents before it; keyed says whether the key's lookup leads to the entry's place.
     """
     w = Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)  # a narrow row for each shard
     based = manifest.withColumn("base", F.coalesce(F.sum("n_ids").over(w), F.lit(0)))
@@ -401,11 +446,12 @@ def read(manifest: DataFrame) -> DataFrame:
                 at = s.offsets.astype(np.int64)
                 entry, number = s.find(s.keys)
                 i = np.arange(len(s.keys))
-                crc = [zlib.crc32(s.ids[a:b].astype("<u4").tobytes()) for a, b in itertools.pairwise(at.tolist())]
+                place = entry + i - np.searchsorted(s.keys, s.keys)  # where the key's lookup leads to, for rows that share it one after the other
+                crc = [zlib.crc32(s.ids[a:b].astype("<u4").tobytes()) for a, b in zip(at[place].tolist(), at[place + 1].tolist(), strict=True)]
                 keys = pd.Series(s.keys).astype("Int64")
                 yield pd.DataFrame({
-                    "doc_id": keys.mask(s.keys == NULL_KEY), "start": base + at[:-1], "n_tokens": np.diff(at),
-                    "ids_crc32": np.array(crc, np.int64), "keyed": (entry <= i) & (i < entry + number),
+                    "doc_id": keys.mask(s.keys == NULL_KEY), "start": base + at[place], "n_tokens": at[place + 1] - at[place],
+                    "ids_crc32": np.array(crc, np.int64), "keyed": (number > 0) & (place == i),
                 })
 
     return based.mapInPandas(entries, "doc_id long, start long, n_tokens long, ids_crc32 long, keyed boolean")
@@ -413,10 +459,8 @@ def read(manifest: DataFrame) -> DataFrame:
 
 def lookup(manifest: DataFrame, keys: DataFrame) -> DataFrame:
     """(doc_id, ids) of every stored entry of the keys (doc_id): each key is sent to the shards that may hold it."""
-    w = Window.orderBy("shard")
-    ranges = manifest.select("path", "first_id", F.lead("first_id").over(w).alias("next_id"))
     wanted = keys.select(F.coalesce(F.col("doc_id"), F.lit(NULL_KEY)).cast("long").alias("k")).distinct()
-    held = wanted.join(ranges, (F.col("k") >= F.col("first_id")) & (F.col("next_id").isNull() | (F.col("k") <= F.col("next_id"))))
+    held = wanted.join(manifest.select("path", "first_id", "last_id"), F.col("k").between(F.col("first_id"), F.col("last_id")))
     held = held.repartition("path").sortWithinPartitions("path")
 
     def fetch(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -424,7 +468,7 @@ def lookup(manifest: DataFrame, keys: DataFrame) -> DataFrame:
         for pdf in batches:
             for path, k in zip(pdf["path"], pdf["k"], strict=True):
                 if path != last:
-                    last, s = path, load(path)
+                    last, s = path, Opened(path)
                 found = s.get(k)
                 yield pd.DataFrame({"doc_id": pd.array([None if k == NULL_KEY else k] * len(found), "Int64"), "ids": pd.Series([x.astype(np.int64) for x in found], dtype=object)})
 

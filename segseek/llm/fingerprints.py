@@ -13,6 +13,8 @@ results. The Unicode forms come from the ICU classes that Spark ships, called th
 
 from __future__ import annotations
 
+import json
+import math
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, Window
@@ -22,8 +24,8 @@ from segseek.llm.common import small, staged, text_of
 
 #: Hashed before the text for the second half of a digest, which makes its seed another.
 SECOND_SEED = "second half"
-#: Rows that a bucket of neighbouring ids has on average.
-BUCKET_ROWS = 1024
+#: Bytes of text that a bucket of neighbouring ids has, about, and buckets there are at most; a larger corpus has larger ones.
+BUCKET_BYTES, MOST_BUCKETS = 2**24, 10_000
 
 
 def canonical(text: Column) -> Column:
@@ -82,20 +84,35 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:
     )
 
 
-def with_next(docs: DataFrame, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
+def place(row: Column, bounds: list[tuple[int, int]]) -> Column:
+    """How many of the ascending bounds (id, hash) are at most row, a struct of both: counted among groups of them, then in one."""
+    m = max(1, math.isqrt(len(bounds)))
+    groups = [[{"d": d, "h": h} for d, h in bounds[i : i + m]] for i in range(0, len(bounds), m)]
+    held = F.from_json(F.lit(json.dumps(groups)), "array<array<struct<d:bigint,h:bigint>>>")  # folded to a constant
+    heads = F.from_json(F.lit(json.dumps([g[0] for g in groups])), "array<struct<d:bigint,h:bigint>>")
+    n = F.size(F.filter(heads, lambda b: b <= row))
+    return F.when(n == 0, 0).otherwise((n - 1) * m + F.size(F.filter(F.element_at(held, F.greatest(n, F.lit(1))), lambda b: b <= row)))
+
+
+def with_next(docs: DataFrame, bucket_bytes: int = BUCKET_BYTES) -> DataFrame:
     """(doc_id, text, next_text): the text of the row that follows by ascending doc_id; after the last comes the first.
 
-    Rows are dealt to buckets of neighbouring ids, and each bucket looks up the head of the next one, so no task sees
-    more than a bucket at a time. Null ids come first; rows that share an id are ordered by text.
+    Ids alone are dealt to ranges of like numbers of rows; the ranges' first rows, at most MOST_BUCKETS, are the bounds by
+    which the texts then go to buckets, in one shuffle. Each bucket looks up the head of the next one, so no task sees more
+    than a bucket at a time, however the ids lie. Null ids come first; rows that share an id are ordered by a hash of
+    their texts, then the texts, and may go to several buckets.
     """
-    docs = docs.select("doc_id", text_of().alias("text"))
-    low, high, n = docs.agg(F.min("doc_id"), F.max("doc_id"), F.count(F.lit(1))).first()
-    width = max(1.0, ((high or 0) - (low or 0) + 1) / max(1, -(-n // bucket_rows)))
-    bucket = F.coalesce(F.floor((F.col("doc_id").cast("double") - float(low or 0)) / width), F.lit(-1))
-    w = Window.partitionBy("bucket").orderBy(F.col("doc_id").asc_nulls_first(), "text")
-    rows = docs.withColumn("bucket", bucket)
+    rows = docs.select("doc_id", text_of().alias("text"))
+    row = F.struct(F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63))).alias("d"), F.xxhash64("text").alias("h"))
+    size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    n = max(1, min(MOST_BUCKETS, -(-size // bucket_bytes)))
+    ranges = rows.select(row.alias("row")).repartitionByRange(n, "row")
+    firsts = ranges.groupBy(F.spark_partition_id().alias("p")).agg(F.min("row").alias("row")).collect() if n > 1 else []
+    bounds = sorted((r["row"]["d"], r["row"]["h"]) for r in firsts)
+    w = Window.partitionBy("bucket").orderBy("row", "text")
+    rows = rows.withColumn("row", row).withColumn("bucket", place(F.col("row"), bounds) if bounds else F.lit(0))
     led = rows.select("bucket", "doc_id", "text", F.lead("text").over(w).alias("following"))
-    heads = rows.groupBy("bucket").agg(F.min(F.struct(F.coalesce("doc_id", F.lit(-(2**63))), "text")).alias("head"))
+    heads = rows.groupBy("bucket").agg(F.min(F.struct("row", "text")).alias("head"))
     heads = staged(heads.select("bucket", F.col("head.text").alias("head_text")), "bucket-heads")
     order = Window.orderBy("bucket")  # one narrow row for each bucket
     whole = order.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
@@ -109,7 +126,8 @@ def with_next(docs: DataFrame, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
 def edited_fingerprints(docs: DataFrame) -> DataFrame:
     """Fingerprints of each text and of its edited text, and how alike they are (an exact digest knows 0 and 1).
 
-    Likeness compares the canonical bytes themselves, which are at hand in the row, not the digests alone.
+    Equal digests count as alike only if their canonical bytes, which are at hand in the row, are equal too; an edited text
+    that collides with its own document's gets a fingerprint that tells them apart.
     """
     collided = collisions(docs)
     n = F.char_length("text")
@@ -122,14 +140,15 @@ def edited_fingerprints(docs: DataFrame) -> DataFrame:
         canonical(F.col("text")).alias("canon"), canonical(F.col("edited")).alias("edited_canon"),
         canonical(F.col("next_text")).alias("next_canon"),
     )
-    rows = rows.withColumn("d", digest(F.col("canon"))).withColumn("e", digest(F.col("edited_canon")))
+    rows = rows.withColumns({"d": digest(F.col("canon")), "e": digest(F.col("edited_canon")), "x": digest(F.col("next_canon"))})
     if collided.isEmpty():
-        rows = rows.withColumnsRenamed({"d": "fingerprint", "e": "edited_fingerprint"})
+        rows = rows.withColumnsRenamed({"d": "fingerprint", "e": "edited_fingerprint", "x": "next_fingerprint"})
     else:
-        rows = numbered(rows, collided, "d", "canon", "fingerprint")
-        rows = numbered(rows, collided, "e", "edited_canon", "edited_fingerprint")
+        for one, canon, out in (("d", "canon", "fingerprint"), ("e", "edited_canon", "edited_fingerprint"), ("x", "next_canon", "next_fingerprint")):
+            rows = numbered(rows, collided, one, canon, out)
+    same = lambda other, canon: (F.col("fingerprint") == F.col(other)) & (F.col("canon") == F.col(canon))
+    clash = (F.col("fingerprint") == F.col("edited_fingerprint")) & (F.col("canon") != F.col("edited_canon"))
     return rows.select(
-        "doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint",
-        (F.col("canon") == F.col("edited_canon")).cast("double").alias("near_edited"),
-        (F.col("canon") == F.col("next_canon")).cast("double").alias("near_next"),
+        "doc_id", "n_chars", "edited_sha256", "fingerprint", F.when(clash, F.concat("edited_fingerprint", F.lit("-edited"))).otherwise(F.col("edited_fingerprint")).alias("edited_fingerprint"),
+        same("edited_fingerprint", "edited_canon").cast("double").alias("near_edited"), same("next_fingerprint", "next_canon").cast("double").alias("near_next"),
     )

@@ -4,8 +4,8 @@ A page is parsed into its element tree. Each element is content or boilerplate;
 parent's, and emissions say how likely an element's tag, naming words, text length, link density, punctuation and place
 are in either state. Sum-product messages go up the tree and back down, and an element's text is kept if its content
 marginal is a half or more. All potentials are counted on labelled pages: rows of the pages table whose document is
-known (an element is labelled by whether its text is among the document's lines), and pages made from LAYOUTS, which
-show structures that the table's pages lack.
+known (an element is labelled by whether its text is among the document's lines), and made pages of random structure,
+which show what the table's pages lack: text without paragraphs, links as content, boilerplate within the article.
 
 Defined results: a null, empty or text-free page has the empty text; markup may be cut off or unclosed anywhere; bytes
 are never capped; a page without any element (plain text) is its text; repeated rows give repeated rows; null ids and
@@ -16,12 +16,12 @@ from __future__ import annotations
 
 import html as entities
 import math
+import random
 import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
-import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -174,13 +174,16 @@ def kind(tag: str) -> str:
     """Elements whose ties to their parents are counted together."""
     if tag in ("p", "h1", "h2", "h3", "h4", "h5", "h6", "blockquote", "pre", "table", "ul", "ol", "dl", "figure"):
         return "flow"
+    if tag in ("li", "dt", "dd"):
+        return "item"
     return "box" if tag in BLOCK else "cell" if tag in CELL else "inline"
 
 
 #: Elements that give what lies in them its place.
 SECTIONS = frozenset("article aside body footer form header main nav section table".split())
-#: Weights of the emissions; size and punctuation say much of the same.
-TRUST = {"size": 0.5, "stops": 0.3}
+#: Weights of the emissions: size and punctuation say much of the same, place and links much of what the ties say, and a name
+#: says more than a count of the pages that have it.
+TRUST = {"size": 0.5, "stops": 0.3, "links": 0.4, "place": 0.5, "word": 3.0}
 
 
 def observed(page: Page) -> list[list[tuple]]:
@@ -204,13 +207,14 @@ def observed(page: Page) -> list[list[tuple]]:
     for k in range(n):
         s, up = size[k], page.parent[k]
         if k:
-            within[k] = page.tag[up] if page.tag[up] in SECTIONS else within[up]
-        seen = [("tag", page.tag[k])]
+            within[k] = page.tag[up] if page.tag[up] in SECTIONS else "" if page.words[up] else within[up]  # a named box is a place of its own
+        # an inline element says again what the block around it says, but for its names
+        seen = [("tag", page.tag[k])] if page.tag[k] != "a" else []
         if page.tag[k] in BLOCK and within[k]:
             seen.append(("place", (page.tag[k], within[k])))
         if page.tag[k] not in ("#page", "html", "body"):
             seen += [("word", w) for w in dict.fromkeys(page.words[k])]
-        if s:
+        if s and (k == 0 or page.tag[k] in BLOCK or page.tag[k] in CELL):
             seen += [("size", bucket(s, (15, 40, 100, 250))), ("links", bucket(linked[k] / s, (0.05, 0.3, 0.7))), ("stops", bucket(100 * stops[k] / s, (0.3, 1.5, 5)))]
         out.append(seen)
     return out
@@ -222,19 +226,22 @@ class Model:
 
     emit: dict[tuple, tuple[float, float]]
     tie: dict[str, tuple[tuple[float, float], tuple[float, float]]]
-    root: tuple[float, float] = (math.log(0.5), math.log(0.5))
+    #: A page is content unless something in it says otherwise.
+    root: tuple[float, float] = (math.log(0.1), math.log(0.9))
 
     @classmethod
-    def counted(cls, pages: list[tuple[Page, list[int]]]) -> Model:
+    def counted(cls, pages: list[tuple[Page, list[int | None]]]) -> Model:
         seen: dict[tuple, list[float]] = {}
         ties: dict[str, list[list[float]]] = {}
         total: Counter = Counter()
         for page, label in pages:
             for k, values in enumerate(observed(page)):
+                if label[k] is None:
+                    continue
                 for v in values:
                     seen.setdefault(v, [0.0, 0.0])[label[k]] += 1
                     total[v[0], label[k]] += 1
-                if k:
+                if k:  # whoever has a child with text has text
                     ties.setdefault(kind(page.tag[k]), [[1.0, 1.0], [1.0, 1.0]])[label[page.parent[k]]][label[k]] += 1
         kinds = Counter(v[0] for v in seen)
         emit = {
@@ -299,8 +306,8 @@ def joined(page: Page, keep: list[bool]) -> str:
     return "\n".join(x for x in lines if x)
 
 
-def labelled(page: Page, is_text) -> list[int]:
-    """States of the elements: content if most of the text below is, by is_text(element, text)."""
+def labelled(page: Page, is_text) -> list[int | None]:
+    """States of the elements: content if most of the text below is, by is_text(element, text); None without text."""
     good, all_ = [0] * len(page.tag), [0] * len(page.tag)
     for k, _, text in page.pieces:
         s = " ".join(text.split())
@@ -309,7 +316,7 @@ def labelled(page: Page, is_text) -> list[int]:
     for k in range(len(page.tag) - 1, 0, -1):
         good[page.parent[k]] += good[k]
         all_[page.parent[k]] += all_[k]
-    return [int(2 * g > a) for g, a in zip(good, all_, strict=True)]
+    return [int(2 * g > a) if a else None for g, a in zip(good, all_, strict=True)]
 
 
 #: Page layouts for training. {x} marks where content stands; all other text is boilerplate.
@@ -336,28 +343,133 @@ LAYOUTS = [
 CONTENT_MARK = "¤"
 
 
-def layout_pages(rounds: int = 50, seed: int = 5) -> list[tuple[Page, list[int]]]:
-    """Pages made from LAYOUTS with texts of random words."""
-    rng = np.random.default_rng(seed)
-
-    def prose(low: int, high: int) -> str:
-        n = int(rng.integers(low, high))
-        words = ["".join(rng.choice(list("aeinorstlu"), int(rng.integers(2, 9)))) for _ in range(n)]
-        return " ".join(w + ("." if i % 9 == 8 or i == n - 1 else "," if i % 5 == 4 else "") for i, w in enumerate(words))
-
-    out = []
+#: Names that pages give to parts of each kind, for training.
+NAMED = {
+    "content": "content main article post entry story text body prose".split(),
+    "neutral": "wrapper container inner row col page layout block module".split(),
+    "header": "header masthead topbar branding site-header".split(),
+    "menu": "menu nav navigation navbar breadcrumb breadcrumbs".split(),
+    "footer": "footer bottom copyright legal colophon".split(),
+    "sidebar": "sidebar side widget related rail".split(),
+    "notice": "notice cookie banner alert warning consent gdpr popup modal".split(),
+    "advert": "ad ads advert advertisement sponsor sponsored promo promotion".split(),
+    "share": "share social newsletter subscribe tags byline pagination pager".split(),
+    "comments": "comments discussion replies responses disqus".split(),
+    "form": "search login signup contact-form".split(),
+}
+#: Elements that hold a part of each kind; those in OWN need no name to tell it.
+HOLDERS = {
+    "header": ("header", "div"), "menu": ("nav", "div", "ul"), "footer": ("footer", "div"), "sidebar": ("aside", "div"), "notice": ("div", "aside", "section", "p"),
+    "advert": ("div", "aside", "section", "ins", "p"), "share": ("div", "ul", "p"), "comments": ("section", "div", "ol"), "form": ("form",),
+}
+OWN = frozenset(("header", "nav", "footer", "aside", "form"))
+
+
+class Maker:
+    """Pages of random structure for training: an article of varied blocks, boilerplate around it and within it."""
+
+    def __init__(self, seed: int) -> None:
+        self.rng = random.Random(seed)
+        self.vocabulary = ["".join(self.rng.choices("aeinorstlu", k=self.rng.randint(2, 8))) for _ in range(2000)]
+
+    def pick(self, xs):
+        return self.rng.choice(xs)
+
+    def chance(self, p: float) -> bool:
+        return self.rng.random() < p
+
+    def words(self, low: int, high: int) -> str:
+        n = self.rng.randrange(low, high)
+        out = self.rng.choices(self.vocabulary, k=n)
+        return " ".join(w + ("." if i % 9 == 8 or (i == n - 1 and n > 6) else "," if i % 5 == 4 else "") for i, w in enumerate(out))
+
+    def x(self, low: int = 2, high: int = 70) -> str:
+        return CONTENT_MARK + self.words(low, high)
+
+    def named(self, kind: str) -> str:
+        return f" {self.pick(['class', 'class', 'id'])}={self.pick(NAMED[kind])}"
+
+    def boilerplate(self, kind: str) -> str:
+        tag = self.pick(HOLDERS[kind])
+        name = "" if tag in OWN and self.chance(0.4) else self.named(kind)
+        b = self.words
+        if kind == "comments":
+            one = lambda: f"<{('li' if tag == 'ol' else 'div')} class={self.pick(['comment', 'reply', 'comment-body'])}>{self.pick(['<b>' + b(1, 3) + '</b>', ''])}<p>{b(2, 40)}</p></{('li' if tag == 'ol' else 'div')}>"
+            inner = ("" if tag == "ol" else f"<h3>{b(1, 4)}</h3>") + "".join(one() for _ in range(self.rng.randint(1, 4)))
+        elif tag == "ul":
+            inner = "".join(f"<li><a href=/{k}>{b(1, 4)}</a></li>" for k in range(self.rng.randint(2, 6)))
+        elif tag in ("p", "ins"):
+            inner = b(3, 25)
+        else:
+            links = lambda: "<ul>" + "".join(f"<li><a href=/{k}>{b(1, 4)}</a></li>" for k in range(self.rng.randint(2, 5))) + "</ul>"
+            parts = {
+                "header": [lambda: f"<h1><a href=/>{b(1, 4)}</a></h1>", lambda: f"<a href=/>{b(1, 3)}</a>", lambda: f"<p>{b(3, 12)}</p>", links],
+                "menu": [links, lambda: f"<a href=/x>{b(1, 3)}</a> <a href=/y>{b(1, 3)}</a>"],
+                "form": [lambda: f"<label>{b(1, 4)}</label><input><button>{b(1, 2)}</button>", lambda: f"<p>{b(2, 15)}</p>"],
+            }.get(kind, [lambda: f"<p>{b(3, 35)}</p>", lambda: b(3, 25), lambda: f"<h3>{b(1, 4)}</h3><p>{b(3, 25)}</p>", links, lambda: f"<a href=/q>{b(2, 6)}</a>"])
+            inner = "".join(self.pick(parts)() for _ in range(self.rng.randint(1, 3)))
+        return f"<{tag}{name}>{inner}</{tag}>"
+
+    def block(self) -> str:
+        x = self.x
+        return self.pick([
+            lambda: f"<p>{x()}</p>", lambda: f"<p>{x()}</p>", lambda: f"<p>{x()}<p>{x()}</p>", lambda: f"<p>{x(3, 20)} <a href=/r>{x(1, 5)}</a> {x(3, 20)} <b>{x(1, 4)}</b></p>",
+            lambda: f"<p><a href=/r>{x(2, 12)}</a></p>", lambda: f"<h2>{x(1, 8)}</h2>", lambda: f"<h3>{x(1, 8)}</h3><p>{x()}</p>",
+            lambda: "<ul>" + "".join(f"<li>{x(1, 14)}</li>" for _ in range(self.rng.randint(1, 4))) + "</ul>",
+            lambda: "<ul>" + "".join(f"<li><a href=/r{k}>{x(1, 7)}</a></li>" for k in range(self.rng.randint(1, 4))) + "</ul>",
+            lambda: "<ol>" + "".join(f"<li>{x(1, 14)}</li>" for _ in range(self.rng.randint(1, 4))) + "</ol>",
+            lambda: f"<table><tr><th>{x(1, 4)}</th><td>{x(1, 6)}</td></tr><tr><td>{x(1, 4)}</td><td>{x(1, 6)}</td></tr></table>",
+            lambda: f"<blockquote>{self.pick(['<p>', ''])}{x(3, 30)}</blockquote>", lambda: f"<pre>{x(2, 20)}</pre>", lambda: f"<figure><img src=i><figcaption>{x(2, 12)}</figcaption></figure>",
+            lambda: f"<div>{x(3, 60)}</div>", lambda: f"<div><p>{x()}</p></div>", lambda: f"<div><div><p>{x()}</p></div></div>", lambda: f"<dl><dt>{x(1, 4)}</dt><dd>{x(2, 14)}</dd></dl>", lambda: x(3, 60),
+            lambda: f"<section><h2>{x(1, 6)}</h2><p>{x()}</p></section>",
+        ])()
+
+    def page(self) -> str:
+        bare = self.chance(0.25)
+        blocks = [self.block() for _ in range(self.rng.randint(1, 7))]
+        if self.chance(0.65):
+            title = f"<h1>{self.x(2, 10)}</h1>"
+            blocks.insert(0, f"<header>{title}</header>" if self.chance(0.2) else title)
+        if not bare:
+            for kind, p in (("advert", 0.3), ("notice", 0.2), ("share", 0.2), ("sidebar", 0.12), ("form", 0.12)):
+                if self.chance(p):
+                    blocks.insert(self.rng.randint(0, len(blocks)), self.boilerplate(kind))
+            if self.chance(0.15):
+                blocks.append(self.boilerplate("comments"))
+        inner = "".join(blocks)
+        tag = self.pick(["article", "article", "main", "div", "div", "section", "td", ""])
+        if tag == "td":
+            inner = f"<table><tr><td>{inner}</td></tr></table>"
+        elif tag:
+            name = self.named("content") if tag == "section" or self.chance(0.6) else ""
+            inner = f"<{tag}{name}>{inner}</{tag}>"
+        for _ in range(self.rng.randint(0, 2)):
+            inner = f"<div{self.named('neutral') if self.chance(0.7) else ''}>{inner}</div>"
+        if not bare:
+            before = [self.boilerplate(k) for k, p in (("notice", 0.3), ("header", 0.6), ("menu", 0.6), ("advert", 0.2), ("form", 0.2)) if self.chance(p)]
+            after = [self.boilerplate(k) for k, p in (("share", 0.2), ("comments", 0.4), ("sidebar", 0.5), ("advert", 0.3), ("footer", 0.7)) if self.chance(p)]
+            inner = "".join([*before, inner, *after])
+        return f"<html><head><title>{self.words(1, 5)}</title></head><body>{inner}</body></html>" if self.chance(0.6) else inner
+
+
+def layout_pages(made: int = 1200, rounds: int = 10, seed: int = 5) -> list[tuple[Page, list[int | None]]]:
+    """Pages of random structure, and pages made from LAYOUTS, with texts of random words."""
+    maker, out = Maker(seed), []
+    sources = [maker.page() for _ in range(made)]
     for _ in range(rounds):
         for layout in LAYOUTS:
             parts = re.split(r"(\{[xb]\})", layout)
             for i, part in enumerate(parts):
                 heading = i and re.search(r"<(h\d|li|t[hd]|dt|label|a)[^<]*>$", parts[i - 1])
                 if part == "{x}":
-                    parts[i] = CONTENT_MARK + (prose(3, 12) if heading else prose(2, 80))
+                    parts[i] = maker.x(3, 12) if heading else maker.x(2, 80)
                 elif part == "{b}":
-                    parts[i] = prose(1, 5) if heading else prose(3, 30)
-            page = parsed("".join(parts))
-            out.append((page, labelled(page, lambda _, s: CONTENT_MARK in s)))
-            page.pieces[:] = [(k, b, t.replace(CONTENT_MARK, "")) for k, b, t in page.pieces]
+                    parts[i] = maker.words(1, 5) if heading else maker.words(3, 30)
+            sources.append("".join(parts))
+    for source in sources:
+        page = parsed(source)
+        out.append((page, labelled(page, lambda _, s: CONTENT_MARK in s)))
+        page.pieces[:] = [(k, b, t.replace(CONTENT_MARK, "")) for k, b, t in page.pieces]
     return out
 
 

@@ -13,6 +13,7 @@ rows that repeat are searched each; an empty table gives an empty result; redact
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import re
 from collections.abc import Iterator
@@ -89,7 +90,7 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
 
 #: High-recall generators. Every repeat is bounded or possessive, so none takes more than linear time.
 GENERATORS = [
-    ("email", re.compile(r"(?<![\w.+-])[\w.+-]{1,64}+ ?(?:\(at\)|\[at\]|\{at\}|\( at \)|\[ at \]|@) ?[\w-]{1,63}(?: ?(?:\(dot\)|\[dot\]|\{dot\}|\.) ?[\w-]{2,63}){1,4}", re.I)),
+    ("email", re.compile(r"(?<![\w.+-])[\w.+-]{1,64}+ ?(?:\(at\)|\[at\]|\{at\}|\( at \)|\[ at \]|@) ?[\w-]{1,63}(?:(?: ?(?:\(dot\)|\[dot\]|\{dot\}|\( dot \)|\[ dot \]) ?|\.)[\w-]{2,63}){1,4}", re.I)),
     ("ip", re.compile(r"(?<![\w:])(?:[0-9a-f]{1,4}:){2,7}(?::?[0-9a-f]{1,4}){1,7}(?![\w:])", re.I)),
     ("ip", re.compile(r"(?<![\w:])(?=:{0,2}[0-9a-f])(?:[0-9a-f]{1,4}(?::[0-9a-f]{1,4}){0,6})?::(?:[0-9a-f]{1,4}(?::[0-9a-f]{1,4}){0,6})?(?![\w:])", re.I)),
     ("ip", re.compile(r"(?<![\w.])[0-9]{1,3}(?: ?\. ?[0-9]{1,3}){3}(?![\w.])")),
@@ -149,7 +150,7 @@ def forms(rng: np.random.Generator) -> tuple[dict[str, list], list]:
         "card": [lambda: grouped(paid(), 4, pick([".", "--", " - "[1:], "  "])), lambda: grouped(paid(), 4, ".")],
         "phone": [lambda: f"({num(3)}) {num(3)}-{num(4)}", lambda: f"{num(3)}-{num(3)}-{num(4)}", lambda: f"0{num(3)} {num(7)}"[:13], lambda: f"00{pick('1234')}{num(1)} {num(3)} {num(3)} {num(3)}", lambda: f"0{num(1)} {num(2)} {num(2)} {num(2)} {num(2)}", lambda: f"{num(3)}.{num(3)}.{num(4)}", lambda: f"(0{num(3)}) {num(7)}", lambda: f"0{num(int(rng.integers(1, 4)))}{pick('-/ ')}{num(int(rng.integers(6, 9)))}", lambda: pick(["0", ""]) + num(int(rng.integers(9, 12)))],
     }
-    false = [lambda: num(int(rng.integers(13, 20))), lambda: f"20{num(2)}-0{pick('123456789')}-1{pick('0123456789')}", lambda: f"{pick('12')}{num(1)}.0{pick('123456789')}.19{num(2)}", lambda: f"{num(3)}-{num(5)}", lambda: f"978-{num(1)}-{num(4)}-{num(4)}-{num(1)}", lambda: f"{num(2)}.{num(3)}.{num(3)}", lambda: f"{num(4)} {num(4)}", lambda: f"{num(2)}:{num(2)}:{num(2)}", lambda: grouped(num(16), 4, "-"), lambda: f"{num(3)} {num(4)} {num(5)}", lambda: f"{num(1)}.{num(1)}.{num(2)}.{num(1)}", lambda: ":".join(f"{int(v):02x}" for v in rng.integers(0, 256, 6)), lambda: f"{name()} at {name()}.", lambda: f"{num(2)}-{num(2)}-{num(2)}", lambda: f"{num(4)}/{num(2)}", lambda: f"{num(3)} - {num(3)}", lambda: num(int(rng.integers(9, 13))), lambda: f"{num(4)}-{num(6)}", lambda: f"{pick('abcdef')}::{name()}"]
+    false = [lambda: num(int(rng.integers(13, 20))), lambda: f"20{num(2)}-0{pick('123456789')}-1{pick('0123456789')}", lambda: f"{pick('12')}{num(1)}.0{pick('123456789')}.19{num(2)}", lambda: f"{num(3)}-{num(5)}", lambda: f"978-{num(1)}-{num(4)}-{num(4)}-{num(1)}", lambda: f"{num(2)}.{num(3)}.{num(3)}", lambda: f"{num(4)} {num(4)}", lambda: f"{num(2)}:{num(2)}:{num(2)}", lambda: grouped(num(16), 4, "-"), lambda: f"{num(3)} {num(4)} {num(5)}", lambda: f"{num(1)}.{num(1)}.{num(2)}.{num(1)}", lambda: ":".join(f"{int(v):02x}" for v in rng.integers(0, 256, 6)), lambda: f"{name()} at {name()}.", lambda: f"{name()} @ {num(2)}.{num(2)}", lambda: f"{num(1)} @ {num(2)}.{num(3)}", lambda: f"{num(2)}-{num(2)}-{num(2)}", lambda: f"{num(4)}/{num(2)}", lambda: f"{num(3)} - {num(3)}", lambda: num(int(rng.integers(9, 13))), lambda: f"{num(4)}-{num(6)}", lambda: f"{pick('abcdef')}::{name()}"]
     return true, false
 
 
@@ -190,8 +191,9 @@ class Selector:
             own = np.array([k == kind for k in kinds])
             order = np.argsort(-p[own], kind="stable")
             right = np.cumsum(y[own][order]) / np.arange(1, len(order) + 1)
-            good = np.flatnonzero(right >= PRECISION)
-            self.threshold[kind] = max(0.5, float(p[own][order][good[-1]])) if len(good) else 2.0
+            good, ranked = np.flatnonzero(right >= PRECISION), np.append(p[own][order], 0.0)
+            # half way to the next lower probability: where all are right, that of the last says nothing
+            self.threshold[kind] = max(0.5, float(ranked[good[-1]] + ranked[good[-1] + 1]) / 2) if len(good) else 2.0
 
     def probability(self, score: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-np.clip(score * self.line[0] + self.line[1], -30, 30)))
@@ -211,12 +213,15 @@ class Selector:
             return []
         p = self.probability(self.trees.log_odds(np.array([features(text, *c) for c in open_])))
         out: list[tuple[str, int, int]] = []
-        used = np.zeros(0)
+        used: list[tuple[int, int]] = []  # those taken, in order of place; none overlaps another
         for k in sorted(range(len(open_)), key=lambda k: (-p[k], open_[k][1], -open_[k][2])):
             kind, a, b = open_[k]
-            if p[k] >= self.threshold[kind] and not (len(used) and ((used[:, 0] < b) & (a < used[:, 1])).any()):
+            if p[k] < self.threshold[kind]:
+                continue
+            at = bisect.bisect_left(used, (a, b))
+            if (at == 0 or used[at - 1][1] <= a) and (at == len(used) or used[at][0] >= b):
                 out.append(open_[k])
-                used = np.array([s[1:] for s in out])
+                used.insert(at, (a, b))
         return out
 
 

@@ -5,7 +5,8 @@ largest a whose weights have the entropy asked for, and the least a with which n
 the limit; the larger of both holds. Each source then has a budget of tokens. It gives whole epochs and a last, partial
 one: its documents are permuted by a hash, dealt to blocks of neighbouring hashes, and whole blocks are taken until the
 block that the budget ends in, which alone is cut document by document. A document's number of copies follows from one
-row a source, so texts are never shuffled and a source that holds a third of all rows costs no more than others.
+row a source, so a source that holds a third of all rows costs no more than others. The mixture itself is realised by
+one shuffle: each copy has a block of the mixture and a place in it, and rows come out in that order.
 
 Defined results: a null source is the source ''; a null text has no tokens; a source without tokens has weight 0 and
 its rows 0 copies; rows that share an id are kept or left together; the partial epoch exceeds its budget by the last
@@ -24,6 +25,8 @@ from segseek.llm.common import small, staged, text_of
 
 #: Values of the 60-bit hash that permutes documents.
 HASHES = float(2**60)
+#: Blocks that are summed up together where a budget's end is looked for.
+GROUP = 4096
 
 
 @dataclass(frozen=True)
@@ -119,21 +122,29 @@ def weights(totals: DataFrame, cfg: MixConfig = MixConfig()) -> DataFrame:
 
 
 def plan(rows: DataFrame, cfg: MixConfig = MixConfig()) -> DataFrame:
-    """A row for each source: weight, epochs, whole epochs, and where the partial epoch ends (cut_h, cut_id)."""
+    """A row for each source: weight, epochs, whole epochs, and where the partial epoch ends (cut_h, cut_id).
+
+    The block that a budget ends in is looked for in two steps, first among groups of GROUP blocks, so that no task lists the
+    blocks of a large source.
+    """
     totals = rows.groupBy("source").agg(F.sum("n_tokens").alias("tokens"), F.count(F.lit(1)).alias("n_rows"))
     totals = staged(totals, "mix-totals")
     per = staged(weights(totals, cfg), "mix-weights").withColumn("full", F.floor("epochs"))
-    per = per.withColumn("rest", (F.col("epochs") - F.col("full")) * F.col("tokens"))
-    dealt = rows.join(small(per), "source").withColumn("block", block_of())
-    blocks = dealt.groupBy("source", "block").agg(F.sum("n_tokens").alias("block_tokens"), F.first("rest").alias("rest"))
-    w = Window.partitionBy("source").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
-    before = F.coalesce(F.sum("block_tokens").over(w), F.lit(0))
-    ends = (
-        blocks.withColumn("before", before).filter("rest > 0 and before < rest and rest <= before + block_tokens")
-        .groupBy("source").agg(F.min(F.struct("block", "before")).alias("end"))
-        .select("source", F.col("end.block").alias("block"), F.col("end.before").alias("before"))
-    )
-    ends = staged(ends, "mix-ends")
+    per = staged(per.withColumn("rest", (F.col("epochs") - F.col("full")) * F.col("tokens")), "mix-budgets")
+    dealt = rows.join(small(per.select("source", "n_blocks", "rest")), "source").withColumn("block", block_of())
+    blocks = dealt.groupBy("source", "block").agg(F.sum("n_tokens").alias("held"), F.first("rest").alias("rest"))
+    blocks = staged(blocks.withColumn("group", F.floor(F.col("block") / GROUP)), "mix-blocks")
+
+    def ending(parts: DataFrame, place: str, start: Column) -> DataFrame:
+        """(source, place, before): the part of each source in which its budget ends; a source has few parts."""
+        w = Window.partitionBy("source").orderBy(place).rowsBetween(Window.unboundedPreceding, -1)
+        before = start + F.coalesce(F.sum("held").over(w), F.lit(0))
+        inside = parts.withColumn("_before", before).filter("rest > 0 and _before < rest and rest <= _before + held")
+        end = inside.groupBy("source").agg(F.min(F.struct(place, "_before")).alias("end"))
+        return staged(end.select("source", F.col(f"end.{place}").alias(place), F.col("end._before").alias("before")), "mix-ends")
+
+    groups = ending(blocks.groupBy("source", "group").agg(F.sum("held").alias("held"), F.first("rest").alias("rest")), "group", F.lit(0))
+    ends = ending(blocks.join(small(groups), ["source", "group"]), "block", F.col("before"))
     v = Window.partitionBy("source").orderBy("h", "doc_id").rowsBetween(Window.unboundedPreceding, -1)
     inside = dealt.join(small(ends), ["source", "block"]).withColumn(
         "cum", F.col("before") + F.coalesce(F.sum("n_tokens").over(v), F.lit(0))
@@ -149,30 +160,53 @@ def block_of() -> Column:
     return F.floor(F.col("h") / HASHES * F.col("n_blocks"))
 
 
-def decisions(docs: DataFrame, cfg: MixConfig = MixConfig(), keep: tuple[str, ...] = ()) -> DataFrame:
-    """(doc_id, source, n_tokens, weight, copies, mix_block) of every row of docs, with the columns `keep`.
+def copies_of() -> Column:
+    """Copies of a row (doc_id, h) beside its source's plan."""
+    partial = (F.col("h") < F.col("cut_h")) | ((F.col("h") == F.col("cut_h")) & (F.coalesce("doc_id", F.lit(-1)) <= F.col("cut_id")))
+    return (F.col("full") + F.when(partial, 1).otherwise(0)).cast("long")
+
+
+def mix_block(epoch: Column, h: Column, n_blocks: int) -> Column:
+    """The block of the mixture that a copy lies in: a source's epochs follow one another over all blocks, each permuted."""
+    place = F.floor((epoch + h / HASHES) / F.col("epochs") * float(n_blocks))
+    return F.least(place, F.lit(max(0, n_blocks - 1))).cast("long")
+
+
+def decided(rows: DataFrame, counted: DataFrame, cfg: MixConfig) -> tuple[DataFrame, int]:
+    """rows (doc_id, source, h, ...) with the plan that the counted ones give, and the number of the mixture's blocks."""
+    per = staged(plan(counted, cfg), "mix-plan")
+    n_blocks = per.agg(F.sum("n_blocks")).first()[0] or 0
+    return rows.join(small(per.select("source", "weight", "epochs", "full", "cut_h", "cut_id")), "source").withColumn("copies", copies_of()), n_blocks
+
+
+def decisions(docs: DataFrame, cfg: MixConfig = MixConfig()) -> DataFrame:
+    """(doc_id, source, n_tokens, weight, copies, mix_block) of every row of docs.
 
     mix_block: the block of the mixture that the row's first copy lies in. The mixture has as many blocks as the sources
     together, and every block holds the sources in about their weights; within a block, the hash orders.
     """
-    per = staged(plan(rows_of(docs, cfg), cfg), "mix-plan")
-    named = docs.select("doc_id", *keep, F.coalesce("source", F.lit("")).alias("_s"), tokens_of(text_of()).alias("_n"), hash_of(F.col("doc_id"), cfg.seed).alias("_h"))
-    side = per.select(F.col("source").alias("_s"), "weight", "epochs", "full", "cut_h", "cut_id")
-    n_blocks = per.agg(F.sum("n_blocks")).first()[0] or 0
-    partial = (F.col("_h") < F.col("cut_h")) | ((F.col("_h") == F.col("cut_h")) & (F.coalesce("doc_id", F.lit(-1)) <= F.col("cut_id")))
-    copies = F.col("full") + F.when(partial, 1).otherwise(0)
-    place = F.floor(F.col("_h") / HASHES / F.greatest("epochs", F.lit(1.0)) * float(n_blocks))
-    return named.join(small(side), "_s").select(
-        "doc_id", F.col("_s").alias("source"), F.col("_n").alias("n_tokens"), "weight", copies.cast("long").alias("copies"),
-        F.when(copies > 0, place).cast("long").alias("mix_block"), *keep,
-    )
+    rows = staged(rows_of(docs, cfg), "mix-rows")  # texts are counted once
+    made, n_blocks = decided(rows, rows, cfg)
+    return made.select("doc_id", "source", "n_tokens", "weight", "copies", F.when(F.col("copies") > 0, mix_block(F.lit(0), F.col("h"), n_blocks)).alias("mix_block"))
+
 
+def mixed(docs: DataFrame, cfg: MixConfig = MixConfig(), numbered: bool = False) -> DataFrame:
+    """The rows of docs, each as often as its number of copies says, with all their columns as they were, in the order of the
+    mixture: by blocks, and by a hash in each. Every epoch of a source has a permutation of its own, so copies of a row lie
+    in unlike places. numbered: also the columns _block, _place and _copy.
 
-def mixed(docs: DataFrame, cfg: MixConfig = MixConfig()) -> DataFrame:
-    """The rows of docs, each as often as its number of copies says, with all their columns as they were."""
+    One shuffle, by ranges of blocks and places; every output partition and file holds a run of the mixture.
+    """
     whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row")
-    chosen = decisions(docs.withColumn("_row", whole), cfg, keep=("_row",)).filter("copies > 0")
-    return chosen.select("_row", F.explode(F.sequence(F.lit(1), F.col("copies")))).select("_row.*")
+    rows = docs.select(whole, "doc_id", F.coalesce("source", F.lit("")).alias("source"), hash_of(F.col("doc_id"), cfg.seed).alias("h"))
+    made, n_blocks = decided(rows, staged(rows_of(docs, cfg), "mix-rows"), cfg)
+    copies = made.filter("copies > 0").select("*", F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies"))).alias("_copy"))
+    name = F.concat(F.lit(f"{cfg.seed}:"), (F.col("_copy") - 1).cast("string"), F.lit(":"))
+    own = F.conv(F.substring(F.md5(F.concat(name, F.coalesce(F.col("doc_id").cast("string"), F.lit("")))), 1, 15), 16, 10).cast("long")
+    h = F.when((F.col("_copy") == 1) | (F.col("_copy") > F.col("full")), F.col("h")).otherwise(own)
+    placed = copies.withColumn("_place", h).withColumn("_block", mix_block(F.col("_copy") - 1, F.col("_place"), n_blocks))
+    order = ["_block", "_place", "doc_id", "_copy"]
+    return placed.repartitionByRange(*order).sortWithinPartitions(*order).select("_row.*", *(["_block", "_place", "_copy"] if numbered else []))
 
 
 def oracle(cfg: MixConfig = MixConfig()) -> str:
@@ -216,5 +250,5 @@ c AS (SELECT d.*, weight, epochs, floor(epochs) AS whole, (epochs - floor(epochs
 SELECT doc_id, source, n_tokens, round(weight, 9) AS weight,
   CAST(whole + CASE WHEN cum < rest THEN 1 ELSE 0 END AS BIGINT) AS copies,
   CASE WHEN whole + CASE WHEN cum < rest THEN 1 ELSE 0 END > 0
-    THEN CAST(floor(h / {HASHES} / greatest(epochs, 1.0) * n) AS BIGINT) END AS mix_block
+    THEN CAST(least(floor(h / {HASHES} / epochs * n), n - 1) AS BIGINT) END AS mix_block
 FROM c, n"""

@@ -418,3 +418,101 @@ def test_pipeline(spark):
     codec = sp_codec.Codec(queries.tokenizer_path("piece_bpe_32k.model"))
     texts = {r["doc_id"]: r["text"] for r in docs.collect()}
     assert all(r["n_tokens"] == len(codec.encode(texts[r["doc_id"]])) for r in got)
+
+
+def drawn_personal_data(rng):
+    """(text, kind or None, start, end): sentences from another maker than the one that the trees are fitted on."""
+    words = "the of and in report about later team river street morning number open please house garden winter room".split()
+    some, d = (lambda: " ".join(rng.choices(words, k=rng.randint(3, 8)))), (lambda k: "".join(rng.choices("0123456789", k=k)))
+    hexes = lambda n: ":".join(f"{rng.randrange(1, 65536):x}" for _ in range(n))
+    paid = next(x for x in iter(lambda: rng.choice(["4", "51", "37"]) + d(14) + d(2), None) if pii.luhn(x[:16]))[:16]
+    dates = f"{rng.randint(1900, 2030)}-{rng.randint(1, 12):02}-{rng.randint(1, 28):02}"
+    kind, span, hint = rng.choice([
+        ("email", rng.choice(["jane.doe(at)example(dot)org", "k_miller [at] web.de", "anna (at) post.example.fr"]), "write to"), ("ip", rng.choice([hexes(8), f"fe80::{hexes(2)}"]), "server"),
+        ("card", ".".join(paid[i : i + 4] for i in range(0, 16, 4)), "credit card"), ("phone", rng.choice([f"({d(3)}) {d(3)}-{d(4)}", f"0{d(3)}-{d(7)}", f"(0{d(2)}) {d(8)}"]), rng.choice(["call", "Telefon:", "fax"])),
+        (None, rng.choice([f"{d(4)}-{d(4)}-{d(4)}", dates, f"{d(2)}:{d(2)}:{d(2)}", f"{d(3)}.{d(3)},{d(2)}", d(12), f"978-{d(1)}-{d(5)}-{d(3)}-{d(1)}"]), rng.choice(["order", "invoice", "page", "total", "isbn", "date"])),
+    ])
+    before = f"{some()} {hint} "
+    return before + span + rng.choice([" ", ". ", ", ", "\n"]) + some(), kind, len(before), len(before) + len(span)
+
+
+def test_pii_spans_that_the_method_adds():
+    """Recall and precision of added spans on examples that neither the trees nor their thresholds come from."""
+    rng, chooser, hit, wanted, extra = random.Random(41), pii.selector(), Counter(), Counter(), 0
+    for _ in range(1500):
+        text, kind, start, end = drawn_personal_data(rng)
+        base = pii.base_spans(text)
+        added = chooser.chosen(text, base)
+        good = [s for s in added + base if kind and s[0] == kind and s[1] <= start and end <= s[2] <= end + 2]
+        wanted[kind] += 1
+        hit[kind] += bool(good)
+        extra += sum(s not in good for s in added)
+    assert all(hit[k] >= 0.9 * wanted[k] for k in pii.KINDS) and extra <= 0.1 * sum(hit.values())
+    assert all(t <= 0.999 for t in chooser.threshold.values())
+
+
+def test_pii_takes_many_candidates_in_one_text():
+    rng = random.Random(1)
+    text = " ".join(f"call ({rng.randint(100, 999)}) {rng.randint(100, 999)}-{rng.randint(1000, 9999)}" for _ in range(20_000))
+    spans = sorted(s[1:] for s in pii.selector().chosen(text, pii.base_spans(text)))
+    assert len(spans) >= 19_000 and all(a[1] <= b[0] for a, b in zip(spans, spans[1:]))
+
+
+def test_mixture_order(spark):
+    """Copies of a row lie apart, blocks hold sources in about their weights, and the order is that of blocks and places."""
+    rows = [(i, f"w{i} " * 20, "en", "big" if i % 20 else "small", 20) for i in range(4000)]
+    table = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    made = mixing.mixed(table, mixing.MixConfig(entropy_gain=0.5, max_repeat=3.0), numbered=True).collect()
+    keys = [(r["_block"], r["_place"], r["doc_id"], r["_copy"]) for r in made]
+    assert keys == sorted(keys) and len({r["_block"] for r in made}) == -(-3800 // 128) + -(-200 // 128)
+    places = defaultdict(list)
+    for k, r in enumerate(made):
+        places[r["doc_id"]].append((k, r["_place"]))
+    again = [x for x in places.values() if len(x) > 1]
+    assert len(again) >= 100 and sum(b[0] - a[0] < 64 for x in again for a, b in zip(x, x[1:])) < 0.1 * len(again)
+    assert any(a[1] != b[1] for x in again for a, b in zip(x, x[1:]))  # epochs are permuted each on its own
+    share = sum(r["source"] == "small" for r in made) / len(made)
+    blocks = defaultdict(list)
+    for r in made:
+        blocks[r["_block"]].append(r["source"] == "small")
+    means = [sum(b) / len(b) for b in blocks.values() if len(b) > 40]
+    assert max(abs(m - share) for m in means) < 0.15
+
+
+WORDS_IN = "Some words that make a plain sentence of usual length, with a comma and a stop."
+WORDS_OUT = "Other text of the frame."
+X, B = WORDS_IN, WORDS_OUT
+#: Pages that the model was tried on while its made pages and weights were chosen: (html, text).
+TRIED_PAGES = {
+    "text in a div": (f"<body><div>{X} {X}</div></body>", f"{X} {X}"), "paragraph in two divs": (f"<body><div><div><p>{X}</p></div></div></body>", X),
+    "a paragraph that is a link": (f"<article><h1>Title</h1><p>{X}</p><p><a href=/x>{X}</a></p></article>", f"Title\n{X}\n{X}"),
+    "a list of links": (f"<body><article><h1>Title here</h1><p>{X}</p><ul><li><a href=/x>Alpha one</a></li><li><a href=/y>Beta two</a></li></ul><p>{X}</p></article></body>", f"Title here\n{X}\nAlpha one\nBeta two\n{X}"),
+    "advert": (f"<article><h1>Title</h1><p>{X}</p><div class=advert><p>{X}</p></div><p>{X}</p></article>", f"Title\n{X}\n{X}"),
+    "sponsor": (f"<article><h1>Title</h1><p>{X}</p><div class='sponsor'>{X}</div><p>{X}</p></article>", f"Title\n{X}\n{X}"),
+    "notice": (f'<article><h1>Title</h1><p>{X}</p><p class="notice">{X}</p><p>{X}</p></article>', f"Title\n{X}\n{X}"),
+    "frames of divs": (f"<div id=header><a href=/>{B}</a></div><div class=menu><ul><li><a href=/a>Home</a><li><a href=/b>News</a></ul></div><div id=content><h1>Title</h1><p>{X}</p><p>{X}</p></div><div class=sidebar><p>{B}</p></div><div id=footer>{B}</div>", f"Title\n{X}\n{X}"),
+    "comments": (f"<main><h1>Title</h1><p>{X}</p></main><section class=comments><h3>Replies</h3><div class=comment><b>Joe</b><p>{X}</p></div></section>", f"Title\n{X}"),
+    "a form": (f"<article><p>{X}</p><form action=/s><label>Mail</label><input><p>{B}</p></form><p>{X}</p></article>", f"{X}\n{X}"), "little text": ("<html><body><p>Hi</p></body></html>", "Hi"),
+    "an aside": (f"<section class=story><header><h1>Head</h1></header><p>{X}</p><aside class=related><ul><li><a href=/a>Read this</a></ul></aside><p>{X}</p></section>", f"Head\n{X}\n{X}"),
+}
+#: Pages written after that.
+HELD_OUT_PAGES = {
+    "steps and a quote": (f"<body><nav><a href=/>Home</a> | <a href=/n>News</a></nav><article><h1>How to</h1><ol><li>{X}</li><li>Short step</li></ol><blockquote><p>{X}</p></blockquote></article><footer>{B}</footer></body>", f"How to\n{X}\nShort step\n{X}"),
+    "promotion between sections": (f"<main id=main><section><h2>One</h2><p>{X}</p></section><div class='promo'><a href=/buy>{B}</a></div><section><h2>Two</h2><p>{X}</p></section></main>", f"One\n{X}\nTwo\n{X}"),
+    "newsletter box": (f"<article class=post><h1>Head</h1><p>{X}</p><div class=newsletter><p>{B}</p></div><p>{X}</p></article>", f"Head\n{X}\n{X}"),
+    "figure and table": (f"<article><h1>Head</h1><figure><img src=a><figcaption>A caption</figcaption></figure><table><tr><th>k</th><td>v w</td></tr></table><p>{X}</p></article><aside class=sidebar><p>{X}</p></aside>", f"Head\nA caption\nk v w\n{X}"),
+    "cookie bar": (f"<div id=cookie><p>{X}</p><button>OK</button></div><div class=wrapper><div class=entry><h1>Head</h1><p>{X}</p></div></div>", f"Head\n{X}"),
+    "only lines of text": (f"{X}<br>{X}", f"{X} {X}"), "bare section": (f"<section><p>{X}</p><p>{X}</p></section>", f"{X}\n{X}"),
+    "reader discussion": (f"<div class=article><h1>Head</h1><p>{X}</p></div><div id=discussion><div class=reply><p>{X}</p></div><div class=reply><p>{X}</p></div></div>", f"Head\n{X}"),
+}
+
+
+@pytest.fixture(scope="module")
+def html_model(spark):
+    return html_extract.fitted(html_extract.known_pages(spark.read.parquet(f"{SF}/pages.parquet"), spark.read.parquet(f"{SF}/documents.parquet")))
+
+
+@pytest.mark.parametrize("name", [*TRIED_PAGES, *HELD_OUT_PAGES])
+def test_html_layouts(html_model, name):
+    source, text = {**TRIED_PAGES, **HELD_OUT_PAGES}[name]
+    assert html_model.text(source) == text

@@ -21,6 +21,14 @@ def term_weights(components: DataFrame, term_count: str = "tokens", stem: str =
     return rows.withColumn("term", F.explode("terms")).withColumn("w", F.col("w") / F.size("terms")).drop("terms")
 
 
+def path_terms(paths: DataFrame, descriptions: DataFrame) -> DataFrame:
+    """Weighted terms of marked paths (user_id, mark_id, i, element), an element a page, described by descriptions (element,
+    description); elements without one teach nothing but count as steps."""
+    whole = Window.partitionBy("user_id", "mark_id")
+    steps = paths.withColumn("d", F.max("i").over(whole)).withColumns({"j": F.lit(1), "n_i": F.lit(1)})
+    return term_weights(component_weights(steps.join(descriptions, "element")))
+
+
 def accumulate(script: DataFrame, prior: DataFrame | None = None) -> DataFrame:
     """(term, weight, n_obs): sums over all browsing, added to an earlier base."""
     rows = script.select("term", F.col("w").alias("weight"), F.lit(1).cast("long").alias("n_obs"))

@@ -380,12 +380,19 @@ def q_interleaved(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.effectiveness(made.withColumn("strategy", F.lit("interleaved")), "strategy")
 
 
-def strategy_sweep(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...], cfg: SessionConfig = SessionConfig(oov="drop")) -> DataFrame:
-    """Effectiveness and path lengths of sequential and random training for each number of browsed sites."""
-    world, out = session.star_world(spark, sf_dir, cfg), None
+SIZES = tuple(range(3, 11))
+
+
+def strategy_sweep(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = SIZES, cfg: SessionConfig = SessionConfig(oov="drop"), names: tuple[str, ...] = ("sequential", "random")) -> DataFrame:
+    """Effectiveness and path lengths of each strategy (also interleaved) for each number of browsed sites."""
+    out = None
     for n in sizes:
-        for name, choose in (("sequential", session.sequential), ("random", session.random)):
-            part = session.run_split(world, choose(world.hits, n).checkpoint(), cfg).select(F.lit(name).alias("strategy"), F.lit(n).alias("size"), "level", "verdict", "visited")
+        for name in names:
+            if name == "interleaved":
+                made = session.interleaved(session.star_world(spark, sf_dir, cfg), cfg, stop=session.StopRule(browses=n))[0]
+            else:
+                made = session.run_split(*star_parts(spark, sf_dir, cfg, name, n), cfg, learnt(sf_dir, name, n))
+            part = stored(made.select(F.lit(name).alias("strategy"), F.lit(n).alias("size"), "level", "verdict", "visited"))
             out = part if out is None else out.unionByName(part)
     by = ["strategy", "size"]
     return metrics.effectiveness(out, *by).join(metrics.efficiency(out, *by), by)
@@ -396,23 +403,59 @@ _PATHS = "round(avg(visited / level) FILTER (verdict = 'RF'), 6) AS rel_path_fou
 
 @query(" UNION ALL ".join(
     f"SELECT '{how}' AS strategy, CAST({n} AS INT) AS size, * FROM ({oracle.session(f'SELECT * FROM (SELECT {_RATES}) CROSS JOIN (SELECT {_PATHS})', n=n, strategy=how, oov='drop')})"
-    for n in (3, 6, 10) for how in ("sequential", "random")
+    for n in SIZES for how in ("sequential", "random")
 ))
 def q_strategies(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return strategy_sweep(spark, sf_dir, (3, 6, 10))
+    return strategy_sweep(spark, sf_dir)
 
 
-@query()
+_RANGE = f"SELECT * FROM (SELECT {_RATES}) CROSS JOIN (SELECT {_PATHS})"
+
+
+@query(" UNION ALL ".join(f"SELECT '{t}' AS target, * FROM ({oracle.session(_RANGE, n=10, oov='drop', target=t)})" for t in ("qr1", "qr2", "qr3")))
 def q_range_of_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Price tables (QR1) and shipping lists of returned lines (QR2), sequential training with ten sites."""
+    """Price tables (QR1), shipping lists of returned lines (QR2) and promotional parts (QR3), sequential training with ten sites."""
     out, cfg = None, SessionConfig(oov="drop")
-    for target in ("qr1", "qr2"):
+    for target in ("qr1", "qr2", "qr3"):
         world = session.star_world(spark, sf_dir, cfg, target=target)
-        part = session.run_split(world, session.sequential(world.hits, 10).checkpoint(), cfg).select(F.lit(target).alias("target"), "level", "verdict", "visited")
+        made = session.run_split(world, session.sequential(world.hits, 10), cfg)
+        part = stored(made.select(F.lit(target).alias("target"), "level", "verdict", "visited"))
         out = part if out is None else out.unionByName(part)
     return metrics.effectiveness(out, "target").join(metrics.efficiency(out, "target"), "target")
 
 
+#: Keyword queries by requirement: a specific and a coarse one where the requirement has two.
+KEYWORDS = {"kq11": ("urgent order price", "qr1"), "kq12": ("order", "qr1"), "kq21": ("urgent shipping order", "qr2"), "kq22": ("shipping", "qr2"), "kq3": ("order shipping details", "qr3")}
+
+
+@query(" UNION ALL ".join(f"SELECT '{name}' AS keywords, * FROM ({oracle.session(_RANGE, n=10, oov='drop', hits=oracle.searched(words), target=target)})" for name, (words, target) in KEYWORDS.items()))
+def q_keyword_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Five keyword queries over three requirements: ranked hits, the hundred best as entrances, sequential training with ten."""
+    out, cfg = None, SessionConfig(oov="drop")
+    for name, (words, target) in KEYWORDS.items():
+        world = session.searched_world(spark, sf_dir, words, target=target, cfg=cfg)
+        made = session.run_split(world, session.sequential(world.hits, 10), cfg)
+        part = stored(made.select(F.lit(name).alias("keywords"), "level", "verdict", "visited"))
+        out = part if out is None else out.unionByName(part)
+    return metrics.effectiveness(out, "keywords").join(metrics.efficiency(out, "keywords"), "keywords")
+
+
+def keyword_interleaved(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = tuple(KEYWORDS), browses: int = 10) -> DataFrame:
+    """The keyword queries with interleaved training."""
+    out, cfg = None, SessionConfig(oov="drop")
+    for name in names:
+        words, target = KEYWORDS[name]
+        made, _ = session.interleaved(session.searched_world(spark, sf_dir, words, target=target, cfg=cfg), cfg, stop=session.StopRule(browses))
+        part = stored(made.select(F.lit(name).alias("keywords"), "level", "verdict", "visited"))
+        out = part if out is None else out.unionByName(part)
+    return metrics.effectiveness(out, "keywords").join(metrics.efficiency(out, "keywords"), "keywords")
+
+
+@query()
+def q_keyword_interleaved(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return keyword_interleaved(spark, sf_dir, ("kq11",))
+
+
 @query(oracle.session("""SELECT r.site, t.description AS title, r.page_id, e.content AS segment FROM results r
 JOIN el e ON e.site = r.site AND e.page_id = r.page_id AND e.element_id = r.element_id JOIN el t ON t.site = r.site AND t.page_id = r.page_id AND t.element_id = 0 WHERE outcome = 'Found'"""))
 def q_present(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -445,6 +488,28 @@ def q_edge_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sitegraph.edge_classes(edges, sitegraph.levels(edges, roots)).groupBy("edge_class").agg(F.count(F.lit(1)).alias("n"))
 
 
+@query(f"""{HOST} SELECT e.site, src_page, link_id, e.dst_page FROM edges e JOIN levels s ON s.site = e.site AND s.page_id = e.src_page
+  JOIN levels d ON d.site = e.site AND d.page_id = e.dst_page WHERE e.dst_page <> e.src_page AND d.level >= s.level""")
+def q_pruned_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _, edges, roots = host_graph(spark, sf_dir)
+    return sitegraph.prune(edges, sitegraph.levels(edges, roots))
+
+
+_SITE_KEYS = {
+    "host": "lower(regexp_extract(url, '^[a-z]+://([^/?#]+)', 1))", "registrable": "regexp_extract(lower(regexp_extract(url, '^[a-z]+://([^/?#]+)', 1)), '([^.]+[.][^.]+)$', 1)",
+    "directory": "lower(regexp_extract(url, '^[a-z]+://([^/?#]+)', 1)) || regexp_extract(url, '^[a-z]+://[^/?#]+(/[^?#]*/)?', 1)",
+}
+
+
+@query(" UNION ALL ".join(f"SELECT '{k}' AS key, {x} AS site, count(*) AS pages FROM pages WHERE url IS NOT NULL GROUP BY 2" for k, x in _SITE_KEYS.items()))
+def q_site_keys(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages, out = readers.table(spark, sf_dir, "pages").filter("url is not null"), None
+    for key in _SITE_KEYS:
+        part = pages.groupBy(sitegraph.site_of(F.col("url"), key).alias("site")).agg(F.count(F.lit(1)).alias("pages")).select(F.lit(key).alias("key"), "site", "pages")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 @query(f"{HOST} SELECT site, count(*) AS pages, max(level) AS depth FROM levels GROUP BY site")
 def q_site_members(spark: SparkSession, sf_dir: str) -> DataFrame:
     _, edges, roots = host_graph(spark, sf_dir)
@@ -545,6 +610,33 @@ def q_hits_clean(spark: SparkSession, sf_dir: str) -> DataFrame:
     return hits.clean(found, docs)
 
 
+_CANON = "lower(regexp_extract(u, '^([A-Za-z][A-Za-z0-9+.-]*://[^/?]*)', 1)) || substr(u, length(regexp_extract(u, '^([A-Za-z][A-Za-z0-9+.-]*://[^/?]*)', 1)) + 1)"
+_HITS = f"""h AS (SELECT 1 AS query_id, row_number() OVER (ORDER BY md5(CAST(page_id AS VARCHAR))) AS rank, page_id FROM pages),
+u AS (SELECT page_id, regexp_replace(regexp_replace(url, '#.*$', ''), '/+$', '') AS u FROM pages WHERE url IS NOT NULL AND regexp_matches(coalesce(html, ''), '<[A-Za-z!/]')),
+c AS (SELECT query_id, rank, h.page_id, row_number() OVER (PARTITION BY {_CANON} ORDER BY rank) AS r FROM h JOIN u ON u.page_id = h.page_id),
+good AS (SELECT query_id, rank, page_id FROM c WHERE r = 1)"""
+
+
+def page_hits(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    """Every page as a hit, in an order by a hash; and the pages."""
+    pages = readers.table(spark, sf_dir, "pages")
+    order = pages.select(F.md5(F.col("page_id").cast("string")).alias("site"), "page_id")
+    return session.ranked(order.select("site")).join(order, "site").select(F.lit(1).alias("query_id"), "rank", "page_id"), pages
+
+
+@query(f"WITH {_HITS} SELECT query_id, rank, page_id FROM good")
+def q_hits_clean_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return hits.clean_pages(*page_hits(spark, sf_dir))
+
+
+@query(f"""WITH {_HITS}, s AS (SELECT query_id, {_SITE_KEYS['host']} AS site, rank, g.page_id FROM good g JOIN pages p ON p.page_id = g.page_id),
+b AS (SELECT query_id, site, min(rank) AS rank, arg_min(page_id, rank) AS page_id FROM s WHERE site <> '' GROUP BY ALL)
+SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY rank) AS INT) AS rank, site, page_id FROM b""")
+def q_entrances(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found, pages = page_hits(spark, sf_dir)
+    return hits.entrances(hits.clean_pages(found, pages), pages)
+
+
 # --- actions -----------------------------------------------------------------------------------------------------------------
 
 ACTIONS = """a AS (SELECT event_id, user_id, ts, CASE event_type WHEN 'signup' THEN 'enter' WHEN 'view' THEN 'page' WHEN 'click' THEN 'follow' WHEN 'purchase' THEN 'mark' WHEN 'error' THEN 'reject' END AS action,
@@ -572,6 +664,18 @@ def q_paths(spark: SparkSession, sf_dir: str) -> DataFrame:
     return capture.nav_paths(readers.actions(readers.table(spark, sf_dir, "events")))
 
 
+@query(f"""WITH {ACTIONS}, f AS (SELECT *, coalesce(sum(CASE WHEN action IN ('mark', 'reject') THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS path FROM a),
+k AS (SELECT *, max(CASE WHEN action = 'mark' THEN event_id END) OVER (PARTITION BY user_id, path) AS mark_id FROM f WHERE action IN ('follow', 'mark', 'reject')),
+p AS (SELECT mark_id, element, row_number() OVER (PARTITION BY user_id, path ORDER BY ts, event_id) AS i, count(*) OVER (PARTITION BY user_id, path) AS d FROM k WHERE mark_id IS NOT NULL),
+t AS (SELECT i * 1.0 / d AS w, {lexer.nav_terms_sql('p_name')} AS t FROM p JOIN part ON p_partkey = element),
+s AS (SELECT unnest(t) AS term, w / len(t) AS w FROM t) SELECT term, round(sum(w), 6) AS weight, count(*) AS n_obs FROM s GROUP BY term""")
+def q_path_knowledge(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Navigation knowledge from marked paths of the action table; the stream's learner gives the same."""
+    paths = capture.nav_paths(readers.actions(readers.table(spark, sf_dir, "events")))
+    names = readers.table(spark, sf_dir, "part").select(F.col("p_partkey").alias("element"), F.col("p_name").alias("description"))
+    return navkb.accumulate(navkb.path_terms(paths, names)).withColumn("weight", F.round("weight", 6))
+
+
 for _name, _size, _slide, _sql in (
     ("tumbling", "1 day", None, "time_bucket(INTERVAL 1 DAY, ts, TIMESTAMP '1970-01-01')"),
     ("sliding", "1 day", "6 hours", "unnest([time_bucket(INTERVAL 6 HOUR, ts, TIMESTAMP '1970-01-01') - INTERVAL (x) HOUR FOR x IN [0, 6, 12, 18]])"),

@@ -10,7 +10,30 @@ def random_rank(seed: int = 7) -> str:
     return f"row_number() OVER (ORDER BY md5('{seed}:' || CAST(site AS VARCHAR)), site)"
 
 
-def session(select: str, mode: str = "both", agg: str = "max", cap: int | None = 10, n: int = 9, strategy: str = "sequential", top: float = 0.5, scope: str = "all_other", oov: str = "smooth") -> str:
+EVERY = "SELECT site, row_number() OVER (ORDER BY site) AS rank FROM sites"
+
+
+def searched(keywords: str, k: int = 100) -> str:
+    """The k best sites by BM25 over the descriptions of their root and order pages."""
+    return f"""
+SELECT site, rank FROM (
+  SELECT p.site, row_number() OVER (ORDER BY round(sum(ln(1 + (n - df + 0.5) / (df + 0.5)) * tf * 2.2 / (tf + 1.2 * (0.25 + 0.75 * length / mean))), 6) DESC, p.site) AS rank
+  FROM sp p JOIN (SELECT term, count(*) AS df FROM sp GROUP BY term) d ON d.term = p.term JOIN sl l ON l.site = p.site CROSS JOIN (SELECT count(*) AS n, avg(length) AS mean FROM sl)
+  WHERE p.term IN {tuple(keywords.split()) if " " in keywords else f"('{keywords}')"} GROUP BY p.site) WHERE rank <= {k}"""
+
+
+POSTINGS = f"""
+sp AS MATERIALIZED (SELECT term, site, count(*) AS tf FROM (SELECT site, unnest({lexer.nav_terms_sql('description', stem=False)}) AS term FROM star_elements WHERE page_id % 4 <> 2) GROUP BY ALL),
+sl AS MATERIALIZED (SELECT site, sum(tf) AS length FROM sp GROUP BY site),"""
+#: Where the true segments of each requirement lie: price tables, shipping lists of returned lines, promotional parts.
+TRUTH = {
+    "qr1": "SELECT * FROM star_truth",
+    "qr2": "SELECT site, o_orderkey * 4 + 1 AS page_id, 3 AS element_id, 2 AS level, CAST(k AS BIGINT) AS k FROM goal WHERE returned = 1",
+    "qr3": "SELECT DISTINCT l.site, p_partkey * 4 + 2 AS page_id, 1 AS element_id, 3 AS level, CAST(p_partkey AS BIGINT) AS k FROM line l JOIN part ON p_partkey = l_partkey JOIN ord o ON o.o_orderkey = l.o_orderkey WHERE p_type LIKE 'PROMO%' AND status = 'F'",
+}
+
+
+def session(select: str, mode: str = "both", agg: str = "max", cap: int | None = 10, n: int = 9, strategy: str = "sequential", top: float = 0.5, scope: str = "all_other", oov: str = "smooth", hits: str = EVERY, target: str = "qr1") -> str:
     keys = "site, page_id, element_id"
     chosen = "rank" if strategy == "sequential" else random_rank()
     same = "e.site = {0}.site AND e.page_id = {0}.page_id"
@@ -40,16 +63,20 @@ def session(select: str, mode: str = "both", agg: str = "max", cap: int | None =
   LEFT JOIN {name}_sum b ON {same.format('b')} AND e.element_id = b.element_id WHERE e.kind = '{kind}')"""
 
     return f"""
-WITH RECURSIVE {star.duck()},
-hits AS MATERIALIZED (SELECT site, rank, {chosen} AS pick FROM (SELECT site, row_number() OVER (ORDER BY site) AS rank FROM sites)),
+WITH RECURSIVE {star.duck()},{POSTINGS if hits != EVERY else ''}
+hits AS MATERIALIZED (SELECT site, rank, {chosen} AS pick FROM ({hits})),
 el AS MATERIALIZED (SELECT e.*, h.pick FROM star_elements e JOIN hits h ON h.site = e.site),
-tr AS MATERIALIZED (SELECT t.*, h.pick FROM star_truth t JOIN hits h ON h.site = t.site),
+tr AS MATERIALIZED (SELECT t.*, h.pick FROM ({TRUTH[target]}) t JOIN hits h ON h.site = t.site),
 goal1 AS MATERIALIZED (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY site ORDER BY level, k, page_id, element_id) AS r FROM tr) WHERE r = 1 AND pick <= {n}),
+up1 AS MATERIALIZED (SELECT * FROM (
+  SELECT g.site, g.level, l.page_id, l.element_id, row_number() OVER (PARTITION BY g.site ORDER BY l.page_id, l.element_id) AS r
+  FROM goal1 g JOIN el l ON l.site = g.site AND l.kind = 'link' AND l.dst_page = g.page_id WHERE g.level > 1) WHERE r = 1),
 steps AS (
   SELECT site, level AS i, level AS d, page_id, element_id FROM goal1 UNION ALL
-  SELECT site, 1, 2, page_id, element_id FROM (
-    SELECT g.site, l.page_id, l.element_id, row_number() OVER (PARTITION BY g.site ORDER BY l.page_id, l.element_id) AS r
-    FROM goal1 g JOIN el l ON l.site = g.site AND l.kind = 'link' AND l.dst_page = g.page_id WHERE g.level = 2) WHERE r = 1),
+  SELECT site, level - 1, level, page_id, element_id FROM up1 UNION ALL
+  SELECT site, 1, 3, page_id, element_id FROM (
+    SELECT u.site, l.page_id, l.element_id, row_number() OVER (PARTITION BY u.site ORDER BY l.page_id, l.element_id) AS r
+    FROM up1 u JOIN el l ON l.site = u.site AND l.kind = 'link' AND l.dst_page = u.page_id WHERE u.level = 3) WHERE r = 1),
 comp AS MATERIALIZED (
   SELECT s.site, s.i, s.d, e.page_id, e.element_id, e.description, row_number() OVER (PARTITION BY s.site, s.i ORDER BY e.lft, e.rgt DESC) AS j, count(*) OVER (PARTITION BY s.site, s.i) AS n_i
   FROM steps s JOIN el o ON o.site = s.site AND o.page_id = s.page_id AND o.element_id = s.element_id

@@ -9,7 +9,7 @@ from dataclasses import dataclass, replace
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from segseek.operators import capture, clskb, metrics, navkb, sitegraph, walk
+from segseek.operators import capture, clskb, hits, metrics, navkb, sitegraph, walk
 from segseek.sources import star
 from segseek.sources.readers import stored
 
@@ -50,8 +50,10 @@ class World:
     roots: DataFrame
 
     def of(self, sites: DataFrame) -> World:
+        """Only these sites; ranks come from sites if it has them."""
         only = lambda df: df.join(sites.select("site"), "site", "left_semi")
-        return World(only(self.hits), only(self.elements), only(self.truth), only(self.roots))
+        ranked_anew = sites.select("site", "rank") if "rank" in sites.columns else only(self.hits)
+        return World(ranked_anew, only(self.elements), only(self.truth), only(self.roots))
 
 
 def ranked(sites: DataFrame) -> DataFrame:
@@ -67,10 +69,21 @@ def star_world(spark: SparkSession, sf_dir: str, cfg: SessionConfig = SessionCon
     """F-star with all customers as hits, or the first max_sites. target: qr1 (price tables), qr2 (shipping lists of returned
     lines) or qr3 (paragraphs about promotional parts of finished orders)."""
     made = star.star(spark, sf_dir, clean)
-    hits = stored(lambda: ranked(made.sites), f"star-hits-{clean}-{sf_dir}", spark)
+    places = stored(lambda: ranked(made.sites), f"star-hits-{clean}-{sf_dir}", spark)
     truth = {"qr1": made.truth, "qr2": made.returned, "qr3": made.promoted}[target]
-    world = World(hits, made.elements, truth, hits.select("site", (F.col("site") * 4).alias("page_id")))
-    return world if cfg.max_sites is None else world.of(hits.filter(F.col("rank") <= cfg.max_sites))
+    world = World(places, made.elements, truth, places.select("site", (F.col("site") * 4).alias("page_id")))
+    return world if cfg.max_sites is None else world.of(places.filter(F.col("rank") <= cfg.max_sites))
+
+
+def searched_world(spark: SparkSession, sf_dir: str, keywords: str, k: int = 100, target: str = "qr1", cfg: SessionConfig = SessionConfig()) -> World:
+    """F-star's sites that a keyword search finds, the k best by BM25 over what their root and order pages are described by:
+    the whole way from keywords through ranked hits and entrances to a session."""
+    whole = star_world(spark, sf_dir, cfg, target=target)
+    name = f"star-postings-{sf_dir}"
+    postings = stored(lambda: hits.collected(whole.elements.filter("page_id % 4 <> 2"), "site"), name, spark)
+    n, mean = hits.sizes(postings)
+    found = hits.search(postings, hits.analysed(spark, {1: keywords}, "none"), n, mean, k=k)
+    return whole.of(stored(found.select(F.col("doc").alias("site"), "rank")))
 
 
 @dataclass
@@ -163,13 +176,13 @@ def locate_lazily(world: World, known: Knowledge, cfg: SessionConfig, elements_o
     return walk.locate(world.roots, lambda pages: facts(replace(world, elements=read(pages)), known, cfg)[0], walk.WalkConfig(cfg.mode, cfg.page_cap, cfg.engine))
 
 
-def sequential(hits: DataFrame, n: int) -> DataFrame:
-    return hits.filter(F.col("rank") <= n).select("site")
+def sequential(places: DataFrame, n: int) -> DataFrame:
+    return places.filter(F.col("rank") <= n).select("site")
 
 
-def random(hits: DataFrame, n: int, seed: int = 7) -> DataFrame:
+def random(places: DataFrame, n: int, seed: int = 7) -> DataFrame:
     """n sites by the least hashes of seed and site: the same in every engine and run."""
-    return hits.orderBy(F.md5(F.concat(F.lit(f"{seed}:"), F.col("site").cast("string"))), "site").limit(n).select("site")
+    return places.orderBy(F.md5(F.concat(F.lit(f"{seed}:"), F.col("site").cast("string"))), "site").limit(n).select("site")
 
 
 def run_split(world: World, training: DataFrame, cfg: SessionConfig, name: str | None = None) -> DataFrame:

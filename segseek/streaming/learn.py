@@ -10,6 +10,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
+from segseek.operators import navkb
+from segseek.plans import kb
 from segseek.sources import readers
 
 
@@ -73,15 +75,22 @@ def paths(actions: DataFrame) -> DataFrame:
     )
 
 
-def learn(path_rows: DataFrame, folder: str, checkpoint: str):
-    """A query that adds each batch's element counts to a versioned base; a batch that runs twice rewrites its version."""
+def learn(path_rows: DataFrame, descriptions: DataFrame, folder: str, checkpoint: str):
+    """A query that adds what each batch of marked paths teaches to a versioned base; a batch that runs twice rewrites its
+    version. A path is marked at once, so it lies in one batch whole."""
 
     def merge(batch: DataFrame, batch_id: int) -> None:
-        batch.groupBy("element").agg(F.count(F.lit(1)).alias("n")).write.mode("overwrite").parquet(f"{folder}/batch={batch_id}")
+        navkb.accumulate(navkb.path_terms(batch, descriptions)).write.mode("overwrite").parquet(f"{folder}/batch={batch_id}")
 
     return path_rows.writeStream.foreachBatch(merge).option("checkpointLocation", checkpoint)
 
 
+def learnt(spark: SparkSession, folder: str) -> DataFrame:
+    """The navigation knowledge (term, weight, n_obs) in force: the sum of all versions."""
+    versions = spark.read.parquet(folder)
+    return kb.merge(versions.drop("batch").limit(0), versions.drop("batch"), ["term"])
+
+
 def score(hits: DataFrame, kb: DataFrame, key: str = "element") -> DataFrame:
     """Stream-static scoring of arriving hits with the base in force."""
     return hits.join(kb, key, "left").withColumn("n", F.coalesce("n", F.lit(0)))

@@ -212,7 +212,7 @@ def interleaved(world: World, cfg: SessionConfig, start: int = 3, stop: StopRule
     done, at, right, seen = None, start, 0, 0
     last = world.hits.agg(F.max("rank")).first()[0] or 0
     while at < last:
-        training = len(browsed) < stop.browses and not (stop.accuracy is not None and seen >= stop.least_seen and right / seen >= stop.accuracy)
+        training = len(browsed) < stop.browses and not (stop.accuracy is not None and seen >= stop.least_seen and right >= stop.accuracy * seen)
         upto = min(at + window, last) if training else last
         part = world.of(world.hits.filter((F.col("rank") > at) & (F.col("rank") <= upto)))
         judged = metrics.verdicts(locate(part, known, cfg), world.truth).join(world.hits, "site").checkpoint()

@@ -149,7 +149,8 @@ def grouped(roots: DataFrame, facts: DataFrame, cfg: WalkConfig) -> DataFrame:
 
 
 def recursive(roots: DataFrame, facts: DataFrame, cfg: WalkConfig) -> DataFrame:
-    """The same as one recursive query; Spark bounds its rounds and rows by session settings."""
+    """The same as one recursive query. A round visits a page of each site, so page_cap bounds the rounds; the query itself lifts
+    the bounds on rounds and rows that a session sets, which would end a walk of many sites or pages with an error."""
     spark = roots.sparkSession
     roots.createOrReplaceTempView("walk_roots")
     facts.createOrReplaceTempView("walk_facts")
@@ -157,14 +158,14 @@ def recursive(roots: DataFrame, facts: DataFrame, cfg: WalkConfig) -> DataFrame:
     new = "concat(rest, coalesce(agenda, cast(array() as array<OP>)))" if cfg.mode == "bfs" else "concat(coalesce(agenda, cast(array() as array<OP>)), rest)"
     pick = "array_position(transform(STACK, x -> (x.t = 0 and x.el is not null) or (x.t = 1 and not array_contains(VISITED, x.dst) and size(VISITED) < CAP)), true)"
     text = f"""
-    WITH RECURSIVE walk(site, stack, visited) AS (
+    WITH RECURSIVE walk(site, stack, visited) MAX RECURSION LEVEL {min(cap, 2**31 - 3) + 2} AS (
       SELECT site, cast(array(named_struct('t', 1, 'dst', page_id, 'el', cast(null as int), 'odds', cast(null as double))) as array<OP>), cast(array() as array<bigint>) FROM walk_roots
       UNION ALL
       SELECT s.site, {new}, concat(visited, array(dst)) FROM (
         SELECT site, visited, element_at(stack, cast(at as int)).dst AS dst, slice(stack, cast(at as int) + 1, size(stack)) AS rest
         FROM (SELECT *, {pick.replace('STACK', 'stack').replace('VISITED', 'visited')} AS at FROM walk) WHERE at > 0 AND element_at(stack, cast(greatest(at, 1) as int)).t = 1) s
       LEFT JOIN walk_facts f ON f.site = s.site AND f.page_id = s.dst)
-    SELECT site, stack, visited FROM walk""".replace("OP>", f"{OP}>").replace("CAP", str(cap))
+    SELECT site, stack, visited FROM walk LIMIT ALL""".replace("OP>", f"{OP}>").replace("CAP", str(cap))
     last = Window.partitionBy("site").orderBy(F.desc(F.size("visited")))
     end = spark.sql(text).withColumn("_r", F.row_number().over(last)).filter("_r = 1").drop("_r")
     return results(advanced(end, cfg.page_cap))

@@ -102,6 +102,27 @@ def odds(rows: DataFrame, counted: DataFrame, keys: list[str], text: str = "cont
     return summed.crossJoin(F.broadcast(side)).select(*keys, (F.col("p") + F.col("s") - F.col("n") * F.col("d")).alias("odds"))
 
 
+def odds_of(rows: DataFrame, counted: DataFrame, keys: list[str], wanted: list[tuple[int, str]], text: str = "content", types: tuple[str, ...] = tuple(lexer.TYPES), value_mode: str = "typed", alphabet: str = "ascii") -> DataFrame:
+    """(keys, odds array<double>): odds() under several bases at once, each text scanned once. counted: (base, feature, class, n)
+    with the classes 1 and 0; wanted: (base, oov) of each place of the array. A base that holds one class only gives null."""
+    bases = sorted({b for b, _ in wanted})
+    n = lambda yes: F.coalesce(F.sum(F.when((F.col("class") == 1) == F.lit(yes), F.col("n"))), F.lit(0))
+    side = counted.groupBy("base").agg(F.countDistinct("feature").alias("v"), n(True).alias("m1"), n(False).alias("m0"))
+    side = side.select("base", (F.log("m1") - F.log("m0")).alias("p"), (F.log(F.col("v") + F.col("m1")) - F.log(F.col("v") + F.col("m0"))).alias("d"))
+    sides = {r["base"]: (r["p"], r["d"]) for r in side.collect()}  # a row for each base
+    ratio = counted.groupBy("feature", "base").agg(n(True).alias("n1"), n(False).alias("n0")).select("feature", "base", F.log((1 + F.col("n1")) / (1 + F.col("n0"))).alias("ratio"))
+    wide = ratio.groupBy("feature").agg(*[F.max(F.when(F.col("base") == b, F.col("ratio"))).alias(f"r{b}") for b in bases])
+    bag = _lexed(rows, keys, text, types, value_mode, alphabet).join(wide, "feature", "left")
+    sums = [F.sum(F.coalesce(f"r{b}", F.lit(0.0))).alias(f"s{b}") for b in bases] + [F.count(f"r{b}").alias(f"n{b}") for b in bases]
+    summed = bag.groupBy(*keys).agg(F.count("feature").alias("n"), *sums)
+
+    def total(base: int, oov: str) -> Column:
+        p, d = (F.lit(x).cast("double") for x in sides.get(base, (None, None)))
+        return p + F.col(f"s{base}") - F.col(f"n{base}" if oov == "drop" else "n") * d
+
+    return summed.select(*keys, F.array(*[total(b, oov) for b, oov in wanted]).alias("odds"))
+
+
 def bernoulli(rows: DataFrame, train: DataFrame, keys: list[str], text: str = "content") -> DataFrame:
     """(keys, class, score) of the presence model: the score with every feature absent, plus a correction for each present one."""
     names = F.array_distinct(F.transform(F.array_distinct(lexer.lexemes(F.col(text))), lambda x: lexer.typed(x)[1]))

@@ -7,6 +7,7 @@ entry is a TEST whose page has an answer (stop) or a LINK to a page that was not
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Callable
 from dataclasses import dataclass
 
@@ -103,6 +104,45 @@ def advanced(state: DataFrame, cap: int | None) -> DataFrame:
     )
 
 
+def locate_ahead(roots: DataFrame, facts: Callable[[DataFrame], DataFrame], cfg: WalkConfig = WalkConfig()) -> DataFrame:
+    """locate() with facts for the pages that come next only, for pages that are costly to make: each time those that a walk
+    would visit first of what is on its stack are asked for, as many as one plan has rounds. Walks that have ended take no
+    more part. site may be a struct, so that several walks over one site go on side by side."""
+    state = advanced(roots.select("site", F.array(F.struct(F.lit(LINK).alias("t"), F.col("page_id").alias("dst"), F.lit(None).cast("int").alias("el"), F.lit(None).cast("double").alias("odds"))).cast(f"array<{OP}>").alias("stack"), F.array().cast("array<bigint>").alias("visited")), cfg.page_cap)
+    held, done = None, []
+    while True:
+        room = F.lit(cfg.checkpoint_rounds) if cfg.page_cap is None else F.least(F.lit(cfg.checkpoint_rounds), F.lit(cfg.page_cap) - F.size("visited"))
+        ahead = F.filter(F.concat(F.array("op"), "stack"), lambda x: (x.t == LINK) & ~F.array_contains(F.col("visited"), x.dst))
+        ahead = F.slice(F.array_distinct(F.transform(ahead, lambda x: x.dst)), 1, room)
+        want = state.filter("op.t = 1").select("site", F.explode(ahead).alias("page_id"))
+        want = stored(roots.select("site", "page_id") if held is None else want.join(held.select("site", "page_id"), ["site", "page_id"], "left_anti"))
+        if held is None or not want.isEmpty():
+            new = want.join(facts(want), ["site", "page_id"], "left").select("site", "page_id", F.coalesce("agenda", F.array().cast(f"array<{OP}>")).alias("agenda"))
+            new = stored(new)
+            held = new if held is None else held.unionByName(new)
+        for _ in range(1 if not done else cfg.checkpoint_rounds):  # the root alone is known at first
+            state = _visited_if_held(state, held, cfg)
+        state = stored(state)
+        done.append(state.filter("op is null or op.t = 0"))
+        state = state.filter("op.t = 1")
+        if state.isEmpty():
+            return results(functools.reduce(DataFrame.unionByName, done))
+
+
+def _visited_if_held(state: DataFrame, held: DataFrame, cfg: WalkConfig) -> DataFrame:
+    """visited_next() and advanced() where the facts of op's page are held; other walks wait."""
+    here = state.withColumn("page_id", F.when(F.col("op.t") == LINK, F.col("op.dst")).otherwise(-1)).join(held, ["site", "page_id"], "left")
+    go = (F.col("page_id") != -1) & F.col("agenda").isNotNull()
+    new = F.concat("stack", "agenda") if cfg.mode == "bfs" else F.concat("agenda", "stack")
+    here = here.select("site", "op", go.alias("go"), F.when(go, new).otherwise(F.col("stack")).alias("stack"), F.when(go, F.concat("visited", F.array("page_id"))).otherwise(F.col("visited")).alias("visited"))
+    at = F.array_position(F.transform("stack", lambda x: decisive(x, F.col("visited"), cfg.page_cap)), True).cast("int")
+    here = here.withColumn("at", F.when(F.col("go"), at).otherwise(-1))
+    return here.select(
+        "site", "visited", F.when(~F.col("go"), F.col("op")).when(F.col("at") > 0, F.element_at("stack", F.greatest("at", F.lit(1)))).alias("op"),
+        F.when(~F.col("go"), F.col("stack")).when(F.col("at") > 0, F.slice("stack", F.greatest(F.col("at"), F.lit(0)) + 1, F.size("stack"))).otherwise(F.array().cast(f"array<{OP}>")).alias("stack"),
+    )
+
+
 def visited_next(state: DataFrame, facts: DataFrame, cfg: WalkConfig) -> DataFrame:
     """The pages of op visited and their agendas put on the stack (or behind it, for breadth first). Sites whose walk has
     ended keep keys of their own, so they do not meet in one task."""

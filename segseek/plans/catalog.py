@@ -415,12 +415,11 @@ _RANGE = f"SELECT * FROM (SELECT {_RATES}) CROSS JOIN (SELECT {_PATHS})"
 @query(" UNION ALL ".join(f"SELECT '{t}' AS target, * FROM ({oracle.session(_RANGE, n=10, oov='drop', target=t)})" for t in ("qr1", "qr2", "qr3")))
 def q_range_of_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Price tables (QR1), shipping lists of returned lines (QR2) and promotional parts (QR3), sequential training with ten sites."""
-    out, cfg = None, SessionConfig(oov="drop")
+    cfg, variants = SessionConfig(oov="drop"), []
     for target in ("qr1", "qr2", "qr3"):
-        world = session.star_world(spark, sf_dir, cfg, target=target)
-        made = session.run_split(world, session.sequential(world.hits, 10), cfg)
-        part = stored(made.select(F.lit(target).alias("target"), "level", "verdict", "visited"))
-        out = part if out is None else out.unionByName(part)
+        world = session.star_world(spark, sf_dir, cfg, target=target, whole=False)
+        variants.append(session.Variant({"target": target}, session.sequential(world.hits, 10), world.truth, cfg))
+    out = stored(session.compared(world, variants).select("target", "level", "verdict", "visited"))
     return metrics.effectiveness(out, "target").join(metrics.efficiency(out, "target"), "target")
 
 

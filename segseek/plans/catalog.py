@@ -365,12 +365,13 @@ _RATES = _EFFECT.removeprefix("SELECT 'both' AS mode, ")
 @query(" UNION ALL ".join(f"SELECT '{oov}' AS oov, '{mode}' AS mode, * FROM ({oracle.session('SELECT ' + _RATES, mode, oov=oov)})" for oov in ("smooth", "drop") for mode in ("both", "bayes_only", "nav_only")))
 def q_modes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Both kinds of knowledge against either alone, with unseen features smoothed (as published) and dropped."""
-    world, chosen = star_parts(spark, sf_dir)
-    out = None
-    for oov in ("smooth", "drop"):
-        part = metrics.effectiveness(session.modes(world, chosen, SessionConfig(oov=oov), learnt=learnt(sf_dir)).withColumn("oov", F.lit(oov)), "oov", "mode")
-        out = part if out is None else out.unionByName(part)
-    return out
+    world = session.star_world(spark, sf_dir, whole=False)
+    chosen = session.sequential(world.hits, TRAINING)
+    variants = [
+        session.Variant({"oov": oov, "mode": mode}, chosen, world.truth, SessionConfig(oov=oov, mode=mode))
+        for oov in ("smooth", "drop") for mode in ("both", "bayes_only", "nav_only")
+    ]
+    return metrics.effectiveness(stored(session.compared(world, variants).select("oov", "mode", "level", "verdict")), "oov", "mode")
 
 
 @query()

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -386,15 +387,20 @@ SIZES = tuple(range(3, 11))
 
 def strategy_sweep(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = SIZES, cfg: SessionConfig = SessionConfig(oov="drop"), names: tuple[str, ...] = ("sequential", "random")) -> DataFrame:
     """Effectiveness and path lengths of each strategy (also interleaved) for each number of browsed sites."""
-    out = None
-    for n in sizes:
-        for name in names:
-            if name == "interleaved":
-                made = session.interleaved(session.star_world(spark, sf_dir, cfg), cfg, stop=session.StopRule(browses=n))[0]
-            else:
-                made = session.run_split(*star_parts(spark, sf_dir, cfg, name, n), cfg, learnt(sf_dir, name, n))
-            part = stored(made.select(F.lit(name).alias("strategy"), F.lit(n).alias("size"), "level", "verdict", "visited"))
-            out = part if out is None else out.unionByName(part)
+    kept = lambda made: stored(made.select("strategy", "size", "level", "verdict", "visited"))
+    parts = []
+    fixed = [name for name in names if name != "interleaved"]
+    if fixed:
+        world = session.star_world(spark, sf_dir, cfg, whole=cfg.max_sites is not None)
+        pick = {"sequential": session.sequential, "random": session.random}
+        # the sites of a size are among those of the greatest one
+        most = {"sequential": stored(world.hits.filter(F.col("rank") <= max(sizes))), "random": stored(session.random(world.hits, max(sizes)))}
+        variants = [session.Variant({"strategy": name, "size": n}, pick[name](most[name], n), world.truth, cfg) for n in sizes for name in fixed]
+        parts.append(kept(session.compared(world, variants)))
+    for n in sizes if "interleaved" in names else ():
+        made = session.interleaved(session.star_world(spark, sf_dir, cfg), cfg, stop=session.StopRule(browses=n))[0]
+        parts.append(kept(made.withColumns({"strategy": F.lit("interleaved"), "size": F.lit(n)})))
+    out = functools.reduce(DataFrame.unionByName, parts)
     by = ["strategy", "size"]
     return metrics.effectiveness(out, *by).join(metrics.efficiency(out, *by), by)
 
